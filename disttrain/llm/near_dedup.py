@@ -5,11 +5,12 @@ over the ring of 32-bit integers, the second, shifted round the ring by k, gives
 coordinate k.  Documents that share a whole band are candidates; a link is made only
 when the full shingle sets reach the threshold.
 
-Links are found in two passes.  The first compares every document with the smallest
-id of its buckets, in groups of bounded size.  The second takes the buckets whose
-members are still in different components and compares all their members, cut into
-blocks when a bucket is large.  No cap applies: a pair is skipped only when its two
-documents are already connected or cannot reach the threshold by size.
+Candidates that hang together by shared bands form a clump.  A clump of bounded size is
+one group, in which all pairs are confirmed at once; one of a few such sizes is cut into
+blocks, and each pair of blocks is a group.  A larger clump first has its documents compared with the smallest id of their buckets, in groups of bounded size;
+while it still falls apart, all its pairs, or all pairs of its open buckets if those are
+fewer, are compared in pairs of blocks.  No cap applies: every candidate pair of a clump
+is confirmed or refuted on full sets, or connected already.
 
 Defined cases: null texts and texts without words have an empty set and are linked
 with nothing; rows of equal sets are one node; rows that repeat a doc_id count as one
@@ -44,7 +45,8 @@ class NearDedup:
     percent: int = 80
     bands: int = 32
     rows: int = 4
-    group: int = 200
+    group: int = 1000
+    group_shingles: int = 2_000_000
 
     def signature(self, hashes: np.ndarray) -> np.ndarray:
         """Coordinates of one non-empty set of 64-bit shingle hashes."""
@@ -84,44 +86,51 @@ class NearDedup:
                 bands.append(self.band_values(self.signature(s)) if len(s) else None)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "set_key", "bands"])
 
-    def reach(self, a: np.ndarray, b: np.ndarray) -> bool:
-        """Whether two sorted sets are similar enough, by their full contents."""
-        small, large = (a, b) if len(a) <= len(b) else (b, a)
-        if 100 * len(small) < self.percent * len(large):
-            return False
-        at = np.searchsorted(large, small)
-        both = int((large[np.minimum(at, len(large) - 1)] == small).sum())
-        return 100 * both >= self.percent * (len(a) + len(b) - both)
-
     def confirm(self, table: pa.Table) -> pa.Table:
-        """Links inside one bounded group, enough to connect what the group connects.
+        """Each row of one bounded group with the smallest id that its links in the group reach.
 
-        ``part`` says which side of a block pair a row is on; rows of one ``comp`` are
-        connected already.
+        ``part`` says which block of a pair a row is from; in a pair of two blocks only
+        pairs across them are looked at.  Intersections are exact counts of common shingles.
         """
-        ids, comp, part = (table.column(c).to_numpy() for c in ("id", "comp", "part"))
-        sets = [s for _, s in shingle_sets(table.column("text"), self.words)]
+        ids, part = table.column("id").to_numpy(), table.column("part").to_numpy()
         order = np.argsort(ids, kind="stable")
-        root: dict[int, int] = {}
-
-        def find(x: int) -> int:
-            while root.setdefault(x, x) != x:
-                root[x] = root[root[x]]
-                x = root[x]
-            return x
-
-        out: list[tuple[int, int]] = []
-        two_sided = part.min() != part.max()
-        sizes = np.array([len(s) for s in sets])
-        for place, i in enumerate(order):
-            for j in order[place + 1 :]:
-                if two_sided and part[i] == part[j] or 100 * min(sizes[i], sizes[j]) < self.percent * max(sizes[i], sizes[j]):
-                    continue
-                x, y = find(int(comp[i])), find(int(comp[j]))
-                if x != y and self.reach(sets[i], sets[j]):
-                    root[max(x, y)] = min(x, y)
-                    out.append((int(ids[i]), int(ids[j])))
-        return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
+        ids, part = ids[order], part[order]
+        sets: list = [None] * len(ids)
+        for i, s in shingle_sets(table.column("text").combine_chunks().take(pa.array(order)), self.words):
+            sets[i] = s
+        n = np.array([len(s) for s in sets])
+        linked = 100 * (both := self._intersections(sets)) >= self.percent * (n[:, None] + n[None, :] - both)
+        if part.min() != part.max():
+            linked &= part[:, None] != part[None, :]
+        np.fill_diagonal(linked, True)
+        label = np.arange(len(ids))
+        while True:
+            low = np.where(linked, label[None, :], len(ids)).min(axis=1)
+            low = low[low]
+            if (low == label).all():
+                break
+            label = low
+        moved = np.flatnonzero(label != np.arange(len(ids)))
+        return pa.table({"a": pa.array(ids[moved], pa.int64()), "b": pa.array(ids[label[moved]], pa.int64())})
+
+    @staticmethod
+    def _intersections(sets: list[np.ndarray], width: int = 4096) -> np.ndarray:
+        """Numbers of common elements of all pairs of sets, by products of 0/1 matrices over the shared elements."""
+        row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        _, column, held = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+        keep = held[column] > 1
+        rank = np.cumsum(held > 1) - 1
+        row, column = row[keep], rank[column[keep]]
+        both = np.zeros((len(sets), len(sets)), np.int64)
+        by = np.argsort(column, kind="stable")
+        row, column = row[by], column[by]
+        for low in range(0, int(column[-1]) + 1 if len(column) else 0, width):
+            i, j = np.searchsorted(column, [low, low + width])
+            rows, place = np.unique(row[i:j], return_inverse=True)
+            x = np.zeros((len(rows), width), np.float32)
+            x[place, column[i:j] - low] = 1
+            both[np.ix_(rows, rows)] += (x @ x.T).astype(np.int64)
+        return both
 
     # -- the distributed plan
 
@@ -130,35 +139,60 @@ class NearDedup:
         docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
         described = settle(docs.mapInArrow(self.describe, "doc_id long, n_shingles long, set_key binary, bands array<long>"))
         nodes = described.where("set_key is not null and doc_id is not null")
-        first = settle(nodes.groupBy("set_key").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands")))
+        first = settle(nodes.groupBy("set_key").agg(F.min("doc_id").alias("id"), F.first("bands").alias("bands"), F.first("n_shingles").alias("n_shingles")))
         spread = first.select("id", F.explode("bands").alias("bucket"))
         shared = spread.groupBy("bucket").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
         rows = settle(spread.join(shared, "bucket").select("bucket", "id", "low"))
         # Every candidate's text is fetched once.
-        wanted = rows.select("id").distinct()
-        texts = settle(docs.join(wanted, docs.doc_id == wanted.id, "left_semi").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("id"), "text"))
-        star = rows.groupBy("id").agg(F.min("low").alias("pivot")).where("pivot < id")
-        star = star.join(star.groupBy("pivot").agg(F.ceil(F.count("*") / self.group).alias("cuts")), "pivot")
-        star = settle(star.select("pivot", F.expr("pmod(xxhash64(id), cuts)").alias("cut"), "id"))
-        group = star.unionByName(star.select("pivot", "cut").distinct().withColumn("id", F.col("pivot")))
-        links = self._confirmed(group.select(F.concat_ws(":", "pivot", "cut").alias("group"), "id", F.col("id").alias("comp"), F.lit(0).alias("part")), texts)
-        labels = settle(connected_components(links))
-        # Buckets that still hold several components are compared in full.
-        rows = rows.select("bucket", "id").join(labels, "id", "left").select("bucket", "id", F.coalesce("label", "id").alias("comp"))
-        split = rows.groupBy("bucket").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.ceil(F.count("*") / self.group).cast("int").alias("cuts")).where("low < high").select("bucket", "cuts")
-        open_rows = rows.join(split, "bucket").withColumn("cut", F.expr("cast(pmod(xxhash64(id), cuts) as int)"))
-        open_rows = open_rows.withColumn("other", F.explode(F.expr("sequence(0, cuts - 1)")))
-        open_rows = open_rows.select(F.concat_ws(":", "bucket", F.least("cut", "other"), F.greatest("cut", "other")).alias("group"), "id", "comp", F.when(F.col("cut") <= F.col("other"), 0).otherwise(1).alias("part"))
-        more = self._confirmed(open_rows, texts)
-        every = links.unionByName(more)
-        labels = connected_components(every)
+        clumps = settle(connected_components(rows.select(F.col("id").alias("a"), F.col("low").alias("b"))).select("id", F.col("label").alias("clump")))
+        texts = docs.join(clumps, docs.doc_id == clumps.id, "left_semi").dropDuplicates(["doc_id"])
+        texts = settle(texts.select(F.col("doc_id").alias("id"), "text"))
+        weighed = clumps.join(first.select("id", "n_shingles"), "id")
+        size = weighed.groupBy("clump").agg(self._cuts().alias("cuts"), F.count("*").alias("members"))
+        size = settle(size)
+        # In blocks a document is read once for each block, from its buckets up to once for each band.
+        moderate = clumps.join(size.where(F.col("cuts") <= self.bands), "clump").select(F.col("clump").cast("string").alias("key"), "id", "cuts")
+        links = self._confirmed(self._block_pairs(moderate), texts)
+        large = settle(weighed.join(size.where(F.col("cuts") > self.bands), "clump"))
+        if not large.isEmpty():
+            links = links.unionByName(self._large_clumps(large, rows, texts))
+        labels = connected_components(links)
         by_set = first.join(labels, "id", "left").select("set_key", F.coalesce("label", "id").alias("component_id"))
         out = described.select("doc_id", "n_shingles", "set_key").join(by_set, "set_key", "left")
         component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
         return out.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
 
+    def _cuts(self) -> F.Column:
+        return F.greatest(F.ceil(F.count("*") / self.group), F.ceil(F.sum("n_shingles") / self.group_shingles)).cast("int")
+
+    @staticmethod
+    def _block_pairs(rows: DataFrame) -> DataFrame:
+        """``rows(key, id, cuts)`` dealt to groups, one for each pair of the key's blocks, a block with itself among them."""
+        rows = rows.withColumn("cut", F.expr("cast(pmod(xxhash64(id, 1), cuts) as int)")).withColumn("other", F.explode(F.expr("sequence(0, cuts - 1)")))
+        return rows.select(F.concat_ws(":", "key", F.least("cut", "other"), F.greatest("cut", "other")).alias("group"), "id", F.when(F.col("cut") <= F.col("other"), 0).otherwise(1).alias("part"))
+
+    def _large_clumps(self, large: DataFrame, rows: DataFrame, texts: DataFrame) -> DataFrame:
+        """Links of ``large(clump, id, n_shingles, cuts, members)``, clumps that exceed a group."""
+        held = large.select("id", "clump", "n_shingles")
+        rows = settle(rows.join(held, "id"))
+        star = rows.groupBy("id", "n_shingles").agg(F.min("low").alias("pivot")).where("pivot < id")
+        star = settle(star.join(star.groupBy("pivot").agg(self._cuts().alias("cuts")), "pivot").select("pivot", F.expr("pmod(xxhash64(id), cuts)").alias("cut"), "id"))
+        star = star.unionByName(star.select("pivot", "cut").distinct().withColumn("id", F.col("pivot")))
+        links = self._confirmed(star.select(F.concat_ws(":", "pivot", "cut").alias("group"), "id", F.lit(0).alias("part")), texts)
+        labels = settle(connected_components(links))
+        labelled = settle(large.join(labels, "id", "left").select("clump", "id", "n_shingles", "cuts", F.coalesce("label", "id").alias("comp")))
+        # What still holds several components: whole clumps, and their buckets.
+        open_clumps = labelled.groupBy("clump").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.expr("count(*) * first(cuts)").alias("by_clump")).where("lo < hi")
+        in_bucket = rows.select("bucket", "clump", "id", "n_shingles").join(labelled.select("id", "comp"), "id")
+        buckets = in_bucket.groupBy("bucket", "clump").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), self._cuts().alias("cuts"), F.count("*").alias("m")).where("lo < hi")
+        by_bucket = buckets.groupBy("clump").agg(F.sum(F.col("m") * F.col("cuts")).alias("by_bucket"))
+        way = settle(open_clumps.join(by_bucket, "clump").select("clump", F.expr("by_clump <= by_bucket").alias("whole")))
+        whole = labelled.join(way.where("whole"), "clump").select(F.concat(F.lit("c"), "clump").alias("key"), "id", "cuts")
+        split = in_bucket.join(buckets.join(way.where("not whole"), "clump").select("bucket", "cuts"), "bucket").select(F.concat(F.lit("b"), "bucket").alias("key"), "id", "cuts")
+        return links.unionByName(self._confirmed(self._block_pairs(whole.unionByName(split)), texts))
+
     def _confirmed(self, groups: DataFrame, texts: DataFrame) -> DataFrame:
-        full = groups.join(texts, "id").select("group", "id", "comp", "part", "text")
+        full = groups.join(texts, "id").select("group", "id", "part", "text")
         return settle(full.groupBy("group").applyInArrow(lambda t: self.confirm(t), "a long, b long"))
 
     def drop(self, docs: DataFrame) -> DataFrame:
