@@ -32,10 +32,10 @@ def _bins(text: str) -> list[tuple[str, str]]:
         ("st", "sort_array(sh)"),
         # The least hash of each bin that has one, by bin.
         ("low", f"filter(st, (x, i) -> i = 0 or shiftrightunsigned(x, {shift}) <> shiftrightunsigned(get(st, i - 1), {shift}))"),
-        ("at", f"transform(low, x -> shiftrightunsigned(x, {shift}))"),
-        ("slots", f"transform(sequence(0, {BINS - 1}), b -> get(low, array_position(at, cast(b as bigint)) - 1))"),
+        # One-element arrays bind what a lambda reads, so that it is evaluated once a text.
+        ("slots", f"transform(array(transform(low, x -> shiftrightunsigned(x, {shift}))), at -> transform(sequence(0, {BINS - 1}), b -> get(low, array_position(at, cast(b as bigint)) - 1)))[0]"),
         ("bins", f"case when size(low) = 0 then array_repeat(-1L, {BINS}) else transform(slots, (v, b) -> coalesce(v, {walk}, array_min(transform(low, x -> named_struct('r', xxhash64(b, shiftrightunsigned(x, {shift})), 'v', x))).v)) end"),
-        ("packed", f"transform(sequence(0, {BINS // _PER_LONG - 1}), k -> aggregate(slice(bins, k * {_PER_LONG} + 1, {_PER_LONG}), 0L, (acc, x) -> shiftleft(acc, {BITS}) | (x & {(1 << BITS) - 1})))"),
+        ("packed", f"transform(array(bins), full -> transform(sequence(0, {BINS // _PER_LONG - 1}), k -> aggregate(slice(full, k * {_PER_LONG} + 1, {_PER_LONG}), 0L, (acc, x) -> shiftleft(acc, {BITS}) | (x & {(1 << BITS) - 1}))))[0]"),
     ]
 
 
@@ -89,14 +89,19 @@ def next_ids(docs: DataFrame) -> DataFrame:
 
 def with_edits(docs: DataFrame) -> DataFrame:
     """``doc_id, n_chars, text, edited, next_id``: the last quarter of each text replaced by the next one's beginning."""
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    links = settle(base.select("doc_id", F.char_length("text").cast("long").alias("n_chars")).join(next_ids(base), "doc_id", "left"))
-    asked = links.select(F.col("next_id").alias("giver"), F.col("doc_id").alias("asker"), F.floor(F.col("n_chars") / 4).alias("q")).where("giver is not null")
-    given = base.join(asked, base["doc_id"] == asked["giver"]).select("asker", F.expr("substring(text, 1, cast(q as int))").alias("start"))
-    rows = base.join(given, base["doc_id"] == given["asker"], "left").join(links.select(F.col("doc_id").alias("i"), "next_id"), base["doc_id"] == F.col("i"), "left")
-    n = F.char_length("text").cast("long")
-    edited = F.concat(F.expr("substring(text, 1, char_length(text) - cast(floor(char_length(text) / 4) as int))"), F.coalesce("start", F.lit("")))
-    return rows.select("doc_id", n.alias("n_chars"), "text", edited.alias("edited"), "next_id")
+    # A bare column where no cast is due: an alias would keep the two joins from sharing one exchange.
+    key = "doc_id" if dict(docs.dtypes)["doc_id"] == "bigint" else F.col("doc_id").cast("long").alias("doc_id")
+    every = docs.select(key, F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    base = every.where("doc_id is not null")
+    follow = settle(next_ids(base))
+    links = base.select("doc_id", F.char_length("text").alias("n")).join(follow, "doc_id")
+    asked = settle(links.select(F.col("next_id").alias("giver"), F.col("doc_id").alias("asker"), F.floor(F.col("n") / 4).cast("int").alias("q"), "next_id"))
+    # Both joins deal the same rows by doc_id, so the texts are shuffled once.
+    given = base.join(asked.select("giver", "asker", "q"), base["doc_id"] == asked["giver"]).select("asker", F.expr("substring(text, 1, q)").alias("start"), F.col("giver").alias("next_id"))
+    rows = base.join(given, base["doc_id"] == given["asker"]).select("doc_id", "text", "start", "next_id")
+    rows = rows.unionByName(every.where("doc_id is null").select("doc_id", "text", F.lit("").alias("start"), F.lit(None).cast("long").alias("next_id")))
+    edited = F.concat(F.expr("substring(text, 1, char_length(text) - cast(floor(char_length(text) / 4) as int))"), "start")
+    return rows.select("doc_id", F.char_length("text").cast("long").alias("n_chars"), "text", edited.alias("edited"), "next_id")
 
 
 def fingerprint_documents(docs: DataFrame) -> DataFrame:
