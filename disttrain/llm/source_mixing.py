@@ -79,8 +79,9 @@ def _hypergeometric(rng: np.random.Generator, good: int, bad: int, sample: int)
     return int(rng.hypergeometric(good, bad, sample))
 
 
-#: A draw is a block of a pass; shards own consecutive draws.
-_SHARD = F.expr("case when __pass is not null then size(filter(__uppers, u -> u <= cast(__pass as bigint) * __blocks + __block)) end")
+def _shard() -> F.Column:
+    """A draw is a block of a pass; shards own consecutive draws."""
+    return F.expr("case when __pass is not null then size(filter(__uppers, u -> u <= cast(__pass as bigint) * __blocks + __block)) end")
 
 
 @dataclass(frozen=True)
@@ -140,7 +141,7 @@ class SourceMix:
         """One row for each time a document is taken: its key, pass, shard and place key in the shard.  Documents not taken have one row of null pass."""
         planned = self.plan(docs.select("doc_id", "source", "text"))
         rows = planned.select("doc_id", "source_size", "target", F.col("__size").alias("size"), "__blocks", "__block", "__uppers", F.explode_outer(F.when(F.col("__times") > 0, F.expr("sequence(0, __times - 1)"))).alias("__pass"))
-        return rows.select("doc_id", "size", "source_size", "target", F.col("__pass").alias("pass"), _SHARD.alias("shard"), self._place().alias("place"))
+        return rows.select("doc_id", "size", "source_size", "target", F.col("__pass").alias("pass"), _shard().alias("shard"), self._place().alias("place"))
 
     def _place(self) -> F.Column:
         return F.xxhash64(F.lit(self.seed + 2), "doc_id", "__pass")
@@ -157,5 +158,5 @@ class SourceMix:
         Rows come in shards, in each shard by the place key.
         """
         rows = self.plan(docs).where("__times > 0").withColumn("__pass", F.explode(F.expr("sequence(0, __times - 1)")))
-        rows = rows.select(*(F.col(f"`{c}`") for c in docs.columns), _SHARD.alias("__shard"), self._place().alias("__place"))
+        rows = rows.select(*(F.col(f"`{c}`") for c in docs.columns), _shard().alias("__shard"), self._place().alias("__place"))
         return rows.repartitionByRange("__shard", "__place").sortWithinPartitions("__shard", "__place").select(*docs.columns)
