@@ -13,9 +13,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.corpus import START, STOP
-from .ngrams import HISTORY, LAST, SUFFIX
+from .ngrams import history, last, suffix
 
-_SHORTER = F.expr("if(len > 1, substring(hist, instr(hist, ' ') + 1), '')")
+
+def _shorter() -> F.Column:
+    return F.expr("if(len > 1, substring(hist, instr(hist, ' ') + 1), '')")
 
 
 @dataclass
@@ -29,14 +31,14 @@ class LanguageModel:
 
 def usage(g: DataFrame) -> DataFrame:
     """``n, gram, use``: positions whose longest kept gram this is, from counts alone."""
-    longer = g.where("n >= 3").select((F.col("n") - 1).cast("int").alias("n"), SUFFIX.alias("gram"), F.col("cnt").alias("c"))
+    longer = g.where("n >= 3").select((F.col("n") - 1).cast("int").alias("n"), suffix().alias("gram"), F.col("cnt").alias("c"))
     longer = longer.groupBy("n", "gram").agg(F.sum("c").alias("c"))
     return g.where("n >= 2").join(longer, ["n", "gram"], "left").select("n", "gram", (F.col("cnt") - F.coalesce("c", F.lit(0))).alias("use"))
 
 
 def states(g: DataFrame) -> DataFrame:
     """Histories that some kept gram extends."""
-    return g.where("n >= 2").select(HISTORY.alias("hist"), (F.col("n") - 1).cast("int").alias("len")).distinct()
+    return g.where("n >= 2").select(history().alias("hist"), (F.col("n") - 1).cast("int").alias("len")).distinct()
 
 
 def destinations(arcs: DataFrame, held: DataFrame, order: int) -> DataFrame:
@@ -54,8 +56,8 @@ def visits(use: DataFrame, held: DataFrame, order: int) -> DataFrame:
 
     Backing off only shortens a history, so one aggregation for each length settles all flows.
     """
-    out_use = use.select(HISTORY.alias("hist"), "use").groupBy("hist").agg(F.sum("use").alias("out"))
-    moved = destinations(use.select(HISTORY.alias("hist"), LAST.alias("word"), (F.col("n") - 1).alias("len"), "use").where("use > 0"), held, order)
+    out_use = use.select(history().alias("hist"), "use").groupBy("hist").agg(F.sum("use").alias("out"))
+    moved = destinations(use.select(history().alias("hist"), last().alias("word"), (F.col("n") - 1).alias("len"), "use").where("use > 0"), held, order)
     entered = moved.where("dest is not null").groupBy(F.col("dest").alias("hist")).agg(F.sum("use").alias("come"))
     # The start state is entered once a sentence; its grams have no longer form, so their use is their count.
     starts = use.where(f"n = 2 and substring_index(gram, ' ', 1) = '{START}'").groupBy(F.lit(START).alias("hist")).agg(F.sum("use").alias("start"))
@@ -67,7 +69,7 @@ def visits(use: DataFrame, held: DataFrame, order: int) -> DataFrame:
         if flows is not None:
             level = level.join(flows, "hist", "left").withColumn("come", F.col("come") + F.coalesce("flow_in", F.lit(0))).drop("flow_in")
         level = level.select("hist", "len", F.col("come").alias("visits"), (F.col("come") - F.col("out")).alias("flow"))
-        flows = level.select(_SHORTER.alias("hist"), "flow").groupBy("hist").agg(F.sum("flow").alias("flow_in"))
+        flows = level.select(_shorter().alias("hist"), "flow").groupBy("hist").agg(F.sum("flow").alias("flow_in"))
         done.append(level)
     return reduce(DataFrame.unionByName, done)
 
@@ -84,12 +86,12 @@ def estimate_backoff(g: DataFrame, estimator: str = "residual", order: int = 5,
     if estimator == "residual":
         use = usage(g)
         seen = visits(use, held, order)
-        rows = use.where("use > 0").select(HISTORY.alias("hist"), LAST.alias("word"), (F.col("n") - 1).alias("len"), "use")
+        rows = use.where("use > 0").select(history().alias("hist"), last().alias("word"), (F.col("n") - 1).alias("len"), "use")
         rows = destinations(rows, held, order).join(seen.select("hist", "visits"), "hist")
         arcs = rows.select("hist", "word", "dest", (F.col("use") / F.col("visits")).alias("k"))
-        phi = seen.where("flow > 0").select("hist", _SHORTER.alias("dest"), (F.col("flow") / F.col("visits")).alias("k"))
+        phi = seen.where("flow > 0").select("hist", _shorter().alias("dest"), (F.col("flow") / F.col("visits")).alias("k"))
         return LanguageModel(held, arcs, phi, order, seen)
-    rows = g.where("n >= 2").select(HISTORY.alias("hist"), LAST.alias("word"), (F.col("n") - 1).cast("int").alias("len"), "cnt")
+    rows = g.where("n >= 2").select(history().alias("hist"), last().alias("word"), (F.col("n") - 1).cast("int").alias("len"), "cnt")
     total = g.where(f"gram <> '{STOP}'").select(F.col("gram").alias("hist"), F.col("cnt").alias("total"))
     if estimator == "leftover":
         rows = rows.join(total, "hist").withColumn("k", F.col("cnt") / F.col("total"))
@@ -102,7 +104,7 @@ def estimate_backoff(g: DataFrame, estimator: str = "residual", order: int = 5,
         rows = rows.withColumn("k", k).drop("kinds").unionByName(words.join(every, "hist").withColumn("k", F.col("cnt") / F.col("total")))
         held = held.unionByName(words.select("hist", "len").distinct())
     kept = rows.groupBy("hist", "len").agg(F.sum("k").alias("kept"))
-    phi = kept.where("len > 0 and 1 - kept > 1e-12").select("hist", _SHORTER.alias("dest"), (1 - F.col("kept")).alias("k"))
+    phi = kept.where("len > 0 and 1 - kept > 1e-12").select("hist", _shorter().alias("dest"), (1 - F.col("kept")).alias("k"))
     if estimator == "leftover":
         phi = phi.where("dest <> ''")
     arcs = destinations(rows, held, order).select("hist", "word", "dest", "k")

@@ -4,15 +4,24 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.corpus import START, STOP
 
-#: History (all but the last word), last word, and suffix (all but the first word) of a gram.
-HISTORY = F.expr("substring_index(gram, ' ', n - 1)")
-LAST = F.expr("substring_index(gram, ' ', -1)")
-SUFFIX = F.expr("substring(gram, instr(gram, ' ') + 1)")
+
+def history() -> Column:
+    """All but the last word of a gram."""
+    return F.expr("substring_index(gram, ' ', n - 1)")
+
+
+def last() -> Column:
+    return F.expr("substring_index(gram, ' ', -1)")
+
+
+def suffix() -> Column:
+    """All but the first word of a gram."""
+    return F.expr("substring(gram, instr(gram, ' ') + 1)")
 
 
 def padded(s: DataFrame) -> DataFrame:
@@ -51,7 +60,7 @@ def count_ngrams_levelwise(s: DataFrame, max_n: int, cutoff: int, keep_upto: int
     for n in range(keep_upto + 1, max_n + 1):
         rows = padded(s).select(F.explode(F.expr(_grams(n, n))).alias("g"), "mult").where("g is not null").select(F.col("g.n").cast("int").alias("n"), "g.gram", "mult")
         held = below.select("gram")
-        rows = rows.join(held.withColumnRenamed("gram", "a"), HISTORY == F.col("a"), "left_semi").join(held.withColumnRenamed("gram", "b"), SUFFIX == F.col("b"), "left_semi")
+        rows = rows.join(held.withColumnRenamed("gram", "a"), history() == F.col("a"), "left_semi").join(held.withColumnRenamed("gram", "b"), suffix() == F.col("b"), "left_semi")
         below = rows.groupBy("n", "gram").agg(F.sum("mult").alias("cnt")).where(F.col("cnt") >= cutoff)
         done.append(below)
     return reduce(DataFrame.unionByName, done)
@@ -77,7 +86,7 @@ def close_under_parts(g: DataFrame, every: DataFrame, max_n: int) -> DataFrame:
     held = g.select("n", "gram")
     for n in range(max_n, 1, -1):
         top = held.where(F.col("n") == n)
-        less = top.select((F.col("n") - 1).alias("n"), HISTORY.alias("gram")).unionByName(top.select((F.col("n") - 1).alias("n"), SUFFIX.alias("gram")))
+        less = top.select((F.col("n") - 1).alias("n"), history().alias("gram")).unionByName(top.select((F.col("n") - 1).alias("n"), suffix().alias("gram")))
         held = held.unionByName(less).distinct()
     return every.join(held, ["n", "gram"], "left_semi")
 
@@ -89,11 +98,11 @@ def prune_by_entropy(g: DataFrame, eps: float, keep_upto: int = 2) -> DataFrame:
     frequency to that of its suffix; what stays is closed under parts.
     """
     total = g.where("n = 1").agg(F.sum("cnt")).first()[0] or 1
-    own = g.where("n >= 2").select("n", "gram", "cnt", HISTORY.alias("h"))
+    own = g.where("n >= 2").select("n", "gram", "cnt", history().alias("h"))
     hist = g.select(F.col("gram").alias("h"), F.col("cnt").alias("ch"))
     cond = own.join(hist, "h").select("n", "gram", "cnt", (F.col("cnt") / F.col("ch")).alias("p"))
     low = cond.select(F.col("gram").alias("sfx"), F.col("p").alias("q"))
-    score = cond.where(F.col("n") > keep_upto).withColumn("sfx", SUFFIX).join(low, "sfx")
+    score = cond.where(F.col("n") > keep_upto).withColumn("sfx", suffix()).join(low, "sfx")
     kept = score.where(F.abs(F.col("cnt") / total * F.log(F.col("p") / F.col("q"))) >= eps).select("n", "gram", "cnt")
     kept = kept.unionByName(g.where(F.col("n") <= keep_upto))
     top = int(g.agg(F.max("n")).first()[0] or 1)
