@@ -1,8 +1,10 @@
-"""Exact ids of a public tokenizer, fast on repeated words.
+"""Exact ids of a public word tokenizer, fast on repeated words.
 
-The word tokenizer drops white space, and none of its patterns, merges or
-normalisations crosses a space or line feed, so a text's ids are its chunks' ids in
-order.  Chunks are encoded once and kept in a bounded table as little-endian bytes.
+The tokenizer lower-cases, drops white space and cuts text into runs of letters, single
+numbers and runs of other characters, each encoded by itself.  Texts within Latin-1
+are cut here by the same rules into such pieces; other texts are cut at white space,
+which no rule crosses.  Pieces are encoded by the tokenizer once and kept, as
+little-endian bytes, in two bounded generations for the life of a worker process.
 """
 
 from __future__ import annotations
@@ -10,38 +12,62 @@ from __future__ import annotations
 import re
 
 _CHUNK = re.compile("[^ \n\t\r]+")
+#: Fixed values of the tokenizer's cut, for lower-case Latin-1: letters, numbers, white space, endings.
+_LETTERS, _NUMBERS, _SPACES = "a-zªµºß-öø-ÿ", "0-9²³¹¼½¾", " \t\n\x0b\x0c\r\x85\xa0"
+_PIECE = re.compile(f"'(?:s|t|re|ve|m|ll|d)|[{_LETTERS}]+|[{_NUMBERS}]|[^{_SPACES}{_LETTERS}{_NUMBERS}]+")
 
 
-class WordTokenizer:
-    """``ids(text)`` as bytes of unsigned 32-bit integers."""
+class _Kept:
+    """One tokenizer and its known pieces, in this process."""
 
-    def __init__(self, path: str, most_chunks: int = 300_000, longest: int = 64):
-        self.path, self.most_chunks, self.longest = path, most_chunks, longest
-        self._engine, self._seen = None, {}
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
 
-    def __getstate__(self):
-        return {"path": self.path, "most_chunks": self.most_chunks, "longest": self.longest, "_engine": None, "_seen": {}}
+        self.engine, self.young, self.old = Tokenizer.from_file(path), {}, {}
 
-    def _open(self):
-        from tokenizers import Tokenizer
 
-        self._engine = Tokenizer.from_file(self.path)
-        return self._engine
+_KEPT: dict[str, _Kept] = {}
 
-    def ids(self, text: str | None) -> bytes:
-        import numpy as np
 
-        seen = self._seen
-        chunks = _CHUNK.findall(text or "")
+def pieces(text: str) -> list[str]:
+    """Parts of a text whose ids, in order, are the text's ids."""
+    if "<|" not in text:
         try:
-            return b"".join([seen[c] for c in chunks])
+            text.encode("latin-1")
+            return _PIECE.findall(text.lower())
+        except UnicodeEncodeError:
+            pass
+    return _CHUNK.findall(text)
+
+
+class WordTokenizer:
+    """``ids(text)`` as bytes of unsigned 32-bit integers."""
+
+    def __init__(self, path: str, most_pieces: int = 400_000, longest: int = 64):
+        self.path, self.most_pieces, self.longest = path, most_pieces, longest
+
+    def ids(self, text: str | None) -> bytes:
+        if not text:
+            return b""
+        kept = _KEPT.get(self.path) or _KEPT.setdefault(self.path, _Kept(self.path))
+        parts, young = pieces(text), kept.young
+        try:
+            return b"".join([young[p] for p in parts])
         except KeyError:
             pass
-        fresh = list({c for c in chunks if c not in seen})
-        coded = (self._engine or self._open()).encode_batch(fresh, add_special_tokens=False)
-        now = {c: np.array(e.ids, "<u4").tobytes() for c, e in zip(fresh, coded, strict=True)}
-        out = b"".join([seen[c] if c in seen else now[c] for c in chunks])
-        if len(seen) + len(now) > self.most_chunks:
-            seen.clear()
-        seen.update((c, b) for c, b in now.items() if len(c) <= self.longest)
+        now = {p: kept.old.get(p) for p in set(parts) if p not in young}
+        fresh = [p for p, b in now.items() if b is None]
+        if fresh:
+            import numpy as np
+
+            coded = [e.ids for e in kept.engine.encode_batch(fresh, add_special_tokens=False)]
+            flat, at = np.array([i for ids in coded for i in ids], "<u4").tobytes(), 0
+            for p, ids in zip(fresh, coded, strict=True):
+                now[p] = flat[at : at + 4 * len(ids)]
+                at += 4 * len(ids)
+        out = b"".join([young[p] if p in young else now[p] for p in parts])
+        if len(young) + len(now) > self.most_pieces:
+            kept.old, kept.young = young, {}
+            young = kept.young
+        young.update((p, b) for p, b in now.items() if len(p) <= self.longest)
         return out
