@@ -9,6 +9,7 @@ little-endian bytes, in two bounded generations for the life of a worker process
 
 from __future__ import annotations
 
+import os
 import re
 
 _CHUNK = re.compile("[^ \n\t\r]+")
@@ -21,6 +22,8 @@ class _Kept:
     """One tokenizer and its known pieces, in this process."""
 
     def __init__(self, path: str):
+        # A task has one core; threads of its own would only wait for each other.
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.engine, self.young, self.old = Tokenizer.from_file(path), {}, {}
