@@ -46,7 +46,7 @@ class NearDedup:
     bands: int = 32
     rows: int = 4
     group: int = 1000
-    group_shingles: int = 2_000_000
+    group_shingles: int = 1_000_000
 
     def signature(self, hashes: np.ndarray) -> np.ndarray:
         """Coordinates of one non-empty set of 64-bit shingle hashes."""
@@ -85,6 +85,7 @@ class NearDedup:
                 key.append(blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
                 bands.append(self.band_values(self.signature(s)) if len(s) else None)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "set_key", "bands"])
+        pa.default_memory_pool().release_unused()
 
     def confirm(self, table: pa.Table) -> pa.Table:
         """Each row of one bounded group with the smallest id that its links in the group reach.
@@ -114,7 +115,7 @@ class NearDedup:
         return pa.table({"a": pa.array(ids[moved], pa.int64()), "b": pa.array(ids[label[moved]], pa.int64())})
 
     @staticmethod
-    def _intersections(sets: list[np.ndarray], width: int = 4096) -> np.ndarray:
+    def _intersections(sets: list[np.ndarray], width: int = 2048) -> np.ndarray:
         """Numbers of common elements of all pairs of sets, by products of 0/1 matrices over the shared elements."""
         row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
         _, column, held = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)

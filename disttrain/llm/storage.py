@@ -29,11 +29,17 @@ def shared_dir(spark: SparkSession) -> str:
     return "file://" + _own[0]
 
 
-def settle(df: DataFrame) -> DataFrame:
+def settle(df: DataFrame, arrow_rows: int = 1000) -> DataFrame:
     """Write ``df`` once to the shared folder and return it as read from there.
 
-    Later steps see one fixed set of rows however often tasks are retried.
+    Later steps see one fixed set of rows however often tasks are retried.  While it
+    runs, Python workers get batches of at most ``arrow_rows`` rows, which bounds their memory.
     """
-    path = f"{shared_dir(df.sparkSession)}/settled-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    spark, key = df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    path, before = f"{shared_dir(spark)}/settled-{uuid.uuid4().hex}", spark.conf.get(key)
+    spark.conf.set(key, str(min(arrow_rows, int(before)) if int(before) > 0 else arrow_rows))
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(key, before)
+    return spark.read.schema(df.schema).parquet(path)
