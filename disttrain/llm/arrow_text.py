@@ -6,6 +6,8 @@ so they depend on the bytes of a word alone, not on batch or process.
 
 from __future__ import annotations
 
+import ctypes
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -58,6 +60,19 @@ def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)), offsets
 
 
+def parts_of(batch: pa.RecordBatch, rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """A batch in parts of few rows, so that what is made of it stays small."""
+    for i in range(0, len(batch), rows):
+        yield batch.slice(i, rows)
+
+
+def release() -> None:
+    """Gives memory that a task has freed back to the system: workers outlive tasks, beside the JVM."""
+    pa.default_memory_pool().release_unused()
+    if sys.platform.startswith("linux"):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def row_slices(offsets: np.ndarray, most: int = 1 << 20) -> Iterator[tuple[int, int]]:
     """Row ranges of about ``most`` bytes each; a longer row stands alone."""
     n, i = len(offsets) - 1, 0

@@ -15,6 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .arrow_text import parts_of, release
 from .tokenizing import WordTokenizer
 
 
@@ -25,8 +26,9 @@ class LengthCounter:
     def count(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Lengths and documents of one task, at most a row for each length."""
         seen: Counter = Counter()
-        for batch in batches:
+        for batch in (part for whole in batches for part in parts_of(whole)):
             seen.update(len(self.tokenizer.ids(t)) // 4 for t in batch.column("text").to_pylist())
+        release()
         lengths = sorted(seen)
         yield pa.RecordBatch.from_arrays([pa.array(lengths, pa.int64()), pa.array([seen[x] for x in lengths], pa.int64())], ["length", "documents"])
 

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrow_text import shingle_sets
+from .arrow_text import parts_of, release, shingle_sets
 from .components import connected_components
 from .storage import settle
 
@@ -78,14 +78,14 @@ class NearDedup:
     # -- Arrow functions that run on the executors
 
     def describe(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in parts_of(whole, 1024)):
             n, key, bands = [], [], []
             for _, s in shingle_sets(batch.column("text"), self.words):
                 n.append(len(s))
                 key.append(blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None)
                 bands.append(self.band_values(self.signature(s)) if len(s) else None)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(key, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "set_key", "bands"])
-        pa.default_memory_pool().release_unused()
+        release()
 
     def confirm(self, table: pa.Table) -> pa.Table:
         """Each row of one bounded group with the smallest id that its links in the group reach.
@@ -111,6 +111,9 @@ class NearDedup:
             if (low == label).all():
                 break
             label = low
+        del linked, both, sets
+        if len(ids) > 300:
+            release()
         moved = np.flatnonzero(label != np.arange(len(ids)))
         return pa.table({"a": pa.array(ids[moved], pa.int64()), "b": pa.array(ids[label[moved]], pa.int64())})
 

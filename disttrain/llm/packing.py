@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .arrow_text import parts_of, release
 from .tokenizing import WordTokenizer
 
 
@@ -61,11 +62,12 @@ class Packer:
     with_ids: bool = False
 
     def encode(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in parts_of(whole)):
             ids = [np.append(np.frombuffer(self.tokenizer.ids(t), "<u4"), np.uint32(self.end_id)) for t in batch.column("text").to_pylist()]
             # Ids below 65536 travel in two bytes.
             coded = [(b"\2" + x.astype("<u2").tobytes()) if x.max() < 65536 else (b"\4" + x.astype("<u4").tobytes()) for x in ids]
             yield pa.RecordBatch.from_arrays([batch.column("group"), batch.column("doc_id"), pa.array(coded, pa.binary())], ["group", "doc_id", "ids"])
+        release()
 
     def pack(self, table: pa.Table) -> pa.Table:
         table = table.sort_by([("doc_id", "ascending")])

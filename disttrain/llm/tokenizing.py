@@ -46,7 +46,7 @@ def pieces(text: str) -> list[str]:
 class WordTokenizer:
     """``ids(text)`` as bytes of unsigned 32-bit integers."""
 
-    def __init__(self, path: str, most_pieces: int = 400_000, longest: int = 64):
+    def __init__(self, path: str, most_pieces: int = 300_000, longest: int = 64):
         self.path, self.most_pieces, self.longest = path, most_pieces, longest
 
     def ids(self, text: str | None) -> bytes:

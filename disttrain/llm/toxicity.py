@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrow_text import NON_ALNUM, row_slices, utf8, word_hashes
+from .arrow_text import NON_ALNUM, release, row_slices, utf8, word_hashes
 
 _BITS = 44
 
@@ -65,7 +65,7 @@ class OrdinalModel:
         return np.diff(below, axis=1)
 
 
-def fit_ordinal(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, features: np.ndarray, l2: float = 1.0, steps: int = 400) -> OrdinalModel:
+def fit_ordinal(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, features: np.ndarray, l2: float = 0.1, steps: int = 400) -> OrdinalModel:
     """Maximum a-posteriori weights and thresholds by full-batch Adam."""
     top, n, d = int(y.max()), len(y), len(features)
     row, col, val = [], [], []
@@ -167,5 +167,6 @@ class Toxicity:
             for batch in batches:
                 p = model.grades(np.array([model.values(w, c) for w, c in word_counts(batch.column("text"))]))
                 yield batch.filter(pa.array(1 - p[:, 0] < reject))
+            release()
 
         return docs.mapInArrow(clean, docs.schema)
