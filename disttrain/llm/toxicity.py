@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrow_text import NON_ALNUM, release, row_slices, utf8, word_hashes
+from .arrow_text import NON_ALNUM, mix64, release, row_slices, utf8, word_hashes
 
 _BITS = 44
 
@@ -97,6 +97,31 @@ def fit_ordinal(rows: list[tuple[np.ndarray, np.ndarray]], y: np.ndarray, featur
     return OrdinalModel(features, free[:d], free[d] + np.concatenate([[0.0], np.cumsum(np.exp(free[d + 1 :]))]))
 
 
+def representatives(rows: list[tuple[np.ndarray, np.ndarray]], bands: int = 10, width: int = 12) -> list[int]:
+    """One row of each group of copies and near copies: words that only copies share say nothing of their label.
+
+    Rows that agree on all minima of a band of word hashes are of one group.
+    """
+    root = list(range(len(rows)))
+
+    def find(x: int) -> int:
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    seeds = mix64(np.arange(1, bands * width + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    held: dict[bytes, int] = {}
+    for i, (w, _) in enumerate(rows):
+        if not len(w):
+            continue
+        low = mix64(w.astype(np.uint64)[None, :] ^ seeds[:, None]).min(axis=1).reshape(bands, width)
+        for b in range(bands):
+            j = held.setdefault(bytes([b]) + low[b].tobytes(), i)
+            root[find(i)] = find(j)
+    return [i for i in range(len(rows)) if find(i) == i]
+
+
 def select_features(rows: list[tuple[np.ndarray, np.ndarray]], up: np.ndarray, least: int = 5, lift: float = 2.0, most: int = 4096) -> np.ndarray:
     """Sorted words whose documents are graded up surely (99.9 %) more than ``lift`` times the base share."""
     if not len(rows):
@@ -134,6 +159,8 @@ class Toxicity:
         found = sorted((int(r.grade > 0), bytes(r.words), bytes(r.counts)) for r in found)
         rows = [(np.frombuffer(w, np.int64), np.frombuffer(c, np.uint8).astype(float)) for _, w, c in found]
         up = np.array([g for g, _, _ in found], bool)
+        own = representatives(rows)
+        rows, up = [rows[i] for i in own], up[own]
         if not len(up) or up.all() or not up.any():
             return OrdinalModel(np.zeros(0, np.int64), np.zeros(0), np.zeros(0))
         features = select_features(rows, up)
