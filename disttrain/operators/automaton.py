@@ -125,12 +125,11 @@ def compose(a: DataFrame, b: DataFrame) -> DataFrame:
     left = a.select(F.col("src").alias("s1"), F.col("dst").alias("d1"), "word", F.col("k").alias("k1"))
     extra = [c for c in b.columns if c not in ("src", "dst", "word", "k")]
     right = b.select(F.col("src").alias("s2"), F.col("dst").alias("d2"), "word", F.col("k").alias("k2"), *extra)
-    return left.join(right, "word").select(F.struct("s1", "s2").alias("src"), F.struct("d1", "d2").alias("dst"), "word", *extra, (F.col("k1") * F.col("k2")).alias("k"))
+    return left.join(right, "word").select(F.struct(F.col("s1").alias("x"), F.col("s2").alias("y")).alias("src"), F.struct(F.col("d1").alias("x"), F.col("d2").alias("y")).alias("dst"), "word", *extra, (F.col("k1") * F.col("k2")).alias("k"))
 
 
 def reachable(arcs: DataFrame, start, most: int = 1000) -> DataFrame:
     """Arcs of ``src, dst, ...`` that can be reached from the start state."""
-    spark = arcs.sparkSession
     got = settle(arcs.where(F.col("src") == start).select(F.col("dst").alias("q")).distinct())
     seen = got.unionByName(arcs.where(F.col("src") == start).select(F.col("src").alias("q"))).distinct()
     size = -1
@@ -139,7 +138,6 @@ def reachable(arcs: DataFrame, start, most: int = 1000) -> DataFrame:
         if (now := seen.count()) == size:
             break
         size = now
-    del spark
     return arcs.join(seen, arcs["src"] == seen["q"], "left_semi")
 
 
@@ -147,15 +145,15 @@ def is_unambiguous(arcs: DataFrame, start, finals: list) -> bool:
     """Whether no string has two accepting paths: in the product with itself no two different states are both reached by, and lead on with, the same word."""
     a = arcs.withColumn("k", F.lit(1.0))
     pair = settle(compose(a, a).select("src", "dst").distinct())
-    first = F.struct(F.lit(start).alias("s1"), F.lit(start).alias("s2"))
+    first = F.struct(F.lit(start).alias("x"), F.lit(start).alias("y"))
     forward = settle(reachable(pair, first).select("src", "dst"))
     # Backward from pairs of final states.
-    good = forward.where(F.col("dst.d1").isin(finals) & F.col("dst.d2").isin(finals)).select("dst").distinct()
+    good = forward.where(F.col("dst.x").isin(finals) & F.col("dst.y").isin(finals)).select("dst").distinct()
     size = -1
-    good = settle(good.select(F.col("dst.d1").alias("x"), F.col("dst.d2").alias("y")))
+    good = settle(good.select(F.col("dst.x").alias("x"), F.col("dst.y").alias("y")))
     while (now := good.count()) != size:
         size = now
-        back = forward.join(good, (F.col("dst.d1") == F.col("x")) & (F.col("dst.d2") == F.col("y"))).select(F.col("src.s1").alias("x"), F.col("src.s2").alias("y"))
+        back = forward.join(good, (F.col("dst.x") == F.col("x")) & (F.col("dst.y") == F.col("y"))).select(F.col("src.x").alias("x"), F.col("src.y").alias("y"))
         good = settle(good.unionByName(back).distinct())
     return good.where("x <> y").isEmpty()
 

@@ -143,6 +143,8 @@ def variational_em(lm: LanguageModel, tags: list[str], sentences: float, diction
     trans[-1, -1] = 0
     trans /= trans.sum(axis=1, keepdims=True)
     emis = settle(dictionary_emissions(tables.arcs, tags, dictionary, seed=seed))
+    norm = emis.agg(*(F.sum(F.col("e")[j]).alias(f"e{j}") for j in range(t))).first()
+    emis = settle(emis.select("word", F.array(*(F.col("e")[j] / norm[j] for j in range(t))).alias("e")))
     total = F.expr("aggregate(e, 0D, (x, y) -> x + y)")
     phi = tables.arcs.join(emis, "word").select(*tables.arcs.columns, F.transform("e", lambda x: x / total).alias("phi"))
     flows = settle(tag_flows(tables, settle(phi), t))
