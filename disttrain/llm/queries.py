@@ -16,6 +16,7 @@ from .near_dedup import NearDedup
 from .packing import Packer
 from .pii_surrogates import replace_personal_data
 from .source_mixing import SourceMix
+from .storage import settle
 from .tokenizing import WordTokenizer
 from .toxicity import Toxicity
 
@@ -55,7 +56,7 @@ def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return Packer(WordTokenizer(tokenizer_path())).run(_read(spark, sf_dir, "documents"))
+    return Packer(WordTokenizer(tokenizer_path(), most_pieces=600_000)).run(_read(spark, sf_dir, "documents"))
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -63,7 +64,7 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return with_suffix_sums(length_histogram(_read(spark, sf_dir, "documents"), WordTokenizer(tokenizer_path())))
+    return with_suffix_sums(settle(length_histogram(_read(spark, sf_dir, "documents"), WordTokenizer(tokenizer_path()))))
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
