@@ -13,7 +13,7 @@ from ..operators.lm import estimate_backoff, states, usage
 from ..sources import corpus
 from ..sources.storage import load, settle
 from ..streaming import bigrams
-from . import sql, workloads
+from . import methods, sql, workloads
 
 Query = Callable[[SparkSession, str], DataFrame]
 _TAGS = ["A", "B", "C"]
@@ -331,7 +331,7 @@ def queries() -> dict[str, Query]:
     for e in ("residual", "leftover", "absolute", "witten_bell"):
         out[f"lm_weights_{e}"] = _weights(e)
         out[f"lm_perplexity_{e}"] = _perplexity(e)
-    return out
+    return out | methods.queries()
 
 
 def oracle_sql() -> dict[str, str]:
@@ -372,7 +372,7 @@ def oracle_sql() -> dict[str, str]:
     out["lm_weights_leftover"] = f"with {kept} select hist, word, round(cnt / total, 6) as k from h join t using (hist)"
     out["lm_weights_absolute"] = f"with {kept} select hist, word, round(k, 6) as k from (select hist, word, greatest(cnt - 0.5, 0) / total as k from h join t using (hist) union all select * from one)"
     out["lm_weights_witten_bell"] = f"with {kept} select hist, word, round(k, 6) as k from (select hist, word, cnt / (total + kinds) as k from h join t using (hist) join f using (hist) union all select * from one)"
-    return out
+    return out | methods.oracle_sql()
 
 
 __all__ = ["flagship", "oracle_sql", "queries", "states"]

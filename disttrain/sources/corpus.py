@@ -34,18 +34,22 @@ def split(s: DataFrame, share: float, seed: int = 0) -> tuple[DataFrame, DataFra
     return s.where(place >= share), s.where(place < share)
 
 
-def vocab(s: DataFrame, min_count: int = 1, ranges: int = 64) -> DataFrame:
+def vocab(s: DataFrame, min_count: int = 1, letters: int = 3) -> DataFrame:
     """``word, cnt, wid``: dense ids by falling count, then by word, without a window over all words."""
     counts = s.select(F.explode("words").alias("word"), "mult").groupBy("word").agg(F.sum("mult").alias("cnt")).where(F.col("cnt") >= min_count)
-    # Words of equal bit length of count are one band; ids restart in each band and hash-free cell.
-    banded = counts.withColumn("band", F.floor(F.log2("cnt")).cast("int")).withColumn("cell", F.coalesce(F.ascii("word") % ranges, F.lit(0)))
-    cells = banded.groupBy("band", "cnt").count()
-    begin = cells.select("band", "cnt", (F.sum("count").over(Window.partitionBy("band").orderBy(F.desc("cnt"))) - F.col("count")).alias("inner"))
-    bands = cells.groupBy("band").agg(F.sum("count").alias("n"))
-    outer = bands.select("band", (F.sum("n").over(Window.orderBy(F.desc("band"))) - F.col("n")).alias("outer"))
-    begin = begin.join(F.broadcast(outer), "band").select("cnt", (F.col("inner") + F.col("outer")).alias("begin"))
-    rank = F.row_number().over(Window.partitionBy("cnt").orderBy("word"))
-    return counts.withColumn("r", rank).join(begin, "cnt").select("word", "cnt", (F.col("begin") + F.col("r") - 1).cast("long").alias("wid"))
+    # Words of one count are ranked in cells of equal beginnings, since most words of a large corpus share the count one.
+    counts = counts.withColumn("cell", F.substring("word", 1, letters))
+    cells = counts.groupBy("cnt", "cell").agg(F.count("*").alias("n"))
+    inner = F.sum("n").over(Window.partitionBy("cnt").orderBy("cell")) - F.col("n")
+    by_count = cells.groupBy("cnt").agg(F.sum("n").alias("n")).withColumn("band", F.floor(F.log2("cnt")).cast("int"))
+    in_band = F.sum("n").over(Window.partitionBy("band").orderBy(F.desc("cnt"))) - F.col("n")
+    bands = by_count.groupBy("band").agg(F.sum("n").alias("n"))
+    # At most one band for each bit of a count.
+    above = bands.select("band", (F.sum("n").over(Window.orderBy(F.desc("band"))) - F.col("n")).alias("above"))
+    outer = by_count.withColumn("in_band", in_band).join(F.broadcast(above), "band").select("cnt", (F.col("in_band") + F.col("above")).alias("outer"))
+    begin = cells.withColumn("inner", inner).join(outer, "cnt").select("cnt", "cell", (F.col("inner") + F.col("outer")).alias("begin"))
+    rank = F.row_number().over(Window.partitionBy("cnt", "cell").orderBy("word"))
+    return counts.withColumn("r", rank).join(begin, ["cnt", "cell"]).select("word", "cnt", (F.col("begin") + F.col("r") - 1).cast("long").alias("wid"))
 
 
 def replace_rare(s: DataFrame, words: DataFrame) -> DataFrame:
