@@ -10,7 +10,7 @@ from disttrain.plans import registry
 from disttrain.streaming import bigrams
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"forward_mass_sweeps"}
+SLOW = {"forward_mass_sweeps", "backward_mass_lineitem"}
 
 
 @pytest.fixture(scope="module")
