@@ -56,3 +56,9 @@ def test_stream_bigrams(spark, sf, tmp_path):
     got = bigrams.run_to_table(bigrams.bigrams_stream(bigrams.event_stream(spark, str(folder))), "stream_bigrams", str(tmp_path / "c"))
     want = bigrams.bigrams_batch(spark.read.parquet(str(folder))).groupBy("prev", "next").sum("cnt")
     assert sorted(map(tuple, got.groupBy("prev", "next").count().collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_objectives_are_ordered(spark, sf):
+    value = {r.objective: r.value for r in registry.queries()["objective_values"](spark, sf).collect()}
+    assert value["log_of_expectation"] >= value["expectation_of_log"] > value["one_tag_bound"]
+    assert value["matched_bound"] == pytest.approx(value["expectation_of_log"], abs=1e-5)
