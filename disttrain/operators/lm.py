@@ -7,12 +7,12 @@ mark, ``phi(hist, dest, k)`` for backing off to the history without its first wo
 from __future__ import annotations
 
 from dataclasses import dataclass
-from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.corpus import START, STOP
+from ..sources.storage import settle
 from .ngrams import history, last, suffix
 
 
@@ -51,27 +51,23 @@ def destinations(arcs: DataFrame, held: DataFrame, order: int) -> DataFrame:
     return arcs.join(best, ["hist", "word"], "left")
 
 
-def visits(use: DataFrame, held: DataFrame, order: int) -> DataFrame:
+def visits(use: DataFrame, moved: DataFrame, held: DataFrame) -> DataFrame:
     """``hist, len, visits, flow``: how often each state is entered and how often left by backing off, in whole numbers.
 
-    Backing off only shortens a history, so one aggregation for each length settles all flows.
+    A state passes on what it is given beyond its own use, and backing off only shortens a
+    history; so its flow is the sum of this excess over all states that end in its words, and
+    one aggregation over the ends of histories settles every length.  ``moved`` has the
+    used grams with ``dest``.
     """
-    out_use = use.select(history().alias("hist"), "use").groupBy("hist").agg(F.sum("use").alias("out"))
-    moved = destinations(use.select(history().alias("hist"), last().alias("word"), (F.col("n") - 1).alias("len"), "use").where("use > 0"), held, order)
-    entered = moved.where("dest is not null").groupBy(F.col("dest").alias("hist")).agg(F.sum("use").alias("come"))
+    own = use.select(history().alias("hist"), F.col("use").alias("out"), (-F.col("use")).alias("excess"))
+    come = moved.where("dest is not null").select(F.col("dest").alias("hist"), F.lit(0).cast("long").alias("out"), F.col("use").alias("excess"))
     # The start state is entered once a sentence; its grams have no longer form, so their use is their count.
-    starts = use.where(f"n = 2 and substring_index(gram, ' ', 1) = '{START}'").groupBy(F.lit(START).alias("hist")).agg(F.sum("use").alias("start"))
-    base = held.join(out_use, "hist", "left").join(entered, "hist", "left").join(starts, "hist", "left")
-    base = base.select("hist", "len", F.coalesce("out", F.lit(0)).alias("out"), (F.coalesce("come", F.lit(0)) + F.coalesce("start", F.lit(0))).alias("come"))
-    done, flows = [], None
-    for length in range(order - 1, 0, -1):
-        level = base.where(F.col("len") == length)
-        if flows is not None:
-            level = level.join(flows, "hist", "left").withColumn("come", F.col("come") + F.coalesce("flow_in", F.lit(0))).drop("flow_in")
-        level = level.select("hist", "len", F.col("come").alias("visits"), (F.col("come") - F.col("out")).alias("flow"))
-        flows = level.select(_shorter().alias("hist"), "flow").groupBy("hist").agg(F.sum("flow").alias("flow_in"))
-        done.append(level)
-    return reduce(DataFrame.unionByName, done)
+    begin = use.where(f"n = 2 and substring_index(gram, ' ', 1) = '{START}'").select(F.lit(START).alias("hist"), F.lit(0).cast("long").alias("out"), F.col("use").alias("excess"))
+    rows = own.unionByName(come).unionByName(begin)
+    ends = F.expr("transform(sequence(1, size(split(hist, ' '))), k -> struct(substring_index(hist, ' ', -k) as end, k = size(split(hist, ' ')) as whole))")
+    rows = rows.select(F.explode(ends).alias("e"), "out", "excess").select(F.col("e.end").alias("hist"), F.when(F.col("e.whole"), F.col("out")).otherwise(0).alias("out"), "excess")
+    total = rows.groupBy("hist").agg(F.sum("out").alias("out"), F.sum("excess").alias("flow"))
+    return held.join(total, "hist").select("hist", "len", (F.col("flow") + F.col("out")).alias("visits"), "flow")
 
 
 def estimate_backoff(g: DataFrame, estimator: str = "residual", order: int = 5, discount: float = 0.5) -> LanguageModel:
@@ -84,10 +80,11 @@ def estimate_backoff(g: DataFrame, estimator: str = "residual", order: int = 5,
     """
     held = states(g)
     if estimator == "residual":
-        use = usage(g)
-        seen = visits(use, held, order)
+        use = settle(usage(g))
         rows = use.where("use > 0").select(history().alias("hist"), last().alias("word"), (F.col("n") - 1).alias("len"), "use")
-        rows = destinations(rows, held, order).join(seen.select("hist", "visits"), "hist")
+        moved = settle(destinations(rows, held, order))
+        seen = settle(visits(use, moved, held))
+        rows = moved.join(seen.select("hist", "visits"), "hist")
         arcs = rows.select("hist", "word", "dest", (F.col("use") / F.col("visits")).alias("k"))
         phi = seen.where("flow > 0").select("hist", _shorter().alias("dest"), (F.col("flow") / F.col("visits")).alias("k"))
         return LanguageModel(held, arcs, phi, order, seen)
