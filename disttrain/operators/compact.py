@@ -345,18 +345,20 @@ def closed_form_phi(m: Machine, hmm: Hmm, combine: str = "geometric") -> np.ndar
     return z / z.sum(axis=2, keepdims=True)
 
 
-def union_machine(sentences: list[list[str]], words: list[str]) -> Machine:
-    """Parallel paths, one a sentence; states are numbered by place."""
+def union_machine(sentences: list[list[str]], words: list[str], mult: list[int] | None = None) -> Machine:
+    """Parallel paths, one a sentence, entered with its share of ``mult`` (even by default); states are numbered by place."""
+    mult = [1] * len(sentences) if mult is None else mult
+    total = sum(mult)
     at = {w: i for i, w in enumerate(words)}
     src, dst, word, k, stop = [], [], [], [], {}
     states = 1
-    for s in sentences:
+    for s, times in zip(sentences, mult, strict=True):
         q = 0
         for i, w in enumerate(s):
-            src.append(q), dst.append(states), word.append(at[w]), k.append(1 / len(sentences) if i == 0 else 1.0)
+            src.append(q), dst.append(states), word.append(at[w]), k.append(times / total if i == 0 else 1.0)
             q = states
             states += 1
-        stop[q] = stop.get(q, 0.0) + (1.0 if s else 1 / len(sentences))
+        stop[q] = stop.get(q, 0.0) + (1.0 if s else times / total)
     e = np.zeros(states)
     for q, p in stop.items():
         e[q] = p

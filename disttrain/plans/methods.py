@@ -225,12 +225,21 @@ def _gradients(spark, d):
     return spark.createDataFrame(rows, "method string, distance double")
 
 
-def _objectives(spark, d):
-    """On the union of conversations: log of the expectation, expectation of the log, and both bounds."""
+def _objectives(spark, d, most_symbols: int = 2_000_000):
+    """On the union of all conversations: log of the expectation, expectation of the log, and both bounds.
+
+    Equal conversations are one path with their share, which leaves all four values as they
+    are; the distinct ones must hold no more than ``most_symbols`` symbols.
+    """
     hmm = _roles_start(spark, d)
-    seqs = [list(r.words) for r in corpus.roles(spark, d).orderBy("conv_id").limit(200).select("words").collect()]
-    m = compact.union_machine(seqs, hmm.words)
-    rows = sentence_em.loglik(spark.createDataFrame(list(enumerate(seqs)), "seq_id long, words array<string>"), hmm)
+    s = corpus.roles(spark, d)
+    kinds = settle(corpus.dedup_sentences(s))
+    size = kinds.agg(F.sum(F.size("words"))).first()[0] or 0
+    if size > most_symbols:
+        raise ValueError(f"{size} symbols in distinct conversations: the union is built for {most_symbols} at most")
+    paths = kinds.orderBy("words").collect()
+    m = compact.union_machine([list(r.words) for r in paths], hmm.words, [r.mult for r in paths])
+    rows = sentence_em.loglik(_ids(s, "conv_id"), hmm)
     value = {
         "log_of_expectation": semiring.log_expected_likelihood(m, hmm),
         "expectation_of_log": rows.agg(F.avg("loglik")).first()[0],

@@ -6,7 +6,9 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry_module
-from disttrain.plans import registry
+from disttrain.operators import compact, semiring
+from disttrain.plans import methods, registry
+from disttrain.sources import corpus
 from disttrain.streaming import bigrams
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -62,3 +64,17 @@ def test_objectives_are_ordered(spark, sf):
     value = {r.objective: r.value for r in registry.queries()["objective_values"](spark, sf).collect()}
     assert value["log_of_expectation"] >= value["expectation_of_log"] > value["one_tag_bound"]
     assert value["matched_bound"] == pytest.approx(value["expectation_of_log"], abs=1e-5)
+
+
+def test_objectives_take_all_conversations(spark, tmp_path):
+    """400 conversations of two kinds, the second kind last by id."""
+    rows = [(i, 0, "user", "a" * (4 if i < 250 else 70)) for i in range(400)] + [(i, 1, "assistant", "b" * 9) for i in range(400)]
+    spark.createDataFrame(rows, "conv_id long, turn int, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    value = {r.objective: r.value for r in registry.queries()["objective_values"](spark, str(tmp_path)).collect()}
+    assert value["matched_bound"] == pytest.approx(value["expectation_of_log"], abs=1e-5)
+    hmm = methods._roles_start(spark, str(tmp_path))
+    seqs = [list(r.words) for r in corpus.roles(spark, str(tmp_path)).select("words").collect()]
+    assert len(seqs) == 400
+    assert value["log_of_expectation"] == pytest.approx(semiring.log_expected_likelihood(compact.union_machine(seqs, hmm.words), hmm), abs=1e-5)
+    with pytest.raises(ValueError):
+        methods._objectives(spark, str(tmp_path), most_symbols=3)

@@ -102,6 +102,18 @@ def test_union_of_sentences_is_ordinary_em():
     assert compact.matched_bound(u, phi, h) == pytest.approx(sum(p[0][0] for p in parts) / 3)
 
 
+def test_union_merges_equal_sentences():
+    h = init_hmm(list("xyz"), ["A", "B"], how="random", seed=1)
+    one = compact.union_machine([list(s) for s in ("xyz", "xx", "xx", "xx")], list("xyz"))
+    two = compact.union_machine([list(s) for s in ("xyz", "xx")], list("xyz"), [1, 3])
+    assert len(two.k) < len(one.k)
+    assert semiring.log_expected_likelihood(one, h) == pytest.approx(semiring.log_expected_likelihood(two, h))
+    a, b = (compact.matched_bound(u, compact.e_step_matched(u, h), h) for u in (one, two))
+    assert a == pytest.approx(b)
+    a, b = (compact.lower_bound(u, compact.e_step_parallel(u, compact.init_phi(u, h), h), h)["bound"] for u in (one, two))
+    assert a == pytest.approx(b)
+
+
 def test_optimisers_improve(tiny):
     m, h, _ = tiny
     for log in (compact.variational_em(m, h, 10, 5)[2], compact.variational_em(m, h, 10, 3, how="sequential")[2], compact.variational_em(m, h, 10, 5, guard=True, damping=0.2)[2], compact.gradient_ascent(m, h, 10, 4)[2], compact.gradient_ascent(m, h, 10, 4, how="projected")[2], compact.matched_em(m, h, 10, 3)[2]):
