@@ -34,8 +34,9 @@ PATTERNS = {
     "name": rf"\b(?:{_TITLE})\.? \p{{Lu}}\p{{Ll}}+(?: \p{{Lu}}\p{{Ll}}+)?",
 }
 _ANY = "(?U)" + "|".join(f"(?:{p})" for p in PATTERNS.values())
-#: Text without any of these holds no entity.
-_HINT = rf"[0-9]{{2}}|@|AKIA|gh[pousr]_|sk-|(?:{_TITLE})\.? "
+#: Text without any of these holds no entity: each pattern needs one of them.  A run of 32 hexadecimal
+#: characters may have no two digits side by side, and an address may have one digit an octet.
+_HINT = rf"[0-9]{{2}}|[0-9]\.[0-9]|[0-9a-f]{{32}}|@|AKIA|gh[pousr]_|sk-|(?:{_TITLE})\.? "
 
 _LATIN = ("ba", "de", "ki", "lo", "mu", "na", "re", "si", "to", "va", "fe", "go", "hi", "ju", "ko", "la")
 _CYRILLIC = ("ба", "де", "ки", "ло", "му", "на", "ре", "си", "то", "ва", "фе", "го", "хи", "ду", "ко", "ла")

@@ -311,6 +311,31 @@ def test_surrogates(spark, empty):
     assert pii_surrogates.replace_personal_data(empty.select("doc_id", "text"), "k").count() == 0
 
 
+ALONE = {
+    "email": "a@b.org",
+    "secret": "a1b2c3d4e5f6a1b2c3d4e5f6a1b2c3d4",
+    "iban": "DE89 3704 0044 0532 0130 00",
+    "ip": "8.8.8.8",
+    "phone": "+1 23 45",
+    "ssn": "123-45-6789",
+    "card": "4111 1111 1111 1111",
+    "name": "Dr Who",
+}
+
+
+def test_each_pattern_alone_is_found(spark):
+    """One entity a document and nothing else that could pass the prefilter; keys and names without digits too."""
+    assert set(ALONE) == set(pii_surrogates.PATTERNS)
+    more = [("secret", "AKIA" + "ABCD" * 4), ("secret", "ghp_" + "abcd" * 9), ("secret", "sk-" + "abcd" * 5), ("ip", "1.2.3.4"), ("name", "Prof. Who")]
+    more += [("name", f"{t} Иванов") for ts in pii_surrogates.TITLES.values() for t in ts]
+    cases = [*ALONE.items(), *more]
+    rows = [(i, f"it is {e} now") for i, (_, e) in enumerate(cases)] + [(100 + i, f"it is {e} now or 12") for i, (_, e) in enumerate(cases)]
+    got = {r.doc_id: r for r in pii_surrogates.replace_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()}
+    for i, (kind, entity) in enumerate(cases):
+        assert got[i].n_entities == 1 and got[i].entity_types == [kind] and entity not in got[i].text, entity
+        assert got[i].text + " or 12" == got[100 + i].text, entity
+
+
 def test_surrogates_stay_distinct(spark):
     """Addresses drawn from few values clash at first; overrides keep them apart, and none is an address that occurs."""
     rows = [(i, f"10.0.{i // 250}.{i % 250}") for i in range(4000)]
