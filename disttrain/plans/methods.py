@@ -47,9 +47,12 @@ def _split_sizes(spark, d):
     return side(train, "train").unionByName(side(held, "held_out"))
 
 
-def _compression_by_order(spark, d):
-    g = ngrams.prune_by_count(ngrams.count_ngrams(corpus.documents(spark, d), 3), 10)
-    return g.groupBy("n").agg(F.count("*").alias("ngrams"), F.sum("cnt").alias("occurrences"))
+def _compression_by_order(order: int) -> Query:
+    def run(spark, d):
+        g = ngrams.prune_by_count(ngrams.count_ngrams(corpus.documents(spark, d), order), 10)
+        return g.groupBy("n").agg(F.count("*").alias("ngrams"), F.sum("cnt").alias("occurrences"))
+
+    return run
 
 
 def _saved_table(spark, d):
@@ -299,7 +302,8 @@ def queries() -> dict[str, Query]:
     return {
         "dedup_sentences_documents": _merged_sentences,
         "split_sizes_documents": _split_sizes,
-        "compression_orders_documents": _compression_by_order,
+        "compression_orders_documents": _compression_by_order(3),
+        "compression_orders_documents_order5": _compression_by_order(5),
         "ngram_counts_parts": lambda spark, d: ngrams.count_ngrams(corpus.parts(spark, d), n),
         "ngram_counts_pages": lambda spark, d: ngrams.count_ngrams(corpus.pages(spark, d), n),
         "lm_from_saved_ngrams": _saved_table,
@@ -362,6 +366,7 @@ def oracle_sql() -> dict[str, str]:
     return {
         "dedup_sentences_documents": f"select array_to_string(w, ' ') as sentence, count(*) as mult from ({sql.WORDS['documents']}) group by 1",
         "compression_orders_documents": f"with {sql.kept('documents', 3, 10)} select n, count(*) as ngrams, cast(sum(cnt) as bigint) as occurrences from g group by 1",
+        "compression_orders_documents_order5": f"with {sql.kept('documents', 5, 10)} select n, count(*) as ngrams, cast(sum(cnt) as bigint) as occurrences from g group by 1",
         "ngram_counts_pages": f"with {sql.grams('pages', 2)} select n, gram, cnt from g",
         "lm_from_saved_ngrams": f"with {flow} select hist, visits from v",
         "isolated_ngrams_events": f"with {sql.grams('events', 3)} select sentence, cast(sum(cnt) as bigint) as mult from (select regexp_replace(gram, '^<s> | </s>$', '', 'g') as sentence, cnt from g where n = 3) where sentence <> '' group by 1",

@@ -328,6 +328,13 @@ def queries() -> dict[str, Query]:
         out[f"ngram_usage_{name}"] = lambda spark, d, a=name, o=order, c=cutoff: usage(settle(_kept(a, o, c)(spark, d))).select("gram", F.col("use").cast("long").alias("use"))
         out[f"lm_states_{name}"] = _visits(name, order, cutoff)
         out[f"lm_arcs_{name}"] = _arcs(name, order, cutoff)
+    # Text at the order of the reference; the queries of documents above stay at order 3, as their SQL does.
+    out["ngram_counts_documents_order5"] = _counts("documents", 5)
+    for c in (3, 10, 20):
+        out[f"ngram_pruned_documents_{c}_order5"] = _kept("documents", 5, c)
+    out["ngram_usage_documents_order5"] = lambda spark, d: usage(settle(_kept("documents", 5, 10)(spark, d))).select("gram", F.col("use").cast("long").alias("use"))
+    out["lm_states_documents_order5"] = _visits("documents", 5, 10)
+    out["lm_arcs_documents_order5"] = _arcs("documents", 5, 10)
     for e in ("residual", "leftover", "absolute", "witten_bell"):
         out[f"lm_weights_{e}"] = _weights(e)
         out[f"lm_perplexity_{e}"] = _perplexity(e)
@@ -367,6 +374,12 @@ def oracle_sql() -> dict[str, str]:
         out[f"ngram_usage_{name}"] = f"with {sql.usage(name, order, cutoff)} select gram, cast(use as bigint) as use from u"
         out[f"lm_states_{name}"] = f"with {sql.visits(name, order, cutoff)} select hist, len, visits, flow from v"
         out[f"lm_arcs_{name}"] = f"with {sql.arcs(name, order, cutoff)} select hist, word, dest, cast(use as bigint) as use from a"
+    out["ngram_counts_documents_order5"] = f"with {sql.grams('documents', 5)} select n, gram, cnt from g"
+    for c in (3, 10, 20):
+        out[f"ngram_pruned_documents_{c}_order5"] = f"with {sql.kept('documents', 5, c)} select n, gram, cnt from g"
+    out["ngram_usage_documents_order5"] = f"with {sql.usage('documents', 5, 10)} select gram, cast(use as bigint) as use from u"
+    out["lm_states_documents_order5"] = f"with {sql.visits('documents', 5, 10)} select hist, len, visits, flow from v"
+    out["lm_arcs_documents_order5"] = f"with {sql.arcs('documents', 5, 10)} select hist, word, dest, cast(use as bigint) as use from a"
     kept = f"{sql.kept('events', 3, 3)}, h as (select n, cnt, array_to_string(string_split(gram, ' ')[:-2], ' ') as hist, string_split(gram, ' ')[-1] as word from g where n >= 2), t as (select gram as hist, cnt as total from g), f as (select hist, count(*) as kinds from h group by 1), one as (select '' as hist, gram as word, cnt / (select sum(cnt) from g where n = 1 and gram <> '<s>') as k from g where n = 1 and gram <> '<s>')"
     out["lm_weights_residual"] = f"with {flow} select a.hist, word, round(use / visits, 6) as k from a join v using (hist)"
     out["lm_weights_leftover"] = f"with {kept} select hist, word, round(cnt / total, 6) as k from h join t using (hist)"

@@ -1,6 +1,7 @@
 """Every registered query with SQL gives the same rows as an independent engine on the smallest tables."""
 
 import os
+from collections import Counter
 
 import duckdb
 import pytest
@@ -78,3 +79,18 @@ def test_objectives_take_all_conversations(spark, tmp_path):
     assert value["log_of_expectation"] == pytest.approx(semiring.log_expected_likelihood(compact.union_machine(seqs, hmm.words), hmm), abs=1e-5)
     with pytest.raises(ValueError):
         methods._objectives(spark, str(tmp_path), most_symbols=3)
+
+
+def test_text_has_all_orders(spark, tmp_path):
+    """Counts, kept grams and states of text up to five words, against plain counting."""
+    texts = ["a b c d e f. a b c d e", "x a b c d e f!"] * 10
+    spark.createDataFrame([(i, "en", "s", t) for i, t in enumerate(texts)], "doc_id long, lang string, source string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    sentences = [["<s>", *p.split(), "</s>"] for t in texts for p in t.replace("!", "").split(".")]
+    want = Counter((n, " ".join(s[i : i + n])) for s in sentences for n in range(1, 6) for i in range(len(s) - n + 1))
+    run = lambda name: registry.queries()[name](spark, str(tmp_path)).collect()
+    assert {(r.n, r.gram): r.cnt for r in run("ngram_counts_documents_order5")} == want
+    kept = {k: c for k, c in want.items() if k[0] <= 2 or c >= 20}
+    assert {(r.n, r.gram): r.cnt for r in run("ngram_pruned_documents_20_order5")} == kept
+    held = {(g.rsplit(" ", 1)[0], n - 1) for (n, g), c in want.items() if 2 <= n and (n == 2 or c >= 10)}
+    assert {(r.hist, r.len) for r in run("lm_states_documents_order5")} == held and max(n for _, n in held) == 4
+    assert {r.n: r.ngrams for r in run("compression_orders_documents_order5")} == Counter(n for (n, _), c in want.items() if n <= 2 or c >= 10)
