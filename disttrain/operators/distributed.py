@@ -8,7 +8,7 @@ gets one tags-by-tags matrix, one row of tag totals and the entropy an iteration
 from __future__ import annotations
 
 import time
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -132,8 +132,11 @@ def _outer(flows: DataFrame, n: int) -> np.ndarray:
     return sum((np.array(r.x) for r in flows.select("a", "b").mapInArrow(run, "x array<double>").collect()), np.zeros(n * n)).reshape(n, n)
 
 
-def variational_em(lm: LanguageModel, tags: list[str], sentences: float, dictionary: DataFrame | None = None, iters: int = 5, prior: float = 0.1, max_tags: int | None = None, seed: int = 0, tables: Tables | None = None) -> tuple[np.ndarray, DataFrame, DataFrame, list[dict]]:
-    """Transitions, ``emis(word, e)``, ``phi(src, dst, word, hist, k, mass, phi)`` and a log row an iteration."""
+def variational_em(lm: LanguageModel, tags: list[str], sentences: float, dictionary: DataFrame | None = None, iters: int = 5, prior: float = 0.1, max_tags: int | None = None, seed: int = 0, tables: Tables | None = None, each: Callable | None = None) -> tuple[np.ndarray, DataFrame, DataFrame, list[dict]]:
+    """Transitions, ``emis(word, e)``, ``phi(src, dst, word, hist, k, mass, phi)`` and a log row an iteration.
+
+    ``each`` is called after an iteration with its number, the transitions, ``emis`` and each tag's mass with pseudocounts.
+    """
     t = len(tags)
     if t > _MOST_TAGS:
         raise ValueError(f"more than {_MOST_TAGS} tags: sums of arrays would leave generated code")
@@ -167,4 +170,6 @@ def variational_em(lm: LanguageModel, tags: list[str], sentences: float, diction
         trans /= trans.sum(axis=1, keepdims=True)
         emis = settle(y.select("word", F.array(*(F.when(F.col("e")[j] > 0, (sentences * F.col("y")[j] + prior) / fit[f"n{j}"]).otherwise(0.0) for j in range(t))).alias("e")))
         log[-1]["seconds"] = time.time() - began
+        if each:
+            each(i, trans, emis, np.array([fit[f"n{j}"] for j in range(t)]))
     return trans, emis, phi, log

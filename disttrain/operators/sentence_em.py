@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -11,10 +11,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.kernels import forward_backward, viterbi
+from ..sources.corpus import UNKNOWN
 from .hmm import Hmm, log_prior, m_step
 
 
-def encoded(s: DataFrame, hmm: Hmm, unknown: str = "<unk>") -> DataFrame:
+def encoded(s: DataFrame, hmm: Hmm, unknown: str = UNKNOWN) -> DataFrame:
     """Sentences as integer arrays ``wids`` of the model's words, sorted by length so that batches hold equal lengths.
 
     The vocabulary is a driver-side list, so the map travels as a broadcast of checked size.
@@ -78,8 +79,11 @@ def e_step(data: DataFrame, hmm: Hmm, hard: bool = False) -> tuple[float, np.nda
     return total, x, y
 
 
-def sentence_em(s: DataFrame, hmm: Hmm, iters: int = 10, prior: float = 0.1, hard: bool = False) -> tuple[Hmm, list[dict]]:
-    """EM (or hard EM) on sentences; a log row an iteration with the likelihood before its step."""
+def sentence_em(s: DataFrame, hmm: Hmm, iters: int = 10, prior: float = 0.1, hard: bool = False, each: Callable | None = None) -> tuple[Hmm, list[dict]]:
+    """EM (or hard EM) on sentences; a log row an iteration with the likelihood before its step.
+
+    ``each`` is called after an iteration with its number and the model.
+    """
     data = encoded(s, hmm).persist()
     data.count()
     log = []
@@ -89,18 +93,21 @@ def sentence_em(s: DataFrame, hmm: Hmm, iters: int = 10, prior: float = 0.1, har
         log.append({"iteration": i, "loglik": score, "map": score + log_prior(hmm, prior, prior), "seconds": 0.0})
         hmm = m_step(hmm, x, y, prior, prior)
         log[-1]["seconds"] = time.time() - began
+        if each:
+            each(i, hmm)
     data.unpersist()
     return hmm, log
 
 
 def loglik(s: DataFrame, hmm: Hmm) -> DataFrame:
-    """``seq_id, words, loglik`` for every sentence."""
+    """``seq_id, words, loglik`` for every sentence; other words are the model's unknown symbol, if it has one."""
     box, index = s.sparkSession.sparkContext.broadcast((hmm.trans, hmm.emis)), hmm.index
+    other = index.get(UNKNOWN, 0)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trans, emis = box.value
         for b in batches:
-            wids = [[index.get(w, 0) for w in ws] for ws in b.column("words").to_pylist()]
+            wids = [[index.get(w, other) for w in ws] for ws in b.column("words").to_pylist()]
             out = np.zeros(len(wids))
             for at in groups_of(wids):
                 if len(wids[at[0]]):
@@ -113,12 +120,13 @@ def loglik(s: DataFrame, hmm: Hmm) -> DataFrame:
 def tag(s: DataFrame, hmm: Hmm, how: str = "viterbi") -> DataFrame:
     """``seq_id, pos, word, tag``: tags by the best path or, with ``posterior``, the best tag of each position."""
     box, index, names = s.sparkSession.sparkContext.broadcast((hmm.trans, hmm.emis)), hmm.index, hmm.tags
+    other = index.get(UNKNOWN, 0)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trans, emis = box.value
         for b in batches:
             words = b.column("words").to_pylist()
-            wids = [[index.get(w, 0) for w in ws] for ws in words]
+            wids = [[index.get(w, other) for w in ws] for ws in words]
             tags: list = [[] for _ in wids]
             for at in groups_of(wids):
                 w = np.array([wids[i] for i in at])

@@ -275,6 +275,14 @@ def _crossover(spark, d):
     return spark.createDataFrame([("sentences", int(c["tokens"]), round(held.per_word, 3)), ("distribution", int(c["ngrams"]), round(other.per_word, 3))], "method string, items long, per_word double")
 
 
+def _train_text(cutoff: int) -> Query:
+    def run(spark, d):
+        log = workloads.train_text(spark, d, cutoff)
+        return spark.createDataFrame([(r["method"], r["iteration"], int(r["words"]), round(float(r["per_word"]), 4), int(r["correct"]), int(r["total"])) for r in log], "method string, iteration int, words long, per_word double, correct long, total long")
+
+    return run
+
+
 def _planted(spark, d):
     return workloads.planted(spark, d).select(F.explode(F.arrays_zip("words", "tags")).alias("x")).groupBy(F.col("x.words").alias("word"), F.col("x.tags").alias("tag")).agg(F.count("*").alias("cnt"))
 
@@ -328,6 +336,8 @@ def queries() -> dict[str, Query]:
         out[f"ngram_usage_{name}"] = lambda spark, d, a=name, o=order, c=cutoff: usage(settle(_kept(a, o, c)(spark, d))).select("gram", F.col("use").cast("long").alias("use"))
         out[f"lm_states_{name}"] = _visits(name, order, cutoff)
         out[f"lm_arcs_{name}"] = _arcs(name, order, cutoff)
+    for c in sorted(workloads.CUTOFFS.values()):
+        out[f"training_documents_{c}"] = _train_text(c)
     # Text at the order of the reference; the queries of documents above stay at order 3, as their SQL does.
     out["ngram_counts_documents_order5"] = _counts("documents", 5)
     for c in (3, 10, 20):

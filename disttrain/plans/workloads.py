@@ -8,11 +8,10 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..operators import compact, distributed
-from ..operators.hmm import Hmm, init_hmm, tag_dictionary
+from ..operators import compact, distributed, measures, sentence_em
+from ..operators.hmm import Hmm, init_hmm, normalised, tag_dictionary
 from ..operators.lm import LanguageModel, estimate_backoff
 from ..operators.ngrams import count_ngrams, prune_by_count
-from ..operators.sentence_em import sentence_em
 from ..sources import corpus
 from ..sources.storage import load, settle
 
@@ -41,6 +40,49 @@ def gold_text(spark: SparkSession, sf_dir: str, function_words: int = 50) -> Dat
     return tok.select("doc", "place", "pos", "word", kind.alias("tag"))
 
 
+def train_text(spark: SparkSession, sf_dir: str, cutoff: int, order: int = 5, iters: int = 5, prior: float = 0.1) -> list[dict]:
+    """Both trainings on all tagged text, from one start: held-out likelihood and tag accuracy after each iteration.
+
+    A tenth of the kinds of sentences is held out; n-grams, dictionary and vocabulary come from the
+    other side alone.  Words of the held-out side that training lacks are one unknown symbol,
+    which every tag may emit with the prior's mass.
+    """
+    token = F.struct("pos", "word", "tag")
+    rows = gold_text(spark, sf_dir).groupBy("doc", "place").agg(F.sort_array(F.collect_list(token)).alias("x"))
+    rows = rows.select(F.monotonically_increasing_id().alias("seq_id"), F.col("x.word").alias("words"), F.col("x.tag").alias("tags"), F.lit(1).cast("long").alias("mult"))
+    train, held = (settle(side) for side in corpus.split(settle(rows), 0.1))
+    pairs = lambda s: s.select("seq_id", F.posexplode(F.arrays_zip("words", "tags")).alias("pos", "x")).select("seq_id", "pos", F.col("x.words").alias("word"), F.col("x.tags").alias("tag"))
+    gold, sentences = settle(pairs(held)), train.count()
+    tags = sorted(r.tag for r in pairs(train).select("tag").distinct().collect())
+    dictionary = settle(tag_dictionary(pairs(train)))
+    lm = language_model(train, order, cutoff)
+    tables = distributed.prepare(lm)
+    if (size := tables.arcs.select("word").distinct().count()) > 2_000_000:
+        raise ValueError(f"{size} words: held-out text is scored with a model on the driver")
+    first = distributed.dictionary_emissions(tables.arcs, tags, dictionary).orderBy("word").collect()
+    words = [r.word for r in first] + [corpus.UNKNOWN]
+    start = init_hmm(words, tags)
+    e = np.array([r.e for r in first] + [[1.0] * len(tags)]).T
+    start = normalised(Hmm(words, tags, start.trans, e, e > 0))
+    at, log = start.index, []
+
+    def note(method: str, i: int, hmm: Hmm) -> None:
+        fit = measures.heldout_loglik(held, hmm).first()
+        hit = measures.tag_accuracy(sentence_em.tag(held, hmm), gold).first()
+        log.append({"method": method, "iteration": i, "words": fit.words, "per_word": fit.per_word, "correct": hit.correct, "total": hit.total})
+
+    def from_tables(i: int, trans: np.ndarray, emis: DataFrame, mass: np.ndarray) -> None:
+        known = np.zeros_like(e)
+        for r in emis.toLocalIterator():
+            known[:, at[r.word]] = np.array(r.e) * mass
+        known[:, -1] = prior
+        note("distribution", i, normalised(Hmm(words, tags, trans, known, start.allowed)))
+
+    sentence_em.sentence_em(train, start, iters, prior, each=lambda i, hmm: note("sentences", i, hmm))
+    distributed.variational_em(lm, tags, sentences, dictionary, iters, prior, tables=tables, each=from_tables)
+    return log
+
+
 def role_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     r = corpus.roles(spark, sf_dir).select(F.col("conv_id").alias("seq_id"), F.posexplode(F.arrays_zip("words", "tags")).alias("pos", "x"))
     return r.select("seq_id", "pos", F.col("x.words").alias("word"), F.col("x.tags").alias("tag"))
@@ -80,7 +122,7 @@ def compare(spark: SparkSession, s: DataFrame, tags: list[str], order: int = 5,
     began = time.time()
     vem, phi, vlog = compact.variational_em(m, hmm, sentences, iters)
     took = time.time() - began
-    em, elog = sentence_em(s, hmm, iters)
+    em, elog = sentence_em.sentence_em(s, hmm, iters)
     s.unpersist()
     return {"tokens": tokens, "ngrams": g.count(), "vem_seconds": took / iters, "em_seconds": float(np.median([r["seconds"] for r in elog])), "vem": vem, "em": em, "vem_log": vlog, "em_log": elog, "machine": m, "phi": phi}
 

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from disttrain.functions.kernels import forward_backward, project_simplex, viterbi
 from disttrain.operators import compact, decode, distributed, measures, semiring, sentence_em
 from disttrain.operators.hmm import best_permutation, init_hmm
-from disttrain.plans import workloads
+from disttrain.plans import registry, workloads
 from disttrain.sources import corpus
 
 
@@ -175,3 +175,17 @@ def test_distribution_training_is_close_to_sentences(spark, sf):
     em, vem = (measures.heldout_loglik(rows, c[k]).first().per_word for k in ("em", "vem"))
     assert vem <= em + 0.02 and vem > em - 0.15
     assert c["tokens"] / c["ngrams"] > 4
+
+
+def test_training_on_text_scores_all_held_out_words(spark, tmp_path):
+    texts = [f"The {a} {b} sees word{i} in 12 towns. A {b} runs" for i, (a, b) in enumerate(itertools.product(("old", "new", "red"), ("Man", "Dog", "Cat", "houses")))] * 2
+    spark.createDataFrame([(i, "en", t) for i, t in enumerate(texts)], "doc_id long, lang string, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    s = corpus.documents(spark, str(tmp_path))
+    train, held = corpus.split(s, 0.1)
+    words = [w for r in held.collect() for w in r.words]
+    known = {w for r in train.collect() for w in r.words}
+    assert words and set(words) - known
+    log = workloads.train_text(spark, str(tmp_path), 2, iters=1)
+    assert [r["method"] for r in log] == ["sentences", "distribution"]
+    assert all(r["words"] == r["total"] == len(words) and np.isfinite(r["per_word"]) and r["correct"] > 0 for r in log)
+    assert {f"training_documents_{c}" for c in (3, 10, 20)} <= set(registry.queries())
