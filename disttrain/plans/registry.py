@@ -225,8 +225,10 @@ def _fast(spark, d):
 
 def _perplexity(estimator: str) -> Query:
     def run(spark, d):
-        s = _with_ids(corpus.events(spark, d), "user_id")
-        out = measures.lm_perplexity(_lm("events", 3, 3, estimator)(spark, d), s)
+        # Half of the users: the smallest table has few.
+        train, held = corpus.split(corpus.events(spark, d), 0.5)
+        lm = workloads.language_model(train, 3, 3, estimator)
+        out = measures.lm_perplexity(lm, _with_ids(held, "user_id"))
         return out.select("words", "unseen", F.round("perplexity", 4).alias("perplexity"))
 
     return run
@@ -267,12 +269,11 @@ def _tree(spark, d):
 
 
 def _crossover(spark, d):
-    """Sizes and training outcome on the compressible corpus."""
-    s = corpus.lineitem(spark, d)
-    c = workloads.compare(spark, s, _TAGS, 5, 3, 3)
-    held = measures.heldout_loglik(_with_ids(s, "l_orderkey"), c["em"]).first()
-    other = measures.heldout_loglik(_with_ids(s, "l_orderkey"), c["vem"]).first()
-    return spark.createDataFrame([("sentences", int(c["tokens"]), round(held.per_word, 3)), ("distribution", int(c["ngrams"]), round(other.per_word, 3))], "method string, items long, per_word double")
+    """Sizes and held-out likelihood on the compressible corpus; a tenth of the kinds of sequences is held out."""
+    train, held = corpus.split(corpus.lineitem(spark, d), 0.1)
+    c = workloads.compare(spark, train, _TAGS, 5, 3, 3, unknown=True)
+    em, vem = (measures.heldout_loglik(_with_ids(held, "l_orderkey"), c[k]).first() for k in ("em", "vem"))
+    return spark.createDataFrame([("sentences", int(c["tokens"]), round(em.per_word, 3)), ("distribution", int(c["ngrams"]), round(vem.per_word, 3))], "method string, items long, per_word double")
 
 
 def _train_text(cutoff: int) -> Query:

@@ -107,10 +107,10 @@ def start_model(words: list[str], tags: list[str], dictionary: DataFrame | None
     return init_hmm(words, tags, table, seed=seed)
 
 
-def compare(spark: SparkSession, s: DataFrame, tags: list[str], order: int = 5, cutoff: int = 3, iters: int = 5, dictionary: DataFrame | None = None, seed: int = 0) -> dict:
+def compare(spark: SparkSession, s: DataFrame, tags: list[str], order: int = 5, cutoff: int = 3, iters: int = 5, dictionary: DataFrame | None = None, seed: int = 0, unknown: bool = False) -> dict:
     """Ordinary EM on the sentences against training on their n-gram distribution, from one start.
 
-    Returns sizes, seconds an iteration of both, and the two models.
+    Returns sizes, seconds an iteration of both, and the two models; with ``unknown`` these have a symbol for words not seen.
     """
     s = s.select("words", "mult").persist()
     sentences = s.agg(F.sum("mult")).first()[0]
@@ -118,7 +118,7 @@ def compare(spark: SparkSession, s: DataFrame, tags: list[str], order: int = 5,
     g = settle(prune_by_count(count_ngrams(s, order), cutoff))
     lm = estimate_backoff(g, "residual", order)
     m = compact.collect(lm)
-    hmm = start_model(m.words, tags, dictionary, seed)
+    hmm = start_model([*m.words, corpus.UNKNOWN] if unknown else m.words, tags, dictionary, seed)
     began = time.time()
     vem, phi, vlog = compact.variational_em(m, hmm, sentences, iters)
     took = time.time() - began

@@ -94,3 +94,17 @@ def test_text_has_all_orders(spark, tmp_path):
     held = {(g.rsplit(" ", 1)[0], n - 1) for (n, g), c in want.items() if 2 <= n and (n == 2 or c >= 10)}
     assert {(r.hist, r.len) for r in run("lm_states_documents_order5")} == held and max(n for _, n in held) == 4
     assert {r.n: r.ngrams for r in run("compression_orders_documents_order5")} == Counter(n for (n, _), c in want.items() if n <= 2 or c >= 10)
+
+
+def test_perplexity_is_of_held_out_events(spark, sf):
+    events = corpus.events(spark, sf)
+    held = corpus.split(events, 0.5)[1]
+    want = held.selectExpr("sum(size(words) + 1) as n").first().n
+    assert 0 < want < events.selectExpr("sum(size(words) + 1) as n").first().n
+    assert registry.queries()["lm_perplexity_residual"](spark, sf).first().words == want
+
+
+def test_crossover_trains_on_one_side(spark, sf):
+    train = corpus.split(corpus.lineitem(spark, sf), 0.1)[0]
+    items = {r.method: r.items for r in registry.queries()["crossover_lineitem"](spark, sf).collect()}
+    assert items["sentences"] == train.selectExpr("sum(size(words)) as n").first().n
