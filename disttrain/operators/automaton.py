@@ -183,7 +183,10 @@ def sentence_logprob(lm: LanguageModel, s: DataFrame) -> DataFrame:
 
 
 def sample_sentences(lm: LanguageModel, count: int, seed: int = 0, most: int = 200) -> DataFrame:
-    """``seq_id, words`` drawn from the automaton; uniforms come from a hash of seed, sequence and step."""
+    """``seq_id, words`` drawn from the automaton; uniforms come from a hash of seed, sequence and step.
+
+    All ``count`` sentences are returned, or an error is raised if one has not stopped after ``most`` moves.
+    """
     spark = lm.arcs.sparkSession
     moves = lm.arcs.select("hist", "word", F.coalesce("dest", F.lit("")).alias("dest"), "k").unionByName(lm.phi.select("hist", F.lit(None).cast("string").alias("word"), "dest", "k"))
     table = moves.groupBy("hist").agg(F.array_sort(F.collect_list(F.struct("word", "dest", "k"))).alias("out"))
@@ -199,4 +202,6 @@ def sample_sentences(lm: LanguageModel, count: int, seed: int = 0, most: int = 2
         live = moved.where("not over").select("seq_id", "hist", "words")
         if live.isEmpty():
             break
+    else:
+        raise RuntimeError(f"sentences go on after {most} moves: raise most")
     return reduce(DataFrame.unionByName, done)

@@ -133,6 +133,11 @@ def test_samples_come_from_the_automaton(lm):
     assert 0.65 < share < 0.95
 
 
+def test_unfinished_samples_are_an_error(lm):
+    with pytest.raises(RuntimeError):
+        automaton.sample_sentences(lm, 20, seed=3, most=2)
+
+
 def test_compact_machine(lm):
     m = compact.collect(lm)
     alpha, _ = m.forward()
