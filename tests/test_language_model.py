@@ -4,7 +4,7 @@ import math
 
 import pytest
 
-from disttrain.operators import automaton, compact, measures, ngrams
+from disttrain.operators import automaton, compact, measures, ngrams, spectral
 from disttrain.operators.lm import LanguageModel, estimate_backoff, usage
 from disttrain.sources import corpus
 
@@ -161,3 +161,11 @@ def test_split_keeps_copies_together(s):
 def test_rare_words_become_unknown(spark, s):
     got = corpus.replace_rare(s, corpus.vocab(s, 2)).collect()
     assert ["a", "<unk>"] in [r.words for r in got] and len(got) == 5
+
+
+def test_spectral_keeps_rare_symbols(spark):
+    rows = [(i, x.split(), 1) for i, x in enumerate(["a b c a", "a b d a", "b a a b"] * 3)]
+    g = ngrams.count_ngrams(spark.createDataFrame(rows, "seq_id long, words array<string>, mult long"), 3).where("not gram like '%s>%'")
+    model = spectral.spectral_hmm(g, 2, most=2)
+    assert model[0] == ["a", "b", corpus.UNKNOWN] and model[4] == pytest.approx(2 / 12)
+    assert spectral.spectral_prob(model, ["b", "c"]) == spectral.spectral_prob(model, ["b", "d"])
