@@ -1,45 +1,7 @@
-"""Tables on shared storage that cut lineage and survive lost executors."""
+"""Tables on shared storage, as the rest of the library keeps them."""
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
+from ..sources.storage import discard, settle, shared_dir
 
-from pyspark.sql import DataFrame, SparkSession
-
-_own: list[str] = []
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share.
-
-    It is the session's ``spark.checkpoint.dir``.  Only a single-machine session
-    without that setting gets a temporary folder; a cluster without it is an error.
-    """
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    master = spark.sparkContext.master
-    if not master.startswith("local") or master.startswith("local-cluster"):
-        raise ValueError("spark.checkpoint.dir must name a shared folder on a cluster")
-    if not _own:
-        _own.append(tempfile.mkdtemp(prefix="disttrain-"))
-        atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
-    return "file://" + _own[0]
-
-
-def settle(df: DataFrame, arrow_rows: int = 1000) -> DataFrame:
-    """Write ``df`` once to the shared folder and return it as read from there.
-
-    Later steps see one fixed set of rows however often tasks are retried.  While it
-    runs, Python workers get batches of at most ``arrow_rows`` rows, which bounds their memory.
-    """
-    spark, key = df.sparkSession, "spark.sql.execution.arrow.maxRecordsPerBatch"
-    path, before = f"{shared_dir(spark)}/settled-{uuid.uuid4().hex}", spark.conf.get(key)
-    spark.conf.set(key, str(min(arrow_rows, int(before)) if int(before) > 0 else arrow_rows))
-    try:
-        df.write.parquet(path)
-    finally:
-        spark.conf.set(key, before)
-    return spark.read.schema(df.schema).parquet(path)
+__all__ = ["discard", "settle", "shared_dir"]
