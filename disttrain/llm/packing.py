@@ -1,12 +1,14 @@
 """Cost-balanced packing of token ids into sequences of a fixed length.
 
 A document's cost is linear in its tokens plus quadratic in the length of each piece
-(attention).  Documents are dealt by hash to groups of bounded size; a group is packed
-in one task: whole sequences are cut from long documents first, then the remainders,
-longest first, go to the sequence of lowest cost that has room, and are cut only
-where it has less room than they need.  A group pads less than one sequence.
+(attention).  A task encodes its documents one after another and packs them in windows of a
+bounded number of tokens: whole sequences are cut from long documents first, then the
+remainders, longest first, go to the sequence of lowest cost that has room, and are cut only
+where it has less room than they need.  A window pads less than one sequence.  No row is
+shuffled, and a task holds one window and one batch, however long its part of the table is.
 
-Defined cases: a null or empty text is the end id alone; repeated rows are packed each.
+Defined cases: a null or empty text is the end id alone; repeated rows are packed each; a document
+longer than a window is a window of its own.
 """
 
 from __future__ import annotations
@@ -51,49 +53,53 @@ def assign(lengths: list[int], room: int, linear: float = 1.0, quadratic: float
 
 @dataclass(frozen=True)
 class Packer:
-    """Tokenizer file, sequence length, the id that ends a document, and documents of a group."""
+    """Tokenizer file, sequence length, the id that ends a document, and tokens of a window."""
 
     tokenizer: WordTokenizer
     room: int = 4096
     end_id: int = 2
-    group: int = 2048
+    window: int = 1 << 21
     linear: float = 1.0
     quadratic: float = 1 / 1024
     with_ids: bool = False
+    rows: int = 1024
 
-    def encode(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    @property
+    def schema(self) -> str:
+        return "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids binary" * self.with_ids
+
+    def pack(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Pieces of one task's documents.  Sequence ids carry the task's partition, so they are unique over the table."""
+        from pyspark import TaskContext
+
+        first = TaskContext.get().partitionId() << 36
+        docs, ids, held, end = [], [], 0, np.uint32(self.end_id)
         for batch in (part for whole in batches for part in parts_of(whole)):
-            ids = [np.append(np.frombuffer(self.tokenizer.ids(t), "<u4"), np.uint32(self.end_id)) for t in batch.column("text").to_pylist()]
-            # Ids below 65536 travel in two bytes.
-            coded = [(b"\2" + x.astype("<u2").tobytes()) if x.max() < 65536 else (b"\4" + x.astype("<u4").tobytes()) for x in ids]
-            yield pa.RecordBatch.from_arrays([batch.column("group"), batch.column("doc_id"), pa.array(coded, pa.binary())], ["group", "doc_id", "ids"])
+            for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text"), strict=True):
+                own = np.append(np.frombuffer(self.tokenizer.ids(text.as_py()), "<u4"), end)
+                if docs and held + len(own) > self.window:
+                    made = self._window(docs, ids, first)
+                    first = yield from made
+                    docs, ids, held = [], [], 0
+                docs.append(doc), ids.append(own)
+                held += len(own)
+        if docs:
+            yield from self._window(docs, ids, first)
         release()
 
-    def pack(self, table: pa.Table) -> pa.Table:
-        table = table.sort_by([("doc_id", "ascending")])
-        group = table.column("group")[0].as_py()
-        docs, ids = table.column("doc_id").to_pylist(), [np.frombuffer(b, f"<u{b[0]}", offset=1).astype("<u4") for b in table.column("ids").to_pylist()]
-        # Equal keys are put in an order of their own, so that reruns agree.
-        order = sorted(range(len(docs)), key=lambda i: (docs[i] is None, docs[i] or 0, len(ids[i]), ids[i].tobytes()))
-        docs, ids = [docs[i] for i in order], [ids[i] for i in order]
+    def _window(self, docs: list, ids: list[np.ndarray], first: int):
+        """Batches of one window's pieces; gives the next free sequence id."""
         pieces = assign([len(x) for x in ids], self.room, self.linear, self.quadratic)
-        parts = [ids[i][s : s + n].tobytes() for i, s, n, _, _ in pieces]
-        columns = {
-            "doc_id": pa.array([docs[p[0]] for p in pieces], pa.int64()),
-            "start": pa.array([p[1] for p in pieces], pa.int64()),
-            "length": pa.array([p[2] for p in pieces], pa.int64()),
-            "ids_crc32": pa.array([zlib.crc32(b) for b in parts], pa.int64()),
-            "doc_tokens": pa.array([len(ids[p[0]]) for p in pieces], pa.int64()),
-            "sequence_id": pa.array([(group << 28) + p[3] for p in pieces], pa.int64()),
-            "offset": pa.array([p[4] for p in pieces], pa.int64()),
-        }
-        return pa.table(columns | ({"ids": pa.array(parts, pa.binary())} if self.with_ids else {}))
+        kind = pa.int64()
+        for i in range(0, len(pieces), self.rows):
+            part = pieces[i : i + self.rows]
+            cut = [ids[d][s : s + n].tobytes() for d, s, n, _, _ in part]
+            columns = [[docs[p[0]] for p in part], [p[1] for p in part], [p[2] for p in part], [zlib.crc32(b) for b in cut], [len(ids[p[0]]) for p in part], [first + p[3] for p in part], [p[4] for p in part]]
+            names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
+            yield pa.RecordBatch.from_arrays([*(pa.array(c, kind) for c in columns), *([pa.array(cut, pa.binary())] if self.with_ids else [])], names + ["ids"] * self.with_ids)
+        return first + max(p[3] for p in pieces) + 1
 
     def run(self, docs: DataFrame) -> DataFrame:
         """One row a piece; ``ids`` too, as little-endian 32-bit integers, where asked for."""
-        groups = max(1, -(-docs.count() // self.group))
-        # The text's hash takes part in the key, so that rows of one doc_id (or of none) spread.
-        dealt = docs.select(F.expr(f"pmod(xxhash64(doc_id, text), {groups})").alias("group"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-        coded = dealt.mapInArrow(self.encode, "group long, doc_id long, ids binary")
-        schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids binary" * self.with_ids
-        return coded.groupBy("group").applyInArrow(lambda t: self.pack(t), schema)
+        narrow = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+        return narrow.mapInArrow(self.pack, self.schema)
