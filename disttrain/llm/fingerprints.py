@@ -7,7 +7,10 @@ bits of each bin are packed into hexadecimal text; the share of equal bins is co
 for bits that agree by chance.
 
 Defined cases: null counts as empty; a text without words has the fingerprint of its
-code alone, like only other such texts; fewer words than a shingle form one shingle.
+code alone, like only other such texts; fewer words than a shingle form one shingle.  Of rows
+that repeat a doc_id, the one of smallest text hash is what a document before it borrows from and
+is compared with; each has a row of its own, and rows equal in doc_id and text have equal rows.
+A row without doc_id has no next document.
 """
 
 from __future__ import annotations
@@ -72,44 +75,57 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(a[0].bitwiseXOR(b[0]) == 1, F.lit(0.0)).otherwise(corrected)
 
 
-def next_ids(docs: DataFrame) -> DataFrame:
-    """``doc_id, next_id``: the following doc_id in ascending order, the first after the last.
+def next_ids(keys: DataFrame) -> DataFrame:
+    """``doc_id, next_id`` of the distinct ``keys(doc_id)``: the following doc_id in ascending order, the first after the last.
 
     Ids are cut into ranges; a window runs in each range, and ranges are linked by their first ids.
     """
-    ids = docs.where("doc_id is not null").select("doc_id").repartitionByRange("doc_id").select("doc_id", F.spark_partition_id().alias("range"))
-    ids = settle(ids)
+    ids = settle(keys.select("doc_id").repartitionByRange("doc_id").select("doc_id", F.spark_partition_id().alias("range")))
     edges = ids.groupBy("range").agg(F.min("doc_id").alias("first"))
     around = Window.orderBy("range").rowsBetween(1, 1)
     whole = Window.orderBy("range").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     edges = edges.select("range", F.coalesce(F.min("first").over(around), F.min("first").over(whole)).alias("follow"))
-    own = ids.distinct().withColumn("n", F.lead("doc_id").over(Window.partitionBy("range").orderBy("doc_id")))
+    own = ids.withColumn("n", F.lead("doc_id").over(Window.partitionBy("range").orderBy("doc_id")))
     return own.join(edges, "range").select("doc_id", F.coalesce("n", "follow").alias("next_id"))
 
 
 def with_edits(docs: DataFrame) -> DataFrame:
-    """``doc_id, n_chars, text, edited, next_id``: the last quarter of each text replaced by the next one's beginning."""
-    # A bare column where no cast is due: an alias would keep the two joins from sharing one exchange.
-    key = "doc_id" if dict(docs.dtypes)["doc_id"] == "bigint" else F.col("doc_id").cast("long").alias("doc_id")
-    every = docs.select(key, F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    base = every.where("doc_id is not null")
-    follow = settle(next_ids(base))
-    links = base.select("doc_id", F.char_length("text").alias("n")).join(follow, "doc_id")
-    asked = settle(links.select(F.col("next_id").alias("giver"), F.col("doc_id").alias("asker"), F.floor(F.col("n") / 4).cast("int").alias("q"), "next_id"))
-    # Both joins deal the same rows by doc_id, so the texts are shuffled once.
-    given = base.join(asked.select("giver", "asker", "q"), base["doc_id"] == asked["giver"]).select("asker", F.expr("substring(text, 1, q)").alias("start"), F.col("giver").alias("next_id"))
-    rows = base.join(given, base["doc_id"] == given["asker"]).select("doc_id", "text", "start", "next_id")
-    rows = rows.unionByName(every.where("doc_id is null").select("doc_id", "text", F.lit("").alias("start"), F.lit(None).cast("long").alias("next_id")))
+    """``doc_id, h, times, n_chars, text, edited, next_id, next_h``: the last quarter of each text replaced by the next one's beginning.
+
+    One row for each pair of doc_id and text, which ``times`` rows have.
+    """
+    every = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    narrow = settle(every.where("doc_id is not null").select("doc_id", F.xxhash64("text").alias("h"), F.char_length("text").alias("n")))
+    pairs = narrow.groupBy("doc_id", "h").agg(F.first("n").alias("n"), F.count("*").alias("times"))
+    pairs = settle(pairs)
+    # Equal rows are folded where there are any; else the table is read as it is.
+    folded = not pairs.where("times > 1").isEmpty()
+    if folded:
+        every = settle(every.groupBy("doc_id", "text").agg(F.count("*").alias("times")))
+    else:
+        every = every.select("doc_id", "text", F.lit(1).cast("long").alias("times"))
+    base = every.where("doc_id is not null").select("doc_id", F.xxhash64("text").alias("h"), "text", "times")
+    face = pairs.groupBy("doc_id").agg(F.min("h").alias("face"))
+    follow = settle(next_ids(face))
+    follow = follow.join(face.select(F.col("doc_id").alias("next_id"), F.col("face").alias("next_h")), "next_id")
+    asked = settle(pairs.join(follow, "doc_id").select(F.col("next_id").alias("giver"), F.col("next_h").alias("giver_h"), F.col("doc_id").alias("asker"), F.col("h").alias("asker_h"), F.floor(F.col("n") / 4).cast("int").alias("q")))
+    # Both joins deal the same rows by the same two columns, so the texts are shuffled once.
+    given = base.join(asked, (base["doc_id"] == asked["giver"]) & (base["h"] == asked["giver_h"])).select("asker", "asker_h", F.expr("substring(text, 1, q)").alias("start"), F.col("giver").alias("next_id"), F.col("giver_h").alias("next_h"))
+    rows = base.join(given, (base["doc_id"] == given["asker"]) & (base["h"] == given["asker_h"])).select("doc_id", "h", "times", "text", "start", "next_id", "next_h")
+    alone = every.where("doc_id is null").select("doc_id", F.xxhash64("text").alias("h"), "times", "text", F.lit("").alias("start"), F.lit(None).cast("long").alias("next_id"), F.lit(None).cast("long").alias("next_h"))
+    rows = rows.unionByName(alone)
     edited = F.concat(F.expr("substring(text, 1, char_length(text) - cast(floor(char_length(text) / 4) as int))"), "start")
-    return rows.select("doc_id", F.char_length("text").cast("long").alias("n_chars"), "text", edited.alias("edited"), "next_id")
+    return rows.select("doc_id", "h", "times", F.char_length("text").cast("long").alias("n_chars"), "text", edited.alias("edited"), "next_id", "next_h")
 
 
 def fingerprint_documents(docs: DataFrame) -> DataFrame:
-    """Rows ``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next``."""
-    rows = with_edits(docs).select("doc_id", "n_chars", "next_id", "text", "edited", F.sha2("edited", 256).alias("edited_sha256"))
+    """Rows ``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next``, one for each row of ``docs``."""
+    keys = ["doc_id", "h", "times", "n_chars", "next_id", "next_h"]
+    rows = with_edits(docs).select(*keys, "text", "edited", F.sha2("edited", 256).alias("edited_sha256"))
     rows = packed(rows, "text", "fp")
     rows = packed(rows.drop("text"), "edited", "efp")
-    rows = settle(rows.select("doc_id", "n_chars", "next_id", "edited_sha256", "fp", "efp"))
-    following = rows.select(F.col("doc_id").alias("__next"), F.col("fp").alias("nfp"))
-    out = rows.join(following, rows["next_id"] == following["__next"], "left")
+    rows = settle(rows.select(*keys, "edited_sha256", "fp", "efp"))
+    following = rows.where("doc_id is not null").select(F.col("doc_id").alias("__next"), F.col("h").alias("__next_h"), F.col("fp").alias("nfp"))
+    out = rows.join(following, (rows["next_id"] == following["__next"]) & (rows["next_h"] == following["__next_h"]), "left")
+    out = out.withColumn("__nth", F.explode(F.expr("sequence(1, cast(times as int))")))
     return out.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("fp")).alias("fingerprint"), as_text(F.col("efp")).alias("edited_fingerprint"), likeness(F.col("fp"), F.col("efp")).alias("near_edited"), likeness(F.col("fp"), F.coalesce("nfp", "fp")).alias("near_next"))
