@@ -8,7 +8,8 @@ hypergeometric draws, every shard takes its own consecutive, hence disjoint, blo
 the permutation, and orders its documents by a second hash.
 
 Defined cases: null texts have size 0; null is a source, the last; a source without words
-has target 0; an empty table gives an empty mix; copies of a row are drawn alike.
+has target 0; an empty table gives an empty mix; the rows of one doc_id in a source are one unit
+of the permutation, taken alike, and each is one output row; rows without doc_id are units by their text.
 """
 
 from __future__ import annotations
@@ -93,6 +94,7 @@ class SourceMix:
     seed: int = 7
     block_documents: int = 32
     most_blocks: int = 1 << 16
+    most_sources: int = 1_000_000
 
     def plan(self, docs: DataFrame) -> DataFrame:
         """``docs`` with sizes, their source's figures, the times each is taken and where each shard's blocks end."""
@@ -100,8 +102,11 @@ class SourceMix:
         own = docs.columns
         docs = docs.select(*(F.col(f"`{c}`") for c in own), words(F.col("text")).alias("__size"))
         # Sizes are read off the whole texts once; everything after it is narrow.
-        narrow = settle(docs.select(F.col("doc_id").alias("__id"), F.col("source").alias("__source"), "__size"))
-        found = narrow.groupBy("__source").agg(F.sum("__size").alias("s"), F.count("*").alias("n")).collect()
+        unit = F.expr("if(`doc_id` is null, xxhash64(`text`, 1), xxhash64(cast(`doc_id` as bigint)))")
+        narrow = settle(docs.select(unit.alias("__id"), F.col("source").alias("__source"), "__size"))
+        found = narrow.groupBy("__source").agg(F.sum("__size").alias("s"), F.count("*").alias("n")).limit(self.most_sources + 1).collect()
+        if len(found) > self.most_sources:
+            raise ValueError(f"{len(found)} sources: shares are settled on the driver for {self.most_sources} at most")
         found.sort(key=lambda r: (r[0] is None, (r[0] or "").encode()))
         sizes = [int(r.s) for r in found]
         weights = [w for _, w in zip(found, cycle(self.weights), strict=False)]
@@ -120,11 +125,11 @@ class SourceMix:
         upto = Window.partitionBy("__k").orderBy("__block").rowsBetween(Window.unboundedPreceding, 0)
         last = sums.withColumn("c", F.sum("b").over(upto)).where("c > __rest").groupBy("__k").agg(F.min(F.struct("__block", F.expr("c - b").alias("before"))).alias("x"))
         last = settle(last.select("__k", F.col("x.__block").alias("__last"), F.col("x.before").alias("before")))
-        inside = rows.join(small(last), "__k").where("__block = __last")
+        inside = rows.join(small(last), "__k").where("__block = __last").groupBy("__k", "__id", "before", "__rest").agg(F.sum("__size").alias("__size"))
         order = Window.partitionBy("__k").orderBy(F.xxhash64(F.lit(self.seed + 1), "__id"), "__id").rowsBetween(Window.unboundedPreceding, 0)
         inside = inside.withColumn("c", F.col("before") + F.sum("__size").over(order))
         # A cut just after the document that lies nearest to the target.
-        chosen = settle(inside.where("c - __size / 2 <= __rest").select("__k", F.col("__id").alias("__chosen")).distinct())
+        chosen = settle(inside.where("c - __size / 2 <= __rest").select("__k", F.col("__id").alias("__chosen")))
         ends = {r[0]: r[1] for r in last.collect()}
         quotas = np.array([f[4] * f[5] + (ends.get(f[0], f[4] - 1) + 1 if f[6] > 0 else 0) for f in figures], np.int64)
         dealt = split_quotas(quotas, self.shards, self.seed) if len(quotas) else np.zeros((0, self.shards), np.int64)
@@ -132,25 +137,26 @@ class SourceMix:
         # Sources times shards numbers: the end of each shard's blocks in the source's permutation.
         ends_table = spark.createDataFrame([(k, [int(x) for x in upper[k]]) for k in range(len(quotas))], "__w int, __uppers array<long>")
         meta = table.join(last.select(F.col("__k").alias("__j"), "__last"), F.col("__k") == F.col("__j"), "left").drop("__j").join(ends_table, F.col("__k") == F.col("__w")).drop("__w")
-        planned = docs.join(small(meta), docs["source"].eqNullSafe(meta["__name"])).withColumn("__block", F.expr(f"pmod(xxhash64({self.seed}, `doc_id`), __blocks)"))
-        planned = planned.join(chosen.withColumnRenamed("__k", "__j"), (F.col("__k") == F.col("__j")) & (F.col("__block") == F.col("__last")) & F.col("doc_id").eqNullSafe(F.col("__chosen")), "left")
+        planned = docs.withColumn("__unit", unit).join(small(meta), docs["source"].eqNullSafe(meta["__name"])).withColumn("__block", F.expr(f"pmod(xxhash64({self.seed}, __unit), __blocks)"))
+        planned = planned.join(chosen.withColumnRenamed("__k", "__j"), (F.col("__k") == F.col("__j")) & (F.col("__block") == F.col("__last")) & (F.col("__unit") == F.col("__chosen")), "left")
         part = F.when(F.col("__rest") <= 0, 0).when(F.col("__last").isNull() | (F.col("__block") < F.col("__last")) | F.col("__j").isNotNull(), 1).otherwise(0)
         return planned.withColumn("__times", F.col("__passes") + part)
 
     def draws(self, docs: DataFrame) -> DataFrame:
         """One row for each time a document is taken: its key, pass, shard and place key in the shard.  Documents not taken have one row of null pass."""
         planned = self.plan(docs.select("doc_id", "source", "text"))
-        rows = planned.select("doc_id", "source_size", "target", F.col("__size").alias("size"), "__blocks", "__block", "__uppers", F.explode_outer(F.when(F.col("__times") > 0, F.expr("sequence(0, __times - 1)"))).alias("__pass"))
+        rows = planned.select("doc_id", "source_size", "target", F.col("__size").alias("size"), "__unit", "__blocks", "__block", "__uppers", F.explode_outer(F.when(F.col("__times") > 0, F.expr("sequence(0, __times - 1)"))).alias("__pass"))
         return rows.select("doc_id", "size", "source_size", "target", F.col("__pass").alias("pass"), _shard().alias("shard"), self._place().alias("place"))
 
     def _place(self) -> F.Column:
-        return F.xxhash64(F.lit(self.seed + 2), "doc_id", "__pass")
+        return F.xxhash64(F.lit(self.seed + 2), "__unit", "__pass")
 
     def digest(self, docs: DataFrame) -> DataFrame:
-        """Rows ``doc_id, size, source_size, target, taken, shards``."""
-        drawn = self.draws(docs)
-        out = drawn.groupBy("doc_id", "size", "source_size", "target").agg(F.count("shard").alias("times"), F.array_sort(F.collect_list("shard")).alias("shards"))
-        return out.select("doc_id", "size", "source_size", "target", (F.col("times") * F.col("size")).cast("long").alias("taken"), "shards")
+        """Rows ``doc_id, size, source_size, target, taken, shards``, one for each row of ``docs``."""
+        planned = self.plan(docs.select("doc_id", "source", "text"))
+        drawn = F.expr("array_sort(transform(sequence(0, __times - 1), p -> size(filter(__uppers, u -> u <= cast(p as bigint) * __blocks + __block))))")
+        shards = F.when(F.col("__times") > 0, drawn).otherwise(F.expr("cast(array() as array<int>)"))
+        return planned.select("doc_id", F.col("__size").alias("size"), "source_size", "target", (F.col("__times") * F.col("__size")).cast("long").alias("taken"), shards.alias("shards"))
 
     def mix(self, docs: DataFrame) -> DataFrame:
         """The mixed documents with the columns of ``docs``; a document taken twice is two rows.
