@@ -6,9 +6,9 @@ of those that other blocks hold too.  Only the documents so suspected (or repeat
 inside their block) have their texts shuffled, where whole normalised texts, byte for
 byte, form the groups.
 
-Defined cases: null text counts as empty; of equal texts the smallest doc_id stays; rows
-without doc_id sort last and rows that repeat a doc_id with an equal text count in
-``group_size`` and stay or go together.
+Defined cases: null text counts as empty; of equal texts the row of smallest doc_id stays; rows
+without doc_id sort last; of rows that repeat both doc_id and text one stays, and rows that
+repeat a doc_id with different texts are judged each by its own text.
 """
 
 from __future__ import annotations
@@ -20,7 +20,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .storage import settle
+from .rows import without
+from .storage import discard, settle
 
 U64 = np.uint64
 _SIGN = U64(1 << 63)
@@ -115,27 +116,47 @@ def _parts(rows: int, most: int, least: int = 4096, few: int = 128) -> int:
     return max(1, min(-(-rows // least), max(few, -(-rows // most))))
 
 
-def deduplicate(docs: DataFrame) -> DataFrame:
-    """Rows ``doc_id, keep_id, group_size, kept, text_sha256``, one for each row of ``docs``."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), normalised(F.col("text")).alias("norm"))
-    prints = settle(docs.select("doc_id", F.xxhash64("norm").alias("fp"), F.unhex(F.sha2("norm", 256)).alias("sha")))
+def _row_hash(text: Column) -> Column:
+    return F.xxhash64(F.coalesce(text.cast("string"), F.lit("")))
+
+
+def _judged(docs: DataFrame) -> DataFrame:
+    """``doc_id, h, sha, times, keep_id, group_size, stays``, one row for each pair of doc_id and text as it is written; settled."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    norm = normalised(F.col("text"))
+    prints = settle(docs.select("doc_id", _row_hash(F.col("text")).alias("h"), norm.alias("norm")).select("doc_id", "h", F.xxhash64("norm").alias("fp"), F.unhex(F.sha2("norm", 256)).alias("sha")))
     rows = prints.count()
-    blocks, exchange = _parts(rows, 1 << 19), FingerprintExchange(_parts(rows, 1 << 21))
-    sent = prints.select("doc_id", "fp", F.expr(f"pmod(xxhash64(doc_id, 'block'), {blocks})").alias("block"))
+    blocks, exchange = _parts(rows, 1 << 21), FingerprintExchange(_parts(rows, 1 << 22))
+    # Rows without doc_id are dealt by their text.
+    sent = prints.select("doc_id", "fp", F.expr(f"pmod(xxhash64(coalesce(doc_id, fp), 'block'), {blocks})").alias("block"))
     messages = sent.groupBy("block").applyInArrow(lambda t: exchange.send(t), "block long, owner long, n long, coded binary")
     answers = messages.groupBy("owner").applyInArrow(lambda t: exchange.answer(t), "block long, owner long, n long, bitmap binary")
     found = sent.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(lambda a, b: exchange.suspects(a, b), "suspect long")
     found = settle(found.distinct())
-    whole = docs.join(found, docs["doc_id"].eqNullSafe(found["suspect"]), "left_semi")
+    # Only suspects' texts are normalised again.
+    whole = docs.join(found, docs["doc_id"].eqNullSafe(found["suspect"]), "left_semi").select("doc_id", norm.alias("norm"))
     # Map-side partial sums fold copies before the shuffle; the key is the text itself.
     groups = whole.groupBy("norm").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size")).where("group_size > 1")
     groups = settle(groups.select(F.unhex(F.sha2("norm", 256)).alias("sha"), "keep_id", "group_size"))
-    out = prints.join(groups, "sha", "left")
+    each = settle(prints.groupBy("doc_id", "sha", "h").agg(F.count("*").alias("times")))
+    # A doc_id that has one text in several spellings: one of them stands for it.
+    faces = each.groupBy("doc_id", "sha").agg(F.min("h").alias("face"), F.count("*").alias("kinds")).where("kinds > 1").select(F.col("doc_id").alias("__doc"), F.col("sha").alias("__sha"), "face")
     keep = F.coalesce("keep_id", "doc_id")
-    return out.select("doc_id", keep.alias("keep_id"), F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"), keep.eqNullSafe(F.col("doc_id")).alias("kept"), F.lower(F.hex("sha")).alias("text_sha256"))
+    out = each.join(groups, "sha", "left").join(faces, F.col("doc_id").eqNullSafe(F.col("__doc")) & (F.col("sha") == F.col("__sha")), "left")
+    stays = keep.eqNullSafe(F.col("doc_id")) & F.coalesce(F.col("face") == F.col("h"), F.lit(True))
+    out = settle(out.select("doc_id", "h", "sha", "times", keep.alias("keep_id"), F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"), stays.alias("stays")))
+    discard(prints, found, groups, each)
+    return out
+
+
+def deduplicate(docs: DataFrame) -> DataFrame:
+    """Rows ``doc_id, keep_id, group_size, kept, text_sha256``, one for each row of ``docs``."""
+    each = _judged(docs).withColumn("nth", F.explode(F.expr("sequence(1, cast(times as int))")))
+    return each.select("doc_id", "keep_id", "group_size", (F.col("stays") & (F.col("nth") == 1)).alias("kept"), F.lower(F.hex("sha")).alias("text_sha256"))
 
 
 def drop_copies(docs: DataFrame) -> DataFrame:
-    """``docs`` without the copies of a text of smaller doc_id; same columns."""
-    gone = settle(deduplicate(docs).where("not kept").select(F.col("doc_id").alias("__gone")).distinct())
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["__gone"]), "left_anti")
+    """``docs`` with one row of each text, that of smallest doc_id; same columns."""
+    # Written by itself, so that its own size decides how it is joined.
+    judged = settle(_judged(docs).where("not stays or times > 1").select("doc_id", "h", "stays"))
+    return without(docs, _row_hash(F.col("text")), judged.where("not stays"), judged.where("stays"))
