@@ -7,7 +7,8 @@ is further from it than nearly all of the centroid's own texts were.  Centroids
 fitted on at most ``per_language`` texts of each language and ``most_rows`` in all.
 
 Defined cases: a text that is null or has no letter is ``und`` with score 0; rows of null
-language or null doc_id are not learned from; without any language all texts are ``und``.
+language or null doc_id are not learned from; without any language all texts are ``und``;
+rows that repeat a doc_id are predicted each by its own text.
 """
 
 from __future__ import annotations
@@ -57,7 +58,7 @@ def gram_counts(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.nda
 
 def _collect(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        coded = [np.minimum(x, 65535).astype("<u2").tobytes() for _, _, c, _ in gram_counts(batch.column("text")) for x in c]
+        coded = [x.astype("<u4").tobytes() for _, _, c, _ in gram_counts(batch.column("text")) for x in c]
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("lang"), pa.array(coded, pa.binary())], ["doc_id", "lang", "counts"])
 
 
@@ -91,22 +92,26 @@ def cluster(x: np.ndarray, k: int, rounds: int = 12) -> np.ndarray:
 class LanguageId:
     per_language: int = 500
     most_rows: int = 4000
+    most_languages: int = 2000
     clusters: int = 4
     share: float = 0.005
 
     def train(self, docs: DataFrame) -> Centroids | None:
         """Fit on ``docs(doc_id, text, lang)``, a hash sample of each language."""
         rows = docs.where("lang is not null and doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
-        sizes = dict(rows.groupBy("lang").count().collect())
+        sizes = rows.groupBy("lang").count().limit(self.most_languages + 1).collect()
         if not sizes:
             return None
+        if len(sizes) > self.most_languages:
+            raise ValueError(f"more than {self.most_languages} languages")
         each = max(1, min(self.per_language, self.most_rows // len(sizes)))
-        share = F.coalesce(*(F.when(F.col("lang") == k, F.lit(min(1.0, each / n))) for k, n in sizes.items()))
+        shares = docs.sparkSession.createDataFrame([(r["lang"], min(1.0, each / r["count"])) for r in sizes], "lang string, __share double")
+        rows = rows.join(F.broadcast(shares), "lang").select("doc_id", "text", "lang", "__share")
         place = F.expr("pmod(xxhash64(doc_id, 'language'), 1048576)") / 1048576
-        found = sorted(((r.lang, r.doc_id, bytes(r.counts)) for r in rows.where(place < share).mapInArrow(_collect, "doc_id long, lang string, counts binary").collect()), key=lambda r: r[:2])
+        found = sorted(((r.lang, r.doc_id, bytes(r.counts)) for r in rows.where(place < F.col("__share")).select("doc_id", "lang", "text").mapInArrow(_collect, "doc_id long, lang string, counts binary").collect()), key=lambda r: r[:2])
         if not found:
             return None
-        counts = np.array([np.frombuffer(b, "<u2") for _, _, b in found], np.float32)
+        counts = np.array([np.frombuffer(b, "<u4") for _, _, b in found], np.float32)
         tags, langs = np.array([k for k, _, _ in found]), sorted({k for k, _, _ in found})
         model = Centroids(langs, np.zeros(0, int), np.zeros((0, _DIM)), np.log((1 + len(counts)) / (1 + (counts > 0).sum(axis=0))) + 1, np.zeros(0))
         x = model.vectors(counts)

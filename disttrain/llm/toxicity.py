@@ -7,7 +7,8 @@ log(1 + count) as value.  The model is fitted on at most ``most_rows`` labelled
 documents, a documented bound; scoring covers every document and whole texts.
 
 Defined cases: null texts have no features; null labels and labels without a document
-are not learned from; without labels of both kinds nothing is toxic; documents labelled twice count twice.
+are not learned from; without labels of both kinds nothing is toxic; documents labelled twice count twice;
+rows that repeat a doc_id are scored, and learned from, each by its own text.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrow_text import NON_ALNUM, mix64, release, row_slices, utf8, word_hashes
+from .arrow_text import NON_ALNUM, mix64, parts_of, release, row_slices, utf8, word_hashes
 
 _BITS = 44
 
@@ -38,7 +39,7 @@ def word_counts(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         both = list(word_counts(batch.column("text")))
-        yield pa.RecordBatch.from_arrays([batch.column("grade"), pa.array([w.tobytes() for w, _ in both], pa.binary()), pa.array([np.minimum(c, 255).astype(np.uint8).tobytes() for _, c in both], pa.binary())], ["grade", "words", "counts"])
+        yield pa.RecordBatch.from_arrays([batch.column("grade"), pa.array([w.tobytes() for w, _ in both], pa.binary()), pa.array([c.astype("<u4").tobytes() for _, c in both], pa.binary())], ["grade", "words", "counts"])
 
 
 @dataclass
@@ -122,8 +123,8 @@ def representatives(rows: list[tuple[np.ndarray, np.ndarray]], bands: int = 10,
     return [i for i in range(len(rows)) if find(i) == i]
 
 
-def select_features(rows: list[tuple[np.ndarray, np.ndarray]], up: np.ndarray, least: int = 5, lift: float = 2.0, most: int = 4096) -> np.ndarray:
-    """Sorted words whose documents are graded up surely (99.9 %) more than ``lift`` times the base share."""
+def select_features(rows: list[tuple[np.ndarray, np.ndarray]], up: np.ndarray, least: int = 5, lift: float = 2.0) -> np.ndarray:
+    """Sorted words whose documents are graded up surely (99.9 %) more than ``lift`` times the base share; the bounded sample bounds them."""
     if not len(rows):
         return np.zeros(0, np.int64)
     words, where = np.unique(np.concatenate([w for w, _ in rows]), return_inverse=True)
@@ -133,7 +134,7 @@ def select_features(rows: list[tuple[np.ndarray, np.ndarray]], up: np.ndarray, l
     sure = (p + z * z / (2 * n) - z * np.sqrt(p * (1 - p) / n + z * z / (4 * n * n))) / (1 + z * z / n)
     base = up.mean()
     good = np.flatnonzero((n >= least) & (sure > min(lift * base, (1 + base) / 2)))
-    return np.sort(words[good[np.argsort(-sure[good], kind="stable")][:most]])
+    return np.sort(words[good])
 
 
 @dataclass(frozen=True)
@@ -157,7 +158,7 @@ class Toxicity:
         sample = docs.select(F.col("doc_id").cast("long").alias("__doc"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), F.col("__doc") == F.col("__id")).select("__doc", "text", "grade")
         found = sample.select("grade", "text").mapInArrow(_features, "grade int, words binary, counts binary").collect()
         found = sorted((int(r.grade > 0), bytes(r.words), bytes(r.counts)) for r in found)
-        rows = [(np.frombuffer(w, np.int64), np.frombuffer(c, np.uint8).astype(float)) for _, w, c in found]
+        rows = [(np.frombuffer(w, np.int64), np.frombuffer(c, "<u4").astype(float)) for _, w, c in found]
         up = np.array([g for g, _, _ in found], bool)
         own = representatives(rows)
         rows, up = [rows[i] for i in own], up[own]
@@ -173,7 +174,7 @@ class Toxicity:
 
     def scorer(self, model: OrdinalModel):
         def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
+            for batch in (part for whole in batches for part in parts_of(whole, 1024)):
                 p = model.grades(np.array([model.values(w, c) for w, c in word_counts(batch.column("text"))]))
                 expected, up = p @ np.arange(p.shape[1]), 1 - p[:, 0]
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(expected, pa.float64()), pa.array(p.argmax(axis=1), pa.int32()), pa.array(up, pa.float64()), pa.array(up >= self.reject), pa.array(up < self.reject)], ["doc_id", "expected_severity", "grade", "p_toxic", "toxic", "kept"])
@@ -191,7 +192,7 @@ class Toxicity:
         model, reject = self.train(docs, labels), self.reject
 
         def clean(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
+            for batch in (part for whole in batches for part in parts_of(whole, 1024)):
                 p = model.grades(np.array([model.values(w, c) for w, c in word_counts(batch.column("text"))]))
                 yield batch.filter(pa.array(1 - p[:, 0] < reject))
             release()
