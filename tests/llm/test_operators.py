@@ -176,7 +176,7 @@ def test_assign_fills_and_balances():
 
 def test_packing(docs, frame, tokenizer, empty):
     ids = reference_ids(tokenizer, frame)
-    out = Packer(tokenizer, room=512, group=40, with_ids=True).run(docs).toPandas()
+    out = Packer(tokenizer, room=512, window=20_000, with_ids=True).run(docs).toPandas()
     for i, g in out.sort_values("start").groupby("doc_id"):
         assert np.concatenate([np.frombuffer(b, "<u4") for b in g.ids]).tolist() == ids[i]
         assert list(g.start) == [0, *np.cumsum(g.length)[:-1]] and (g.doc_tokens == len(ids[i])).all()
@@ -293,9 +293,14 @@ PRIVATE = [
 ]
 
 
+def replaced(spark, rows, key="k"):
+    out = pii_surrogates.replace_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), key)
+    return out.collect()
+
+
 def test_surrogates(spark, empty):
     rows = [(i, t) for i, t in enumerate(PRIVATE)] + [(10, "call +1 (656) 555-6669 again"), (11, "no data here 12 34"), (12, None), (13, ""), (14, PRIVATE[0])]
-    out = {r.doc_id: r for r in pii_surrogates.replace_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()}
+    out = {r.doc_id: r for r in replaced(spark, rows)}
     for secret in ("jane.doe7@mail3.example.com", "JANE@x.org", "4111111111111111", "5374040645122205", "555-6669", "221.26.125.211", "10.0.0.1", "ffc3105535f423f352535e4ac53b5fefe076ac6d", "123-45-6789", "DE89370400440532013000", "Schmidt", "Peter", "Иванов"):
         assert all(secret not in (r.text or "") for r in out.values()), secret
     assert out[11].text == "no data here 12 34" and out[12].text is None and out[13].text == "" and out[11].n_entities == 0
@@ -306,6 +311,8 @@ def test_surrogates(spark, empty):
     assert all(0 <= int(x) <= 255 for x in re.search(r"(\d+)\.(\d+)\.(\d+)\.(\d+)", out[1].text).groups())
     card = re.search(r"\b\d{16}\b", out[0].text).group()
     assert sum(d if i % 2 == 0 else d // 5 + 2 * d % 10 for i, d in enumerate(map(int, reversed(card)))) % 10 == 0
+    account = re.search(r"DE\d{20}", out[2].text).group()
+    assert int("".join(str(int(c, 36)) for c in account[4:] + account[:4])) % 97 == 1
     names = re.findall(r"(Mrs|Mr|Dr|Господин) (\w+)", out[3].text)
     assert names[0] == names[-1] and re.fullmatch("[А-Яа-я]+", dict(names)["Господин"]) and names[0][1].endswith("na") and names[1][1].endswith("r")
     assert pii_surrogates.replace_personal_data(empty.select("doc_id", "text"), "k").count() == 0
@@ -315,6 +322,7 @@ ALONE = {
     "email": "a@b.org",
     "secret": "a1b2c3d4e5f6a1b2c3d4e5f6a1b2c3d4",
     "iban": "DE89 3704 0044 0532 0130 00",
+    "ip6": "fe80::1",
     "ip": "8.8.8.8",
     "phone": "+1 23 45",
     "ssn": "123-45-6789",
@@ -327,24 +335,123 @@ def test_each_pattern_alone_is_found(spark):
     """One entity a document and nothing else that could pass the prefilter; keys and names without digits too."""
     assert set(ALONE) == set(pii_surrogates.PATTERNS)
     more = [("secret", "AKIA" + "ABCD" * 4), ("secret", "ghp_" + "abcd" * 9), ("secret", "sk-" + "abcd" * 5), ("ip", "1.2.3.4"), ("name", "Prof. Who")]
+    more += [("phone", "+16565556669"), ("phone", "030 1234567"), ("phone", "0049 30 1234567"), ("ip6", "2001:db8:0:0:0:ff00:42:8329"), ("ip6", "::1")]
     more += [("name", f"{t} Иванов") for ts in pii_surrogates.TITLES.values() for t in ts]
     cases = [*ALONE.items(), *more]
     rows = [(i, f"it is {e} now") for i, (_, e) in enumerate(cases)] + [(100 + i, f"it is {e} now or 12") for i, (_, e) in enumerate(cases)]
-    got = {r.doc_id: r for r in pii_surrogates.replace_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()}
+    got = {r.doc_id: r for r in replaced(spark, rows)}
     for i, (kind, entity) in enumerate(cases):
         assert got[i].n_entities == 1 and got[i].entity_types == [kind] and entity not in got[i].text, entity
         assert got[i].text + " or 12" == got[100 + i].text, entity
+    # Formats: a calling code stays, and so do groups, signs and lengths.
+    text = {e: got[i].text.removeprefix("it is ").removesuffix(" now") for i, (_, e) in enumerate(cases)}
+    assert re.fullmatch(r"\+1\d{10}", text["+16565556669"]) and re.fullmatch(r"0\d\d \d{7}", text["030 1234567"]) and re.fullmatch(r"0049 \d\d \d{7}", text["0049 30 1234567"])
+    assert re.fullmatch(r"DE\d\d(?: \d{4}){4} \d\d", text["DE89 3704 0044 0532 0130 00"])
+
+
+def test_spellings_of_one_entity(spark):
+    rows = [
+        (1, "Jane@X.org wrote to jane@x.org and JANE@X.ORG"),
+        (2, "+49 30 1234567 is 0049-30-1234567 and +49301234567"),
+        (3, "4111 1111 1111 1111 or 4111-1111-1111-1111 or 4111111111111111"),
+        (4, "Mrs Anna Schmidt and Mrs Schmidt: Schmidt, Anna Schmidt's and Anna. Schmidtke stays."),
+        (5, "Mr Hans-Peter Meyer, Dr. Ludwig van der Meyer and Prof. Dr. Clara Meyer"),
+        (6, "Dr Anna Braun, the same Mrs Anna Braun"),
+    ]
+    out = {r.doc_id: r.text for r in replaced(spark, rows)}
+    a, b, c = re.findall(r"\S+@\S+", out[1])
+    assert a.lower() == b == c.lower() and c == c.upper() and a[0].isupper() and "jane" not in b
+    digits = [re.sub(r"\D", "", x).removeprefix("00") for x in re.split(" is | and ", out[2])]
+    assert len(set(digits)) == 1 and digits[0].startswith("49") and digits[0] != "49301234567"
+    assert len({re.sub(r"\D", "", x) for x in out[3].split(" or ")}) == 1
+    m = re.fullmatch(r"Mrs (\w+) (\w+) and Mrs (\w+): (\w+), (\w+) (\w+)'s and (\w+)\. Schmidtke stays\.", out[4])
+    given, family, *rest = m.groups()
+    assert rest == [family, family, given, family, given] and given != "Anna" and family != "Schmidt"
+    m = re.fullmatch(r"Mr (\w+-\w+) (\w+), Dr\. (\w+) van der (\w+) and Prof\. Dr\. (\w+) (\w+)", out[5])
+    assert m.group(2) == m.group(4) == m.group(6) and not {"Hans", "Peter", "Meyer", "Clara"} & set(re.findall(r"\w+", out[5]))
+    m = re.fullmatch(r"Dr (\w+) (\w+), the same Mrs (\w+) (\w+)", out[6])
+    assert m.groups()[:2] == m.groups()[2:] and m.group(1).endswith("na")
 
 
 def test_surrogates_stay_distinct(spark):
-    """Addresses drawn from few values clash at first; overrides keep them apart, and none is an address that occurs."""
-    rows = [(i, f"10.0.{i // 250}.{i % 250}") for i in range(4000)]
-    got = pii_surrogates.replace_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()
-    new = {r.text for r in got}
-    assert len(new) == 4000 and not new & {t for _, t in rows}
-    one = spark.createDataFrame([("+1 12 34",), ("+1 12 35",), ("+1 56 78",)], "entity string").where("1 = 1")
-    many = spark.range(90).select(F.concat(F.lit("+7 "), F.lpad((F.col("id") + 10).cast("string"), 2, "0"), F.lit(" 11")).alias("entity"))
-    assert pii_surrogates.clash_overrides(one, "k").count() >= 0 and pii_surrogates.clash_overrides(many, "k").count() >= 0
+    """Entities drawn from few values clash at first; overrides keep them apart, none is one that occurs, and a full space widens."""
+    rows = [(i, f"10.0.{i // 250}.{i % 250}") for i in range(2000)]
+    new = {r.text for r in replaced(spark, rows)}
+    assert len(new) == 2000 and not new & {t for _, t in rows}
+    full = [(i, f"+1 {i // 100:02d} {i % 100:02d}") for i in range(10_000)]
+    new = {r.text for r in replaced(spark, full)}
+    assert len(new) == 10_000 and not new & {t for _, t in full} and all(x.startswith("+1 ") for x in new)
+
+
+def test_rows_that_repeat_are_replaced_each(spark):
+    rows = [(1, PRIVATE[0]), (1, PRIVATE[0]), (1, PRIVATE[1]), (None, PRIVATE[1]), (None, None)]
+    got = replaced(spark, rows)
+    assert len(got) == 5 and len({r.text for r in got}) == 3 and all(r.n_entities > 0 for r in got if r.text)
+
+
+# -- rows that repeat a doc_id, with equal and with other texts
+
+
+@pytest.fixture(scope="module")
+def repeats(spark):
+    near = words(8, 60).split(" ")
+    other = " ".join([*near[:59], "changed"])
+    rows = [(3, words(7)), (3, words(7)), (3, words(9)), (4, " ".join(near)), (4, other), (1, words(9)), (5, "alone"), (5, None), (None, words(7)), (None, words(7)), (6, "a  b"), (6, "a b"), (7, "")]
+    return spark.createDataFrame([(i, t, "en", "s", None, "c", "c", "c") for i, t in rows], SCHEMA).repartition(3).cache()
+
+
+def test_repeats_in_exact_dedup(repeats):
+    got = sorted((tuple(r)[:4] for r in exact_dedup.deduplicate(repeats).collect()), key=str)
+    assert len(got) == 13
+    rows = [(r.doc_id, re.sub(r"[\x20\x09-\x0D]+", " ", r.text or "")) for r in repeats.collect()]
+    assert sum(kept for _, _, _, kept in got) == len({t for _, t in rows})
+    out = [(r.doc_id, r.text) for r in exact_dedup.drop_copies(repeats).collect()]
+    assert len(out) == len({t for _, t in rows}) and (3, words(7)) in out and (1, words(9)) in out and (3, words(9)) not in out
+
+
+def test_repeats_in_near_dedup(repeats):
+    rows = NearDedup().link(repeats).collect()
+    assert len(rows) == 13
+    assert sorted(r.component_id for r in rows if r.doc_id == 3) == [1, 3, 3] and {r.component_id for r in rows if r.doc_id == 4} == {4}
+    out = [(r.doc_id, r.text) for r in NearDedup().drop(repeats).collect()]
+    assert out.count((3, words(7))) == 1 and (1, words(9)) in out and (3, words(9)) not in out and sum(i == 4 for i, _ in out) == 1
+    assert sum(i is None for i, _ in out) == 2 and (5, None) in out
+
+
+def test_repeats_in_mixing(repeats):
+    got = SourceMix(block_documents=2).digest(repeats).collect()
+    assert len(got) == 13 and all(r.taken <= 2 * r.size for r in got)
+    assert abs(sum(r.taken for r in got) - got[0].target) <= 3 * 60
+    assert sorted(got, key=str) == sorted(SourceMix(block_documents=2).digest(repeats.repartition(7)).collect(), key=str)
+    assert SourceMix(block_documents=2).mix(repeats).count() == sum(len(r.shards) for r in got)
+
+
+def test_repeats_in_fingerprints(repeats):
+    got = fingerprints.fingerprint_documents(repeats).collect()
+    assert len(got) == 13
+    by = Counter((r.doc_id, r.fingerprint, r.edited_sha256) for r in got if r.doc_id == 3)
+    assert sorted(by.values()) == [1, 2]
+    same = [r.edited_sha256 for r in got if r.doc_id is None]
+    assert len(same) == 2 and len(set(same)) == 1
+
+
+def test_repeats_elsewhere(repeats, tokenizer):
+    out = kdtree_sharding.shard_by_tree(repeats, 3).collect()
+    assert len(out) == 13 and all(sorted(r.slot for r in out if r.shard == s) == list(range(sum(r.shard == s for r in out))) for s in {r.shard for r in out})
+    packed = Packer(tokenizer).run(repeats).collect()
+    assert len(packed) == 13 and sum(r.length for r in packed) == sum(r.doc_tokens for r in packed)
+    hist = length_histogram(repeats, tokenizer)
+    assert hist.agg({"documents": "sum"}).first()[0] == 13
+    labels = repeats.select("doc_id").distinct().withColumn("toxic", (F.col("doc_id") % 2).cast("int"))
+    assert toxicity.Toxicity().score(repeats, labels).count() == 13 and toxicity.Toxicity().keep_clean(repeats, labels).columns == repeats.columns
+    op = LanguageId()
+    assert op.predict(repeats, op.train(repeats)).count() == 13
+
+
+def test_stages_take_empty_tables(empty, spark):
+    labels = spark.createDataFrame([], "doc_id long, toxic int")
+    for out in (toxicity.Toxicity().keep_clean(empty, labels), exact_dedup.drop_copies(empty), NearDedup().drop(empty)):
+        assert out.count() == 0 and out.columns == empty.columns
 
 
 # -- models
