@@ -59,6 +59,20 @@ def init_hmm(words: list[str], tags: list[str], dictionary: dict[str, list[str]]
     return normalised(Hmm(words, tags, trans, emis, allowed))
 
 
+def tagged_counts(tagged: DataFrame, words: list[str], tags: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Transition and emission counts of ``tagged(seq_id, words, tags)``, for the ``supervised`` start: tags times tags and words come to the driver."""
+    t, place, at = len(tags), {k: i for i, k in enumerate(tags)}, {w: i for i, w in enumerate(words)}
+    trans, emis = np.zeros((t + 1, t + 1)), np.zeros((t, len(words)))
+    # Equal neighbours in an array zipped with itself, one place on; null begins and ends.
+    none = F.array(F.lit(None).cast("string"))
+    pairs = tagged.select(F.explode(F.arrays_zip(F.concat(none, "tags").alias("a"), F.concat("tags", none).alias("b"))).alias("x")).groupBy("x.a", "x.b").count()
+    for r in pairs.collect():
+        trans[place.get(r.a, t), place.get(r.b, t)] += r["count"]
+    for r in tagged.select(F.explode(F.arrays_zip("words", "tags")).alias("x")).groupBy("x.words", "x.tags").count().toLocalIterator():
+        emis[place[r.tags], at[r.words]] += r["count"]
+    return trans, emis
+
+
 def normalised(hmm: Hmm) -> Hmm:
     trans = hmm.trans.astype(float).copy()
     trans[-1, -1] = 0.0

@@ -10,21 +10,35 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.kernels import forward_backward, viterbi
+from ..functions.kernels import forward_backward, log0, viterbi
 from ..sources.corpus import UNKNOWN
 from .hmm import Hmm, log_prior, m_step
 
 
-def encoded(s: DataFrame, hmm: Hmm, unknown: str = UNKNOWN) -> DataFrame:
-    """Sentences as integer arrays ``wids`` of the model's words, sorted by length so that batches hold equal lengths.
+_MOST_WORDS = 2_000_000
 
-    The vocabulary is a driver-side list, so the map travels as a broadcast of checked size.
-    """
+
+def _looked_up(hmm: Hmm) -> tuple[dict[str, int], int]:
+    """Places of the model's words, and that of any other word: its unknown symbol, or the place after all words if it has none."""
     index = hmm.index
-    if len(index) > 2_000_000:
+    if len(index) > _MOST_WORDS:
         raise ValueError("vocabulary too large to broadcast: cut it with vocab(min_count) first")
+    return index, index.get(UNKNOWN, len(index))
+
+
+def _emissions(hmm: Hmm) -> np.ndarray:
+    """Emissions with one more column for words that the model lacks: every tag emits them alike, at its least emission."""
+    least = np.where(hmm.emis > 0, hmm.emis, np.inf).min(axis=1, keepdims=True)
+    return np.concatenate([hmm.emis, np.where(np.isfinite(least), least, 1.0).min() * np.ones_like(least)], axis=1)
+
+
+def encoded(s: DataFrame, hmm: Hmm) -> DataFrame:
+    """Sentences as integer arrays ``wids`` of the model's words.
+
+    The vocabulary is a driver-side list, so the map travels as a broadcast of checked size.
+    """
+    index, other = _looked_up(hmm)
     box = s.sparkSession.sparkContext.broadcast(index)
-    other = index.get(unknown, 0)
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -34,49 +48,66 @@ def encoded(s: DataFrame, hmm: Hmm, unknown: str = UNKNOWN) -> DataFrame:
     return s.select("words", "mult").where(F.size("words") > 0).mapInArrow(encode, "wids array<int>, mult long")
 
 
-def groups_of(wids: list[list[int]], most: int = 200_000) -> Iterator[np.ndarray]:
-    """Places of equally long sentences, in blocks of bounded size."""
-    sizes = np.array([len(w) for w in wids])
-    for length in np.unique(sizes):
+def groups_of(sizes: np.ndarray, most: int = 200_000) -> Iterator[np.ndarray]:
+    """Places of equally long sentences that have words, in blocks of bounded size."""
+    for length in np.unique(sizes[sizes > 0]):
         at = np.flatnonzero(sizes == length)
         step = max(1, most // int(length))
         for i in range(0, len(at), step):
             yield at[i : i + step]
 
 
-def e_step(data: DataFrame, hmm: Hmm, hard: bool = False) -> tuple[float, np.ndarray, np.ndarray]:
+def e_step(data: DataFrame, hmm: Hmm, hard: bool = False, block: int = 4096) -> tuple[float, np.ndarray, np.ndarray]:
     """Log-likelihood, transition counts and emission counts over all sentences.
 
-    Each task sums its own counts; emission counts come as one row a word and task.
+    Each task sums its own counts; emission counts are summed over tasks by blocks of words before
+    the driver gets them, so what it gets is one model, however many tasks there are.
     """
-    t, v = hmm.emis.shape
-    box = data.sparkSession.sparkContext.broadcast((hmm.trans, hmm.emis))
+    t, v = hmm.emis.shape[0], hmm.emis.shape[1] + 1
+    box = data.sparkSession.sparkContext.broadcast((hmm.trans, _emissions(hmm)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trans, emis = box.value
         total, x, y = 0.0, np.zeros((t + 1, t + 1)), np.zeros((v, t))
         for b in batches:
-            wids, weight = b.column("wids").to_pylist(), b.column("mult").to_numpy().astype(float)
-            for at in groups_of(wids):
-                w = np.array([wids[i] for i in at])
+            column = b.column("wids")
+            flat, ends = column.flatten().to_numpy(), np.concatenate([[0], np.cumsum(column.value_lengths().to_numpy())])
+            weight = b.column("mult").to_numpy().astype(float)
+            for at in groups_of(np.diff(ends)):
+                w = flat[ends[at][:, None] + np.arange(ends[at[0] + 1] - ends[at[0]])[None, :]]
                 score, c, post = forward_backward(trans, emis, w, weight[at], hard)
                 total += float(score @ weight[at])
                 x += c
-                np.add.at(y, w.ravel(), (post * weight[at][:, None, None]).reshape(-1, t))
-        used = np.flatnonzero(y.any(axis=1))
-        key = np.concatenate([[-1], used])
-        rows = [np.concatenate([[total], x.ravel()])] + [y[i] for i in used]
-        yield pa.RecordBatch.from_arrays([pa.array(key, pa.int32()), pa.array(rows, pa.list_(pa.float64()))], ["wid", "c"])
-
-    out = data.mapInArrow(run, "wid int, c array<double>").collect()
-    total, x, y = 0.0, np.zeros((t + 1, t + 1)), np.zeros((t, v))
-    for r in sorted(out, key=lambda r: (r.wid, r.c)):
-        if r.wid < 0:
-            total += r.c[0]
-            x += np.array(r.c[1:]).reshape(t + 1, t + 1)
+                post *= weight[at][:, None, None]
+                for j in range(t):
+                    y[:, j] += np.bincount(w.ravel(), post[:, :, j].ravel(), v)
+        keys, rows = [-1], [np.concatenate([[total], x.ravel()]).tobytes()]
+        for i in range(0, v, block):
+            if y[i : i + block].any():
+                keys.append(i)
+                rows.append(y[i : i + block].tobytes())
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(rows, pa.binary())], ["key", "sums"])
+
+    total, x, y = 0.0, np.zeros((t + 1, t + 1)), np.zeros((v, t))
+    for r in add_up(data.mapInArrow(run, "key long, sums binary")).collect():
+        got = np.frombuffer(r.sums)
+        if r.key < 0:
+            total, x = float(got[0]), got[1:].reshape(t + 1, t + 1)
         else:
-            y[:, r.wid] += r.c
-    return total, x, y
+            y[r.key : r.key + block] = got.reshape(-1, t)
+    # Words that the model lacks have no place to learn in.
+    return total, x, y[:-1].T
+
+
+def add_up(parts: DataFrame) -> DataFrame:
+    """``key, sums`` with the vectors of each key added: one row a key, at most one part a task and key before."""
+
+    def add(table: pa.Table) -> pa.Table:
+        rows = table.sort_by([("sums", "ascending")]).column("sums")
+        out = sum(np.frombuffer(v.as_buffer()) for v in rows)
+        return pa.table({"key": table.column("key")[:1], "sums": pa.array([np.ascontiguousarray(out).tobytes()], pa.binary())})
+
+    return parts.groupBy("key").applyInArrow(add, "key long, sums binary")
 
 
 def sentence_em(s: DataFrame, hmm: Hmm, iters: int = 10, prior: float = 0.1, hard: bool = False, each: Callable | None = None) -> tuple[Hmm, list[dict]]:
@@ -99,39 +130,44 @@ def sentence_em(s: DataFrame, hmm: Hmm, iters: int = 10, prior: float = 0.1, har
     return hmm, log
 
 
+def _places(words: list[list[str]], index: dict[str, int], other: int) -> tuple[list[list[int]], np.ndarray]:
+    wids = [[index.get(w, other) for w in ws] for ws in words]
+    return wids, np.array([len(w) for w in wids], np.int64)
+
+
 def loglik(s: DataFrame, hmm: Hmm) -> DataFrame:
-    """``seq_id, words, loglik`` for every sentence; other words are the model's unknown symbol, if it has one."""
-    box, index = s.sparkSession.sparkContext.broadcast((hmm.trans, hmm.emis)), hmm.index
-    other = index.get(UNKNOWN, 0)
+    """``seq_id, words, loglik`` for every sentence.
+
+    Words that the model lacks are its unknown symbol; a model without one gives them the least emission of all.
+    """
+    index, other = _looked_up(hmm)
+    box = s.sparkSession.sparkContext.broadcast((hmm.trans, _emissions(hmm), index))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trans, emis = box.value
+        trans, emis, index = box.value
         for b in batches:
-            wids = [[index.get(w, other) for w in ws] for ws in b.column("words").to_pylist()]
+            wids, sizes = _places(b.column("words").to_pylist(), index, other)
             out = np.zeros(len(wids))
-            for at in groups_of(wids):
-                if len(wids[at[0]]):
-                    out[at] = forward_backward(trans, emis, np.array([wids[i] for i in at]), np.ones(len(at)))[0]
-            yield pa.RecordBatch.from_arrays([b.column("seq_id"), pa.array([len(w) for w in wids], pa.int32()), pa.array(out)], ["seq_id", "words", "loglik"])
+            for at in groups_of(sizes):
+                out[at] = forward_backward(trans, emis, np.array([wids[i] for i in at]), np.ones(len(at)))[0]
+            yield pa.RecordBatch.from_arrays([b.column("seq_id"), pa.array(sizes, pa.int32()), pa.array(out)], ["seq_id", "words", "loglik"])
 
     return s.select("seq_id", "words").mapInArrow(run, "seq_id long, words int, loglik double")
 
 
 def tag(s: DataFrame, hmm: Hmm, how: str = "viterbi") -> DataFrame:
     """``seq_id, pos, word, tag``: tags by the best path or, with ``posterior``, the best tag of each position."""
-    box, index, names = s.sparkSession.sparkContext.broadcast((hmm.trans, hmm.emis)), hmm.index, hmm.tags
-    other = index.get(UNKNOWN, 0)
+    index, other = _looked_up(hmm)
+    box, names = s.sparkSession.sparkContext.broadcast((hmm.trans, _emissions(hmm), index)), hmm.tags
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trans, emis = box.value
+        trans, emis, index = box.value
         for b in batches:
             words = b.column("words").to_pylist()
-            wids = [[index.get(w, other) for w in ws] for ws in words]
+            wids, sizes = _places(words, index, other)
             tags: list = [[] for _ in wids]
-            for at in groups_of(wids):
+            for at in groups_of(sizes):
                 w = np.array([wids[i] for i in at])
-                if not w.size:
-                    continue
                 best = viterbi(trans, emis, w)[0] if how == "viterbi" else forward_backward(trans, emis, w, np.ones(len(at)))[2].argmax(axis=2)
                 for i, row in zip(at, best, strict=True):
                     tags[i] = [names[k] for k in row]
@@ -139,3 +175,82 @@ def tag(s: DataFrame, hmm: Hmm, how: str = "viterbi") -> DataFrame:
 
     rows = s.select("seq_id", "words").mapInArrow(run, "seq_id long, words array<string>, tags array<string>")
     return rows.select("seq_id", F.posexplode(F.arrays_zip("words", "tags")).alias("pos", "x")).select("seq_id", "pos", F.col("x.words").alias("word"), F.col("x.tags").alias("tag"))
+
+
+def loglik_sql(s: DataFrame, hmm: Hmm, most_values: int = 10_000) -> DataFrame:
+    """``seq_id, words, loglik`` by SQL functions alone: a fold over the words of each row, for models of few tags and words."""
+    t = len(hmm.tags)
+    if t * len(hmm.words) > most_values:
+        raise ValueError("too many tags and words for literals: use loglik")
+    quote = lambda w: "'" + w.replace("\\", "\\\\").replace("'", "\\'") + "'"
+    emitted = _emissions(hmm)
+    table = "map(" + ", ".join(f"{quote(w)}, array({', '.join(repr(float(x)) + 'D' for x in emitted[:, j])})" for j, w in enumerate(hmm.words)) + ")"
+    other = hmm.index.get(UNKNOWN, len(hmm.words))
+    missing = f"array({', '.join(repr(float(x)) + 'D' for x in emitted[:, other])})"
+    number = lambda x: f"{float(x)!r}D"
+    begun = ", ".join(f"{number(hmm.trans[t, j])} * e[{j}]" for j in range(t))
+    moved = ", ".join(f"({' + '.join(f'a.v[{i}] * {number(hmm.trans[i, j])}' for i in range(t))}) * e[{j}]" for j in range(t))
+    # The vector is scaled to one after each word; what was taken out adds up in ``l``.
+    scaled = "transform(array(aggregate(n, 0D, (x, y) -> x + y)), z -> named_struct('v', transform(n, y -> y / z), 'l', a.l + ln(z)))[0]"
+    step = f"transform(array(if(size(a.v) = 0, array({begun}), array({moved}))), n -> {scaled})[0]"
+    fold = f"aggregate(transform(words, w -> coalesce(element_at(m, w), {missing})), named_struct('v', cast(array() as array<double>), 'l', 0D), (a, e) -> {step})"
+    end = " + ".join(f"f.v[{i}] * {number(hmm.trans[i, t])}" for i in range(t))
+    rows = s.select("seq_id", "words", F.expr(table).alias("m")).select("seq_id", F.size("words").alias("words"), F.expr(fold).alias("f"))
+    return rows.select("seq_id", "words", F.expr(f"if(words = 0, 0D, f.l + ln({end}))").alias("loglik"))
+
+
+def concatenated_counts(s: DataFrame, hmm: Hmm, chains: int = 1) -> tuple[float, np.ndarray, np.ndarray]:
+    """What ``e_step`` gives, with the corpus seen as a few long strings in place of many sentences.
+
+    Sentences follow one another with a boundary mark between; the mark's own state ends one sentence
+    and begins the next, so the model's transition table is that of the chain as it stands.
+    A chain is held by one task: for small corpora, or many chains.
+    """
+    t = hmm.emis.shape[0]
+    wide = np.zeros((t + 2, t + 2))
+    wide[: t + 1, : t + 1] = hmm.trans
+    wide[t + 1, t] = wide[t, t + 1] = 1
+    said = np.zeros((t + 1, len(hmm.words) + 2))
+    said[:t, :-1], said[t, -1] = _emissions(hmm), 1
+    mark = said.shape[1] - 1
+    rows = encoded(s, hmm).select(F.explode(F.expr("array_repeat(wids, cast(mult as int))")).alias("w"))
+    rows = rows.select(F.expr(f"pmod(xxhash64(w), {chains})").alias("key"), F.concat("w", F.array(F.lit(mark))).alias("w"))
+
+    def chain(table: pa.Table) -> pa.Table:
+        w = np.concatenate([[mark], *(np.array(x) for x in table.column("w").to_pylist())])
+        score, counts, post = forward_backward(wide, said, w[None, :], np.ones(1))
+        y = np.zeros((mark, t))
+        keep = w != mark
+        np.add.at(y, w[keep], post[0][keep][:, :t])
+        return pa.table({"key": pa.array([0, 1], pa.int64()), "sums": pa.array([np.concatenate([score, counts[: t + 1, : t + 1].ravel()]).tobytes(), y.tobytes()], pa.binary())})
+
+    got = {r.key: np.frombuffer(r.sums) for r in add_up(rows.groupBy("key").applyInArrow(chain, "key long, sums binary")).collect()}
+    return float(got[0][0]), got[0][1:].reshape(t + 1, t + 1), got[1].reshape(mark, t)[:-1].T
+
+
+def sentence_bounds(s: DataFrame, hmm: Hmm, guess: Hmm) -> DataFrame:
+    """``seq_id, bound, exact``: each sentence's own lower bound under the tags that ``guess`` infers for it, and its log-likelihood under ``hmm``.
+
+    The tag distribution of a sentence is the posterior of ``guess``, a chain; where both models are the same the bound is tight.
+    """
+    index, other = _looked_up(hmm)
+    box = s.sparkSession.sparkContext.broadcast((hmm.trans, _emissions(hmm), guess.trans, _emissions(guess), index))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trans, emis, trans_q, emis_q, index = box.value
+        for b in batches:
+            wids, sizes = _places(b.column("words").to_pylist(), index, other)
+            bound, exact = np.zeros(len(wids)), np.zeros(len(wids))
+            for at in groups_of(sizes):
+                for i in at:
+                    w = np.array([wids[i]])
+                    exact[i] = forward_backward(trans, emis, w, np.ones(1))[0][0]
+                    score, counts, post = forward_backward(trans_q, emis_q, w, np.ones(1))
+                    # E[log p] - E[log q] with log q = log guess(words, tags) - log guess(words).
+                    moves = float((counts * (log0(trans) - log0(trans_q)))[counts > 0].sum())
+                    tags = post[0].T
+                    said = float((tags * (log0(emis[:, w[0]]) - log0(emis_q[:, w[0]])))[tags > 0].sum())
+                    bound[i] = moves + said + score[0]
+            yield pa.RecordBatch.from_arrays([b.column("seq_id"), pa.array(bound), pa.array(exact)], ["seq_id", "bound", "exact"])
+
+    return s.select("seq_id", "words").mapInArrow(run, "seq_id long, bound double, exact double")

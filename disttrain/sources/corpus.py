@@ -29,9 +29,9 @@ def dedup_sentences(s: DataFrame) -> DataFrame:
 
 
 def split(s: DataFrame, share: float, seed: int = 0) -> tuple[DataFrame, DataFrame]:
-    """Training and held-out rows by a hash of the words, so that copies fall on one side."""
-    place = F.expr(f"pmod(xxhash64(array_join(words, ' '), {seed}), 1000000)") / 1_000_000
-    return s.where(place >= share), s.where(place < share)
+    """Training and held-out rows by a portable hash of the words, so that copies fall on one side."""
+    place = F.conv(F.substring(F.md5(F.concat(F.array_join("words", " "), F.lit(f":{seed}"))), 1, 8), 16, 10).cast("long") % 1_000_000
+    return s.where(place >= int(share * 1_000_000)), s.where(place < int(share * 1_000_000))
 
 
 def vocab(s: DataFrame, min_count: int = 1, letters: int = 3) -> DataFrame:
@@ -52,6 +52,13 @@ def vocab(s: DataFrame, min_count: int = 1, letters: int = 3) -> DataFrame:
     return counts.withColumn("r", rank).join(begin, ["cnt", "cell"]).select("word", "cnt", (F.col("begin") + F.col("r") - 1).cast("long").alias("wid"))
 
 
+def encode(s: DataFrame, words: DataFrame, unknown: int = -1) -> DataFrame:
+    """``seq_id, wids, mult``: words as the whole numbers of ``words(word, wid)``, others as ``unknown``; one shuffle by word, one by row."""
+    flat = s.select("seq_id", "mult", F.posexplode("words").alias("i", "word")).join(words.select("word", "wid"), "word", "left")
+    flat = flat.select("seq_id", "mult", F.struct("i", F.coalesce("wid", F.lit(unknown)).alias("w")).alias("x"))
+    return flat.groupBy("seq_id", "mult").agg(F.sort_array(F.collect_list("x")).alias("x")).select("seq_id", F.col("x.w").alias("wids"), "mult")
+
+
 def replace_rare(s: DataFrame, words: DataFrame) -> DataFrame:
     """Words outside ``words(word)`` become the unknown symbol."""
     keyed = s.withColumn("__row", F.monotonically_increasing_id())
