@@ -16,9 +16,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.kernels import log0, softmax
+from ..functions.kernels import log0, project_simplex, softmax
 from ..sources.corpus import START, STOP
-from ..sources.storage import settle
+from ..sources.storage import discard, settle
 from .automaton import backoff_closure, closed_forward_mass, forward_mass
 from .lm import LanguageModel
 
@@ -98,27 +98,69 @@ def _potentials(flows: DataFrame, log_trans: np.ndarray) -> DataFrame:
     return flows.mapInArrow(run, "sid long, past array<double>, future array<double>")
 
 
-def update_blocks(tables: Tables, flows: DataFrame, emis: DataFrame, trans: np.ndarray, max_tags: int | None = None) -> DataFrame:
-    """Every arc's tag distribution at its best for the others as they were."""
+def update_blocks(tables: Tables, flows: DataFrame, emis: DataFrame, trans: np.ndarray, max_tags: int | None = None, phi: DataFrame | None = None, how: str = "parallel", step: float = 1.0, damping: float = 0.0) -> DataFrame:
+    """Every arc's tag distribution after one step from ``phi``.
+
+    ``parallel`` puts each block at its best for the others as they were; ``softmax`` and ``projected``
+    follow the gradient, scaled by the arc's mass, in logits or on the simplex.  ``damping`` keeps a share of ``phi``.
+    """
     pots = settle(_potentials(flows, log0(trans)))
-    rows = tables.arcs.join(pots.select(F.col("sid").alias("src"), "past"), "src").join(pots.select(F.col("sid").alias("dst"), "future"), "dst").join(emis, "word")
+    free = how == "parallel" and not damping
+    arcs = tables.arcs if free else phi.withColumnRenamed("phi", "old")
+    rows = arcs.join(pots.select(F.col("sid").alias("src"), "past"), "src").join(pots.select(F.col("sid").alias("dst"), "future"), "dst").join(emis, "word")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if not len(b):
                 continue
             e = _rows(b, "e")
-            new = softmax(_rows(b, "past") + log0(e) + _rows(b, "future"), e > 0)
+            logit, old = _rows(b, "past") + log0(e) + _rows(b, "future"), None if free else _rows(b, "old")
+            if how == "parallel":
+                new = softmax(logit, e > 0)
+            else:
+                # A block's derivative over its mass, up to a constant of the block.
+                slope = logit - log0(old)
+                if how == "softmax":
+                    new = softmax(log0(old) + step * old * (slope - (old * slope).sum(axis=1, keepdims=True)), e > 0)
+                else:
+                    new = project_simplex(old + step * np.where(old > 1e-12, slope, 0), e > 0)
             if max_tags:
                 cut = np.zeros_like(new)
                 top = np.argsort(-new, axis=1, kind="stable")[:, :max_tags]
                 np.put_along_axis(cut, top, np.take_along_axis(new, top, 1), 1)
                 new = cut / cut.sum(axis=1, keepdims=True)
+            if damping:
+                new = (1 - damping) * new + damping * old
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in ("src", "dst", "word", "hist", "k", "mass")), pa.array(list(new), pa.list_(pa.float64()))], ["src", "dst", "word", "hist", "k", "mass", "phi"])
 
     return rows.mapInArrow(run, "src long, dst long, word string, hist string, k double, mass double, phi array<double>")
 
 
+def bound_parts(phi: DataFrame, flows: DataFrame, emis: DataFrame, trans: np.ndarray, sentences: float = 1.0, prior: float = 0.0) -> tuple[dict[str, float], np.ndarray, DataFrame, dict[str, float]]:
+    """The lower bound a sentence and its parts at ``phi``, transition counts, ``y(word, y, e)`` with words' counts by tag, and sums over words."""
+    t = len(trans) - 1
+    x = _outer(flows, t + 1)
+    y = settle(phi.groupBy("word").agg(*_sums("phi", "mass", t)).select("word", _array(t, "y")).join(emis, "word"))
+    each = range(t)
+    fit = y.select(
+        *(F.sum(F.col("y")[j]).alias(f"y{j}") for j in each),
+        *(F.sum(F.when(F.col("e")[j] > 0, sentences * F.col("y")[j] + prior).otherwise(0.0)).alias(f"n{j}") for j in each),
+        *(F.sum(F.when(F.col("y")[j] > 0, F.col("y")[j] * F.log(F.col("e")[j])).otherwise(0.0)).alias(f"l{j}") for j in each),
+        *(F.sum(F.col("e")[j]).alias(f"e{j}") for j in each),
+        *(F.sum(F.when(F.col("e")[j] > 0, F.log(F.col("e")[j])).otherwise(0.0)).alias(f"p{j}") for j in each),
+        *(F.sum(F.when(F.col("e")[j] > 0, 1).otherwise(0)).alias(f"c{j}") for j in each),
+    ).first().asDict()
+    # Emissions may come unnormalised; their totals are in ``fit``.
+    emission = sum(fit[f"l{j}"] - fit[f"y{j}"] * np.log(fit[f"e{j}"]) for j in each)
+    entropy = -phi.agg(F.sum(F.col("mass") * F.expr("aggregate(phi, 0D, (s, p) -> s + if(p > 0, p * ln(p), 0D))"))).first()[0]
+    transition = float((x * log0(trans))[x > 0].sum())
+    moves = log0(trans).copy()
+    moves[-1, -1] = 0
+    log_prior = prior * (float(moves.sum()) + sum(fit[f"p{j}"] - fit[f"c{j}"] * np.log(fit[f"e{j}"]) for j in each))
+    bound = transition + emission + entropy
+    return {"bound": bound, "transition": transition, "emission": emission, "entropy": entropy, "map": sentences * bound + log_prior}, x, y, fit
+
+
 def _outer(flows: DataFrame, n: int) -> np.ndarray:
     """Sum over states of a times b: each task sends one matrix."""
 
@@ -132,39 +174,69 @@ def _outer(flows: DataFrame, n: int) -> np.ndarray:
     return sum((np.array(r.x) for r in flows.select("a", "b").mapInArrow(run, "x array<double>").collect()), np.zeros(n * n)).reshape(n, n)
 
 
-def variational_em(lm: LanguageModel, tags: list[str], sentences: float, dictionary: DataFrame | None = None, iters: int = 5, prior: float = 0.1, max_tags: int | None = None, seed: int = 0, tables: Tables | None = None, each: Callable | None = None) -> tuple[np.ndarray, DataFrame, DataFrame, list[dict]]:
+def variational_em(
+    lm: LanguageModel,
+    tags: list[str],
+    sentences: float,
+    dictionary: DataFrame | None = None,
+    iters: int = 5,
+    prior: float = 0.1,
+    max_tags: int | None = None,
+    seed: int = 0,
+    tables: Tables | None = None,
+    each: Callable | None = None,
+    how: str = "parallel",
+    step: float = 1.0,
+    damping: float = 0.0,
+    guard: int = 0,
+    tol: float = 0.0,
+    start: tuple[np.ndarray, DataFrame] | None = None,
+) -> tuple[np.ndarray, DataFrame, DataFrame, list[dict]]:
     """Transitions, ``emis(word, e)``, ``phi(src, dst, word, hist, k, mass, phi)`` and a log row an iteration.
 
+    ``how`` is ``parallel`` or one of the ascents ``softmax`` and ``projected``.  ``guard`` halves a step that lowers the
+    bound up to that many times and else stays where it was (always for the ascents, four times at least); training ends
+    early where the bound moves by less than ``tol``.  ``start`` takes transitions and emissions of an earlier run.
     ``each`` is called after an iteration with its number, the transitions, ``emis`` and each tag's mass with pseudocounts.
     """
     t = len(tags)
     if t > _MOST_TAGS:
         raise ValueError(f"more than {_MOST_TAGS} tags: sums of arrays would leave generated code")
     tables = tables or prepare(lm)
-    rng = np.random.default_rng(seed)
-    trans = 1 + 0.1 * rng.random((t + 1, t + 1))
-    trans[-1, -1] = 0
-    trans /= trans.sum(axis=1, keepdims=True)
-    emis = settle(dictionary_emissions(tables.arcs, tags, dictionary, seed=seed))
+    if start is None:
+        rng = np.random.default_rng(seed)
+        trans = 1 + 0.1 * rng.random((t + 1, t + 1))
+        trans[-1, -1] = 0
+        trans /= trans.sum(axis=1, keepdims=True)
+        emis = settle(dictionary_emissions(tables.arcs, tags, dictionary, seed=seed))
+    else:
+        trans, emis = start[0], settle(start[1])
     norm = emis.agg(*(F.sum(F.col("e")[j]).alias(f"e{j}") for j in range(t))).first()
     emis = settle(emis.select("word", F.array(*(F.col("e")[j] / norm[j] for j in range(t))).alias("e")))
     total = F.expr("aggregate(e, 0D, (x, y) -> x + y)")
-    phi = tables.arcs.join(emis, "word").select(*tables.arcs.columns, F.transform("e", lambda x: x / total).alias("phi"))
-    flows = settle(tag_flows(tables, settle(phi), t))
-    log = []
+    phi = settle(tables.arcs.join(emis, "word").select(*tables.arcs.columns, F.transform("e", lambda x: x / total).alias("phi")))
+    flows = settle(tag_flows(tables, phi, t))
+    tries = max(guard, 4) if how != "parallel" else guard
+    log: list[dict] = []
     for i in range(iters):
         began = time.time()
-        phi = settle(update_blocks(tables, flows, emis, trans, max_tags))
-        # These flows give this iteration's counts and the next one's potentials.
-        flows = settle(tag_flows(tables, phi, t))
-        x = _outer(flows, t + 1)
-        y = phi.groupBy("word").agg(*_sums("phi", "mass", t)).select("word", _array(t, "y"))
-        y = settle(y.join(emis, "word"))
-        fit = y.select(*(F.sum(F.col("y")[j]).alias(f"y{j}") for j in range(t)), *(F.sum(F.when(F.col("e")[j] > 0, sentences * F.col("y")[j] + prior).otherwise(0.0)).alias(f"n{j}") for j in range(t)), *(F.sum(F.when(F.col("y")[j] > 0, F.col("y")[j] * F.log(F.col("e")[j])).otherwise(0.0)).alias(f"l{j}") for j in range(t)), *(F.sum(F.col("e")[j]).alias(f"e{j}") for j in range(t))).first()
-        emission = sum(fit[f"l{j}"] - fit[f"y{j}"] * np.log(fit[f"e{j}"]) for j in range(t))
-        entropy = -phi.agg(F.sum(F.col("mass") * F.expr("aggregate(phi, 0D, (s, p) -> s + if(p > 0, p * ln(p), 0D))"))).first()[0]
-        transition = float((x * log0(trans))[x > 0].sum())
-        log.append({"iteration": i, "bound": transition + emission + entropy, "transition": transition, "emission": emission, "entropy": entropy})
+        now = bound_parts(phi, flows, emis, trans, sentences, prior)[0]["bound"] if tries else -np.inf
+        size = step
+        for tried in range(tries + 1):
+            keep = damping if not tried or how != "parallel" else 1 - (1 - damping) / 2**tried
+            new = settle(update_blocks(tables, flows, emis, trans, max_tags, phi, how, size, keep))
+            # These flows give this iteration's counts and the next one's potentials.
+            new_flows = settle(tag_flows(tables, new, t))
+            part, x, y, fit = bound_parts(new, new_flows, emis, trans, sentences, prior)
+            if part["bound"] >= now:
+                break
+            size /= 2
+        if part["bound"] >= now:
+            discard(phi, flows)
+            phi, flows = new, new_flows
+        else:
+            part, x, y, fit = bound_parts(phi, flows, emis, trans, sentences, prior)
+        log.append({"iteration": i} | part)
         trans = sentences * x + prior
         trans[-1, -1] = 0
         trans /= trans.sum(axis=1, keepdims=True)
@@ -172,4 +244,6 @@ def variational_em(lm: LanguageModel, tags: list[str], sentences: float, diction
         log[-1]["seconds"] = time.time() - began
         if each:
             each(i, trans, emis, np.array([fit[f"n{j}"] for j in range(t)]))
+        if i and tol and abs(log[-1]["bound"] - log[-2]["bound"]) < tol:
+            break
     return trans, emis, phi, log
