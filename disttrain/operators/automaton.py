@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.corpus import START, STOP
@@ -77,8 +77,8 @@ def backward_mass(lm: LanguageModel, sweeps: int = 200) -> DataFrame:
     return beta
 
 
-def strict_failure(lm: LanguageModel) -> DataFrame:
-    """Arcs ``hist, word, dest, k`` under which a state backs off only for words it has no arc for.
+def strict_failure(lm: LanguageModel) -> tuple[DataFrame, DataFrame]:
+    """Arcs ``hist, word, dest, k, correction`` and backoff weights ``hist, dest, k`` under which a state backs off only for words it has no arc for.
 
     Signed corrections take back what backing off would add to words that the state has;
     the backoff weight is scaled up to what is then left.
@@ -89,7 +89,7 @@ def strict_failure(lm: LanguageModel) -> DataFrame:
     seen = shadow.groupBy("hist").agg(F.sum("low_k").alias("seen"))
     scale = lm.phi.join(seen, "hist", "left").select("hist", "dest", F.expr("k / (1 - coalesce(seen, 0))").alias("k"))
     fixed = shadow.join(scale.select("hist", F.col("k").alias("scaled")), "hist").select("hist", "word", F.col("low_dest").alias("dest"), (-F.col("scaled") * F.col("low_k")).alias("k"))
-    return lm.arcs.withColumn("correction", F.lit(False)).unionByName(fixed.withColumn("correction", F.lit(True))), scale
+    return lm.arcs.select("hist", "word", "dest", "k", F.lit(False).alias("correction")).unionByName(fixed.withColumn("correction", F.lit(True))), scale
 
 
 def straight_line(s: DataFrame) -> DataFrame:
@@ -115,9 +115,13 @@ def prefix_tree(s: DataFrame) -> DataFrame:
 
 
 def concat_automaton(s: DataFrame) -> DataFrame:
-    """One line through all sentences by ``seq_id``; for small corpora."""
-    flat = straight_line(s).orderBy("seq_id", "src").collect()
-    return s.sparkSession.createDataFrame([(i, i + 1, r.word) for i, r in enumerate(flat)], "src int, dst int, word string").withColumn("k", F.lit(1.0))
+    """One line through all sentences by ``seq_id``: each sentence's places follow those of the sentences before it."""
+    sizes = s.select("seq_id", (F.size("words") + 1).alias("n"), F.expr("seq_id div 100000").alias("part"))
+    parts = sizes.groupBy("part").agg(F.sum("n").alias("n"))
+    before = parts.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
+    inner = sizes.withColumn("inner", F.sum("n").over(Window.partitionBy("part").orderBy("seq_id")) - F.col("n")).join(before, "part")
+    line = straight_line(s).join(inner.select("seq_id", (F.col("inner") + F.col("before")).alias("at")), "seq_id")
+    return line.select((F.col("at") + F.col("src")).alias("src"), (F.col("at") + F.col("dst")).alias("dst"), "word", F.lit(1.0).alias("k"))
 
 
 def compose(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -182,22 +186,29 @@ def sentence_logprob(lm: LanguageModel, s: DataFrame) -> DataFrame:
     return scored.groupBy("seq_id").agg(F.count("*").alias("words"), F.sum(F.log("p")).alias("logprob"), F.sum(F.when(F.col("p").isNull(), 1).otherwise(0)).alias("unseen"))
 
 
-def sample_sentences(lm: LanguageModel, count: int, seed: int = 0, most: int = 200) -> DataFrame:
+def sample_sentences(lm: LanguageModel, count: int, seed: int = 0, most: int = 200, cells: int = 64) -> DataFrame:
     """``seq_id, words`` drawn from the automaton; uniforms come from a hash of seed, sequence and step.
 
-    All ``count`` sentences are returned, or an error is raised if one has not stopped after ``most`` moves.
+    Moves out of a state lie side by side on the unit interval, which is cut into cells; a draw is joined with
+    the moves of its cell alone.  All ``count`` sentences are returned, or an error is raised if one has not
+    stopped after ``most`` moves.
     """
     spark = lm.arcs.sparkSession
     moves = lm.arcs.select("hist", "word", F.coalesce("dest", F.lit("")).alias("dest"), "k").unionByName(lm.phi.select("hist", F.lit(None).cast("string").alias("word"), "dest", "k"))
-    table = moves.groupBy("hist").agg(F.array_sort(F.collect_list(F.struct("word", "dest", "k"))).alias("out"))
-    table = settle(table)
+    order = Window.partitionBy("hist").orderBy("word", "dest")
+    moves = moves.withColumn("high", F.sum("k").over(order)).withColumn("next", F.lead("k").over(order))
+    # Rounding must leave no gap above the last move.
+    moves = moves.select("hist", "word", "dest", (F.col("high") - F.col("k")).alias("low"), F.when(F.col("next").isNull(), 2.0).otherwise(F.col("high")).alias("high"))
+    spread = F.expr(f"sequence(cast(floor(low * {cells}) as int), cast(least(floor(high * {cells}), {cells - 1}) as int))")
+    table = settle(moves.where(f"floor(low * {cells}) <= {cells - 1}").withColumn("cell", F.explode(spread)))
     live = spark.range(count).select(F.col("id").alias("seq_id"), F.lit(START).alias("hist"), F.expr("cast(array() as array<string>)").alias("words"))
     done = []
     for step in range(most):
         u = F.expr(f"pmod(xxhash64(seq_id, {step}, {seed}), 1000000007) / 1000000007D")
-        pick = "element_at(filter(transform(out, (x, i) -> named_struct('x', x, 'c', aggregate(slice(out, 1, i + 1), 0D, (a, y) -> a + y.k))), z -> z.c > u or z.x = element_at(out, -1)), 1).x"
-        moved = live.withColumn("u", u).join(table, "hist").withColumn("m", F.expr(pick))
-        moved = settle(moved.select("seq_id", F.col("m.dest").alias("hist"), F.when(F.col("m.word").isNull() | (F.col("m.word") == STOP), F.col("words")).otherwise(F.concat("words", F.array("m.word"))).alias("words"), F.coalesce(F.col("m.word") == STOP, F.lit(False)).alias("over")))
+        drawn = live.withColumn("u", u).withColumn("cell", F.floor(F.col("u") * cells).cast("int"))
+        moved = drawn.join(table, ["hist", "cell"]).where("low <= u and u < high")
+        over = F.coalesce(F.col("word") == STOP, F.lit(False))
+        moved = settle(moved.select("seq_id", F.col("dest").alias("hist"), F.when(F.col("word").isNull() | over, F.col("words")).otherwise(F.concat("words", F.array("word"))).alias("words"), over.alias("over")))
         done.append(moved.where("over").select("seq_id", "words"))
         live = moved.where("not over").select("seq_id", "hist", "words")
         if live.isEmpty():

@@ -1,7 +1,7 @@
 """Backoff language models of the kept n-grams.
 
 Tables: ``states(hist, len)``, ``arcs(hist, word, dest, k)`` with ``dest`` null on the stop
-mark, ``phi(hist, dest, k)`` for backing off to the history without its first word.
+mark (and the whole number ``use`` behind ``k`` where there is one), ``phi(hist, dest, k)`` for backing off to the history without its first word.
 """
 
 from __future__ import annotations
@@ -85,7 +85,7 @@ def estimate_backoff(g: DataFrame, estimator: str = "residual", order: int = 5,
         moved = settle(destinations(rows, held, order))
         seen = settle(visits(use, moved, held))
         rows = moved.join(seen.select("hist", "visits"), "hist")
-        arcs = rows.select("hist", "word", "dest", (F.col("use") / F.col("visits")).alias("k"))
+        arcs = rows.select("hist", "word", "dest", (F.col("use") / F.col("visits")).alias("k"), "use")
         phi = seen.where("flow > 0").select("hist", _shorter().alias("dest"), (F.col("flow") / F.col("visits")).alias("k"))
         return LanguageModel(held, arcs, phi, order, seen)
     rows = g.where("n >= 2").select(history().alias("hist"), last().alias("word"), (F.col("n") - 1).cast("int").alias("len"), "cnt")
