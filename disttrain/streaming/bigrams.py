@@ -8,9 +8,14 @@ from pyspark.sql import functions as F
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_stream(spark: SparkSession, path: str) -> DataFrame:
-    """Events from a folder of Parquet files as a stream, a few files a trigger."""
-    return spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", 4).parquet(path)
+def event_stream(spark: SparkSession, path: str, files: int = 4) -> DataFrame:
+    """Events as a stream of Parquet files, a few files a trigger; ``path`` is a folder of them, or one file."""
+    schema = spark.read.parquet(path).schema
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    reader = spark.readStream.schema(schema).option("maxFilesPerTrigger", files)
+    if place.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).getFileStatus(place).isFile():
+        return reader.option("pathGlobFilter", place.getName()).parquet(place.getParent().toString())
+    return reader.parquet(path)
 
 
 def symbol_counts(events: DataFrame, window: str = "1 hour", slide: str | None = None, late: str = "2 hours") -> DataFrame:
@@ -34,19 +39,49 @@ def bigrams_batch(events: DataFrame, window: str = "1 day") -> DataFrame:
 
 
 def bigrams_stream(events: DataFrame, late: str = "2 hours") -> DataFrame:
-    """``user_id, ts, prev, next`` on a stream: each user's last symbol is kept as state; a batch's events are put in order first."""
+    """``user_id, ts, prev, next`` on a stream: events wait as state until the watermark has passed them, and are then paired in order.
+
+    An event that comes late by less than the watermark's delay finds its place, in whatever batch it comes; what
+    is later still is dropped, and what no watermark has passed yet goes on waiting.
+    """
     import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    columns = ["us", "event_id", "next"]
 
     def follow(key, frames, state):
-        held = state.get[0] if state.exists else None
-        rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
-        prev = [held, *rows["next"][:-1]]
-        state.update((rows["next"].iloc[-1],))
-        out = pd.DataFrame({"user_id": key[0], "ts": rows["ts"].to_numpy(), "prev": prev, "next": rows["next"].to_numpy()})
+        last, *held = state.get if state.exists else (None, [], [], [])
+        waiting = pd.DataFrame(dict(zip(columns, map(list, held), strict=True)))
+        if not state.hasTimedOut:
+            waiting = pd.concat([waiting, *(f[columns] for f in frames)])
+        mark = state.getCurrentWatermarkMs() * 1000
+        waiting = waiting.sort_values(columns[:2])
+        ready, rest = waiting[waiting["us"] <= mark], waiting[waiting["us"] > mark]
+        prev = [last, *ready["next"][:-1]] if len(ready) else []
+        state.update((ready["next"].iloc[-1] if len(ready) else last, *([int(x) for x in rest[c]] if c != "next" else list(rest[c]) for c in columns)))
+        if len(rest):
+            state.setTimeoutTimestamp(int(rest["us"].iloc[0]) // 1000 + 1)
+        out = pd.DataFrame({"user_id": key[0], "us": ready["us"].to_numpy(), "prev": prev, "next": ready["next"].to_numpy()})
         yield out[out["prev"].notna()]
 
-    rows = events.select("user_id", "event_id", F.col("ts").cast("timestamp").alias("ts"), F.col("event_type").alias("next")).where("next is not null").withWatermark("ts", late)
-    return rows.groupBy("user_id").applyInPandasWithState(follow, "user_id long, ts timestamp, prev string, next string", "last string", "append", "NoTimeout")
+    rows = events.select("user_id", "event_id", F.col("ts").cast("timestamp").alias("ts"), F.col("event_type").alias("next")).where("next is not null").withWatermark("ts", late).withColumn("us", F.unix_micros("ts"))
+    state = "last string, us array<long>, ids array<long>, names array<string>"
+    pairs = rows.groupBy("user_id").applyInPandasWithState(follow, "user_id long, us long, prev string, next string", state, "append", GroupStateTimeout.EventTimeTimeout)
+    return pairs.select("user_id", F.timestamp_micros("us").alias("ts"), "prev", "next")
+
+
+def run_to_files(stream: DataFrame, folder: str, mode: str = "complete") -> DataFrame:
+    """Runs a stream over what is there and returns its result, written by the executors; in complete mode the last batch's table."""
+    spark, written = stream.sparkSession, []
+
+    def keep(batch: DataFrame, i: int) -> None:
+        path = f"{folder}/batch-{i}"
+        batch.write.mode("overwrite").parquet(path)
+        written.append(path)
+
+    query = stream.writeStream.outputMode(mode).foreachBatch(keep).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(*(written[-1:] if mode == "complete" else written))
 
 
 def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
