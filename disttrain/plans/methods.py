@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import automaton, compact, decode, distributed, measures, ngrams, semiring, sentence_em, spectral
-from ..operators.hmm import Hmm, collapse_tags, hmm_arcs
+from ..operators import automaton, compact, decode, distributed, families, measures, ngrams, relational, replicated, semiring, sentence_em, spectral
+from ..operators.hmm import Hmm, collapse_tags, hmm_arcs, init_hmm, tagged_counts
 from ..operators.lm import estimate_backoff
 from ..sources import corpus
 from ..sources.storage import load, settle, shared_dir
@@ -113,8 +114,8 @@ def _composed(spark, d):
 
 def _logprob(spark, d):
     s = _ids(corpus.events(spark, d), "user_id")
-    out = automaton.sentence_logprob(workloads.language_model(s, 2, 1), s)
-    return out.select("seq_id", "words", F.round("logprob", 4).alias("logprob"))
+    out = automaton.sentence_logprob(workloads.language_model(s, 3, 3), s)
+    return out.select("seq_id", "words", F.round("logprob", 4).alias("logprob"), "unseen")
 
 
 def _sampled(spark, d):
@@ -205,7 +206,7 @@ def _transition_counts(spark, d):
 
 
 def _trained(spark, d, how):
-    lm = _lm(spark, d, order=2)
+    lm = _lm(spark, d)
     m = compact.collect(lm)
     log = how(m, workloads.start_model(m.words, _TAGS), _sentences(lm))[2]
     return spark.createDataFrame([(r["iteration"], round(float(r["bound"]), 6)) for r in log], "iteration int, bound double")
@@ -217,15 +218,15 @@ def _trace(how) -> Query:
 
 def _gradients(spark, d):
     """Largest distance of each gradient from the one-hop form, after each block's constant is taken off."""
-    lm = _lm(spark, d, order=2)
+    lm = _lm(spark, d)
     m = compact.collect(lm)
     hmm = workloads.start_model(m.words, _TAGS)
     phi = compact.init_phi(m, hmm)
     flat = lambda g: g - g.mean(axis=1, keepdims=True)
     want = flat(compact.gradient(m, phi, hmm))
     tagged = semiring.tagged_machine(m, phi, hmm)
-    rows = [(how, round(float(np.abs(flat(semiring.gradient(tagged, phi.shape, how)) - want).max()), 6)) for how in ("semiring", "two_part", "backprop")]
-    return spark.createDataFrame(rows, "method string, distance double")
+    found = {how: semiring.gradient(tagged, phi.shape, how) for how in ("semiring", "two_part", "backprop")} | {"implicit": families.implicit_gradient(m, phi, hmm)[0]}
+    return spark.createDataFrame([(how, round(float(np.abs(flat(g) - want).max()), 6)) for how, g in found.items()], "method string, distance double")
 
 
 def _objectives(spark, d, most_symbols: int = 2_000_000):
@@ -249,6 +250,8 @@ def _objectives(spark, d, most_symbols: int = 2_000_000):
         "matched_bound": compact.matched_bound(m, compact.e_step_matched(m, hmm), hmm),
         "one_tag_bound": compact.lower_bound(m, compact.e_step_parallel(m, compact.init_phi(m, hmm), hmm), hmm)["bound"],
     }
+    value["matched_gap"] = measures.variational_gap(value["expectation_of_log"], value["matched_bound"])
+    value["one_tag_gap"] = measures.variational_gap(value["expectation_of_log"], value["one_tag_bound"])
     return spark.createDataFrame([(k, round(float(v), 6)) for k, v in value.items()], "objective string, value double")
 
 
@@ -261,8 +264,292 @@ def _marginals(spark, d):
     return measures.marginal_error(_phi(spark, d, 1)).select(F.round("marginal_error", 9).alias("marginal_error"))
 
 
-def _ambiguity(spark, d):
-    return measures.window_ambiguity(_phi(spark, d)).select(F.round("entropy", 6).alias("entropy"), F.round("ambiguous", 6).alias("ambiguous"))
+# -- one step from the fixed model, which SQL follows
+
+
+def _fixed_tables(spark, d, name: str = "events"):
+    """Tables of a corpus' automaton, the fixed model's emissions, the arcs tagged by them and their flows."""
+    lm = _lm(spark, d, name)
+    tables = distributed.prepare(lm)
+    hmm = _fixed(sorted(r.word for r in tables.arcs.select("word").distinct().collect()))
+    emis = spark.createDataFrame([(w, [float(x) for x in hmm.emis[:, j]]) for j, w in enumerate(hmm.words)], "word string, e array<double>")
+    total = F.expr("aggregate(e, 0D, (x, y) -> x + y)")
+    phi = settle(tables.arcs.join(emis, "word").select(*tables.arcs.columns, F.transform("e", lambda x: x / total).alias("phi")))
+    return lm, hmm, emis, tables, phi, settle(distributed.tag_flows(tables, phi, 2))
+
+
+def _by_tag(phi: DataFrame, value: F.Column, name: str) -> DataFrame:
+    each = phi.select("hist", "word", "mass", F.posexplode("phi").alias("t", "p"))
+    return each.select("hist", "word", F.when(F.col("t") == 0, "A").otherwise("B").alias("tag"), F.round(value, 6).alias(name))
+
+
+def _one_step(spark, d):
+    _, _, emis, tables, _, flows = _fixed_tables(spark, d)
+    return distributed.update_blocks(tables, flows, emis, _TRANS)
+
+
+def _step_blocks(spark, d):
+    return _by_tag(_one_step(spark, d), F.col("p"), "q")
+
+
+def _step_bound(spark, d):
+    """The bound and its parts before and after one parallel step."""
+    _, _, emis, tables, phi, flows = _fixed_tables(spark, d)
+    new = settle(distributed.update_blocks(tables, flows, emis, _TRANS))
+    rows = []
+    for i, (p, f) in enumerate(((phi, flows), (new, settle(distributed.tag_flows(tables, new, 2))))):
+        part = distributed.bound_parts(p, f, emis, _TRANS)[0]
+        rows.append((i, *(round(float(part[c]), 6) for c in ("bound", "transition", "emission", "entropy"))))
+    return spark.createDataFrame(rows, "step int, bound double, transition double, emission double, entropy double")
+
+
+def _step_counts(spark, d):
+    lm, hmm, emis, _, _, _ = _fixed_tables(spark, d)
+    n = _sentences(lm)
+    phi = distributed.variational_em(lm, hmm.tags, n, iters=1, start=(_TRANS, emis))[2]
+    flat = phi.select("word", "mass", F.posexplode("phi").alias("t", "p"))
+    return flat.groupBy("word", "t").agg(F.round(n * F.sum(F.col("mass") * F.col("p")), 3).alias("expected"))
+
+
+def _step_ambiguity(spark, d):
+    out = measures.window_ambiguity(_one_step(spark, d))
+    return out.select(F.round("entropy", 6).alias("entropy"), F.round("ambiguous", 6).alias("ambiguous"))
+
+
+def _step_tagger(spark, d):
+    return decode.fast_tag(_ids(corpus.events(spark, d), "user_id"), _one_step(spark, d), ["A", "B"], 3)
+
+
+def _step_gradient(spark, d):
+    """Derivatives of the bound at the fixed model, less each block's mean, in arrays."""
+    lm, hmm, _, _, _, _ = _fixed_tables(spark, d)
+    m = compact.collect(lm)
+    phi = compact.init_phi(m, hmm)
+    g = compact.gradient(m, phi, hmm)
+    g -= g.mean(axis=1, keepdims=True)
+    rows = [(m.names[s], m.words[w], tag, round(float(x), 6)) for s, w, row in zip(m.src, m.word, g, strict=True) for tag, x in zip("AB", row, strict=True)]
+    return spark.createDataFrame(rows, "hist string, word string, tag string, slope double")
+
+
+def _expected_value(spark, d):
+    """The bound at the fixed model by sweeps of pairs over the tagged machine as a table."""
+    lm, hmm, _, _, _, _ = _fixed_tables(spark, d, "lineitem")
+    m = compact.collect(lm)
+    g = semiring.tagged_machine(m, compact.init_phi(m, hmm), hmm)
+    arcs = spark.createDataFrame([(int(s), int(t), float(k), float(v)) for s, t, k, v in zip(g.src, g.dst, g.k, g.v, strict=True)], "src long, dst long, k double, v double")
+    return spark.createDataFrame([(round(semiring.expected_value_table(arcs, g.start, g.final, sweeps=200, every=6), 4),)], "bound double")
+
+
+def _tagger_machine(spark, d):
+    """The automaton composed with the fixed model's tagger: the tagged automaton."""
+    lm, hmm, _, _, phi, _ = _fixed_tables(spark, d)
+    arcs = lm.arcs.where("dest is not null").select(F.col("hist").alias("src"), F.col("dest").alias("dst"), "word", "k")
+    q = families.q_machine(phi.join(arcs.select(F.col("src").alias("hist"), F.col("dst").alias("dest"), "word"), ["hist", "word"]), hmm.tags)
+    return families.composed_tagger(arcs, q).select("src", "dst", "word", "tag", F.round("k", 9).alias("k"))
+
+
+def _tagged_marginals(spark, d):
+    """Tags summed out of the tagged automaton."""
+    phi = _fixed_tables(spark, d)[4]
+    return phi.select("hist", "word", F.round(F.col("k") * F.expr("aggregate(phi, 0D, (x, y) -> x + y)"), 6).alias("k"))
+
+
+def _decoded_fixed(how: str) -> Query:
+    return lambda spark, d: sentence_em.tag(_ids(corpus.events(spark, d), "user_id"), _fixed(_event_words(spark, d)), how)
+
+
+def _exact_objectives(spark, d):
+    """Expectation of the log and log of the expectation under the fixed model, over the events as parallel paths."""
+    hmm = _fixed(_event_words(spark, d))
+    s = _ids(corpus.events(spark, d), "user_id")
+    rows = corpus.dedup_sentences(s).orderBy("words").collect()
+    m = compact.union_machine([list(r.words) for r in rows], hmm.words, [r.mult for r in rows])
+    return spark.createDataFrame([("expectation_of_log", round(sentence_em.loglik(s, hmm).agg(F.avg("loglik")).first()[0], 4)), ("log_of_expectation", round(semiring.log_expected_likelihood(m, hmm), 4))], "objective string, value double")
+
+
+def _own_bounds(spark, d):
+    """Each sequence bounded by a tagger that knows each symbol alone, beside its likelihood."""
+    hmm = _fixed(_event_words(spark, d))
+    even = Hmm(hmm.words, hmm.tags, np.array([[1 / 3] * 3, [1 / 3] * 3, [0.5, 0.5, 0.0]]), hmm.emis, hmm.allowed)
+    out = sentence_em.sentence_bounds(_ids(corpus.events(spark, d), "user_id"), hmm, even)
+    return out.select("seq_id", F.round("bound", 4).alias("bound"), F.round("exact", 4).alias("exact"))
+
+
+def _concatenated(spark, d):
+    """Expected words and tags of the events as one long string."""
+    hmm = _fixed(_event_words(spark, d))
+    y = sentence_em.concatenated_counts(corpus.events(spark, d), hmm, 4)[2]
+    return spark.createDataFrame([(w, tag, round(float(y[i, j]), 3)) for i, tag in enumerate(hmm.tags) for j, w in enumerate(hmm.words)], "word string, tag string, expected double")
+
+
+def _unknown_words(spark, d):
+    """Held-out likelihood of the fixed model with an unknown symbol, which the most frequent event is here."""
+    words = _event_words(spark, d)
+    hmm = _fixed(words[1:] + [corpus.UNKNOWN])
+    out = measures.heldout_loglik(_ids(corpus.events(spark, d), "user_id"), hmm)
+    return out.select("sentences", "words", F.round("loglik", 3).alias("loglik"))
+
+
+def _role_taggers(spark, d):
+    """Taggers read off tagged turns, scored on the same turns: by symbol, by pair with its one tagging, by window."""
+    r = corpus.roles(spark, d)
+    gold = workloads.role_pairs(spark, d).withColumnRenamed("tag", "gold")
+    majority = decode.majority_tags(gold.withColumnRenamed("gold", "tag"))
+    found = {"majority": gold.join(majority, "word", "left")}
+    tags = sorted(x[0] for x in gold.select("gold").distinct().collect())
+    local = decode.local_classifier(r, 2)
+    share = [F.coalesce(F.max(F.when(F.col("tag") == k, F.col("p"))), F.lit(0.0)) for k in tags]
+    phi = local.groupBy("hist", "word").agg(F.array(*share).alias("phi"))
+    fast = decode.fast_tag(r.select(F.col("conv_id").alias("seq_id"), "words"), phi, tags, 2)
+    found["local_classifier"] = gold.join(fast.select("seq_id", "pos", "tag"), ["seq_id", "pos"], "left")
+    one = _one_tagging(spark, d)
+    pair = gold.join(r.select(F.col("conv_id").alias("seq_id"), "words"), "seq_id").withColumn("gram", F.expr("if(pos = 0, array_join(slice(words, 1, 2), ' '), array_join(slice(words, pos, 2), ' '))"))
+    pair = pair.join(one, "gram", "left").withColumn("tag", F.expr("if(pos = 0, split(tags, ' ')[0], split(tags, ' ')[1])"))
+    found["one_tagging"] = pair
+    rows = [x.agg(F.lit(how).alias("method"), F.sum(F.when(F.col("tag") == F.col("gold"), 1).otherwise(0)).cast("long").alias("correct"), F.count("*").alias("total")) for how, x in found.items()]
+    return rows[0].unionByName(rows[1]).unionByName(rows[2])
+
+
+def _supervised(spark, d):
+    """EM from a start that tagged turns give: likelihood rises from there, accuracy need not."""
+    r = corpus.roles(spark, d)
+    gold, hmm = workloads.role_pairs(spark, d), _roles_start(spark, d)
+    hmm = init_hmm(hmm.words, hmm.tags, how="supervised", counts=tagged_counts(r, hmm.words, hmm.tags))
+    s, rows = _ids(r, "conv_id"), []
+
+    def note(i: int, model: Hmm) -> None:
+        hit = measures.tag_accuracy(sentence_em.tag(s, model), gold).first()
+        rows.append((i, round(sentence_em.loglik(s, model).agg(F.sum("loglik")).first()[0], 4), hit.correct, hit.total))
+
+    note(-1, hmm)
+    sentence_em.sentence_em(s, hmm, 4, each=note)
+    return spark.createDataFrame(rows, "iteration int, loglik double, correct long, total long")
+
+
+def _corpora(spark, d):
+    """Training on the distributions of the other symbol corpora, at the order of text."""
+    rows = []
+    for name in ("lineitem", "orders", "parts"):
+        lm = _lm(spark, d, name, 5)
+        r = replicated.replicate(lm, len(_TAGS))
+        log = replicated.variational_em(r, workloads.start_model(r.words, _TAGS), _sentences(lm), 3)[1]
+        rows += [(name, x["iteration"], round(float(x["bound"]), 5)) for x in log]
+    return spark.createDataFrame(rows, "corpus string, iteration int, bound double")
+
+
+def _ablations(spark, d):
+    """Orders, cutoffs and estimators: arcs kept, and the bound and held-out likelihood that training reaches."""
+    train, held = corpus.split(corpus.lineitem(spark, d), 0.1)
+    train, held, rows = settle(train), settle(_ids(held, "l_orderkey")), []
+    for order, cutoff, kind in ((2, 3, "residual"), (3, 3, "residual"), (4, 3, "residual"), (5, 3, "residual"), (5, 20, "residual"), (3, 3, "leftover"), (3, 3, "absolute"), (3, 3, "witten_bell")):
+        lm = workloads.language_model(train, order, cutoff, kind)
+        m = compact.collect(lm)
+        hmm, _, log = compact.variational_em(m, workloads.start_model([*m.words, corpus.UNKNOWN], _TAGS), 1e4, 5)
+        rows.append((order, cutoff, kind, len(m.k), round(float(log[-1]["bound"]), 4), round(measures.heldout_loglik(held, hmm).first().per_word, 4)))
+    return spark.createDataFrame(rows, "max_n int, cutoff int, estimator string, arcs long, bound double, per_word double")
+
+
+def _encoded(spark, d):
+    """Event sequences in the numbers of their vocabulary."""
+    s = _ids(corpus.events(spark, d), "user_id")
+    return corpus.encode(s, corpus.vocab(s)).select("seq_id", F.array_join("wids", " ").alias("wids"))
+
+
+# -- wider, later, longer and smaller families
+
+
+def _traces(runs: Callable) -> Query:
+    """Bounds by variant and iteration of what ``runs`` trains on the events' automaton."""
+
+    def run(spark, d):
+        lm = _lm(spark, d)
+        m = compact.collect(lm)
+        rows = [(name, r["iteration"], round(float(r["bound"]), 6)) for name, log in runs(m, workloads.start_model(m.words, _TAGS), _sentences(lm)) for r in log]
+        return spark.createDataFrame(rows, "variant string, iteration int, bound double")
+
+    return run
+
+
+def _delays(m, hmm, n):
+    for delay in (0, 1, 2):
+        yield f"delay {delay}", compact.variational_em(families.with_memory(m, delay, delay), hmm, n, 3)[2]
+
+
+def _widths(m, hmm, n):
+    for words in (0, 3, 4):
+        yield f"memory {words}", compact.variational_em(families.with_memory(m, words), hmm, n, 3)[2]
+
+
+def _ranks(m, hmm, n):
+    for rank in (1, 2):
+        yield f"rank {rank}", families.low_rank_em(m, hmm, n, rank, 5)[2]
+
+
+def _orders(m, hmm, n):
+    for n_q, n_p in ((1, 2), (2, 2), (1, 3), (2, 3)):
+        start = families.HigherHmm.begin(m.words, ["A", "B"], n_p - 1)
+        yield f"n_q {n_q}, n_p {n_p}", families.general_em(m, start, n, n_q, 2)[2]
+
+
+def _series(m, hmm, n):
+    """Parallel blocks beside a series that brings the future up to date after each state, from one start and model."""
+    a = b = compact.init_phi(m, hmm)
+    rows: dict[str, list] = {"parallel": [], "series": []}
+    for i in range(4):
+        a, b = compact.e_step_parallel(m, a, hmm), families.e_step_series(m, b, hmm)
+        for name, phi in (("parallel", a), ("series", b)):
+            rows[name].append({"iteration": i, "bound": compact.lower_bound(m, phi, hmm)["bound"]})
+    return rows.items()
+
+
+def _drop_in(spark, d):
+    """EM on the automaton taken for one uncertain sentence: the log of the expectation rises, the expectation of the log need not."""
+    hmm = _roles_start(spark, d)
+    kinds = corpus.dedup_sentences(corpus.roles(spark, d)).orderBy("words").collect()
+    m = compact.union_machine([list(r.words) for r in kinds], hmm.words, [r.mult for r in kinds])
+    log = semiring.drop_in_em(m, hmm, 5)
+    return spark.createDataFrame([(r["iteration"], round(float(r["log_of_expectation"]), 4), round(float(r["expectation_of_log"]), 4)) for r in log], "iteration int, log_of_expectation double, expectation_of_log double")
+
+
+def _table_optimisers(spark, d):
+    """Bounds on tables: parallel steps, damped, guarded, and both ascents, from one start."""
+    lm = _lm(spark, d)
+    n, tables = _sentences(lm), distributed.prepare(lm)
+    variants = {"parallel": {}, "damped": {"damping": 0.5}, "guarded": {"guard": 2}, "two tags": {"max_tags": 2}, "softmax": {"how": "softmax"}, "projected": {"how": "projected", "step": 0.5}}
+    rows = []
+    for name, options in variants.items():
+        log = distributed.variational_em(lm, _TAGS, n, iters=2, tables=tables, **options)[3]
+        rows += [(name, r["iteration"], round(float(r["bound"]), 6), round(float(r["map"]), 3)) for r in log]
+    return spark.createDataFrame(rows, "variant string, iteration int, bound double, map double")
+
+
+def _replicated(spark, d):
+    """The pass over stored arcs with broadcast states: the same training as in arrays."""
+    lm = _lm(spark, d)
+    r = replicated.replicate(lm, len(_TAGS))
+    log = replicated.variational_em(r, workloads.start_model(r.words, _TAGS), _sentences(lm), 5)[1]
+    return spark.createDataFrame([(x["iteration"], round(float(x["bound"]), 6), round(float(x["map"]), 3)) for x in log], "iteration int, bound double, map double")
+
+
+def _from_saved(spark, d):
+    """Training with the corpus out of reach: from a stored n-gram table alone."""
+    path = f"{shared_dir(spark)}/saved-ngrams-{uuid.uuid4().hex}"
+    ngrams.save_ngrams(ngrams.prune_by_count(ngrams.count_ngrams(corpus.events(spark, d), 3), 3), path)
+    return _trained_on(spark, ngrams.from_ngram_table(spark, path), 3)
+
+
+def _from_merged(spark, d):
+    """Training on the pairs of three domains, counted together."""
+    talk = corpus.sentences(load(spark, d, "conversations"), key="conv_id")
+    g = ngrams.merge_ngrams([(ngrams.count_ngrams(corpus.documents(spark, d), 2), 2), (ngrams.count_ngrams(corpus.pages(spark, d), 2), 1), (ngrams.count_ngrams(talk, 2), 1)])
+    return _trained_on(spark, settle(g), 2)
+
+
+def _trained_on(spark, g: DataFrame, order: int) -> DataFrame:
+    lm = estimate_backoff(g, "residual", order)
+    r = replicated.replicate(lm, len(_TAGS))
+    log = replicated.variational_em(r, workloads.start_model(r.words, _TAGS), _sentences(lm), 3)[1]
+    return spark.createDataFrame([(x["iteration"], round(float(x["bound"]), 5)) for x in log], "iteration int, bound double")
 
 
 def _sizes(spark, d):
@@ -289,23 +576,44 @@ def _stamp(df: DataFrame, *names: str) -> DataFrame:
     return df.select(*(F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c) if c in names else F.col(c) for c in df.columns))
 
 
+def _streamed(spark, make: Callable[[DataFrame], DataFrame], d: str, *names: str) -> DataFrame:
+    """What a query over the events as a stream of files gives once all files are read."""
+    stream = make(bigrams.event_stream(spark, f"{d}/events.parquet"))
+    return _stamp(bigrams.run_to_files(stream, f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"), *names)
+
+
 def _windows(window: str, slide: str | None) -> Query:
-    return lambda spark, d: _stamp(bigrams.symbol_counts(load(spark, d, "events"), window, slide), "start")
+    return lambda spark, d: _streamed(spark, lambda e: bigrams.symbol_counts(e, window, slide), d, "start")
 
 
 def _sessions(spark, d):
-    return _stamp(bigrams.session_counts(load(spark, d, "events")), "start", "end")
+    return _streamed(spark, bigrams.session_counts, d, "start", "end")
+
+
+def _last_view(spark, d):
+    """Each purchase with the time of the user's last view before it."""
+    e = load(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
+    out = relational.asof_join(e.where("event_type = 'purchase'"), e.where("event_type = 'view'").select("user_id", "ts", F.col("ts").alias("seen")), "user_id", "ts", "seen", "last_view")
+    return _stamp(out.select("event_id", "last_view"), "last_view")
+
+
+def _in_sessions(spark, d):
+    """Purchases with the start of the session that holds them, by an interval join."""
+    e = load(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
+    sessions = bigrams.session_counts(e).select("user_id", F.col("start").alias("session"), F.unix_seconds("start").alias("b"), F.unix_seconds("end").alias("e"))
+    bought = e.where("event_type = 'purchase'").withColumn("s", F.unix_seconds(F.col("ts").cast("timestamp")))
+    out = relational.interval_join(bought, sessions, "user_id", F.col("s"), F.col("b"), F.col("e"), 3600)
+    return _stamp(out.select("event_id", "session"), "session")
 
 
 def queries() -> dict[str, Query]:
-    n = 2
     return {
         "dedup_sentences_documents": _merged_sentences,
         "split_sizes_documents": _split_sizes,
         "compression_orders_documents": _compression_by_order(3),
         "compression_orders_documents_order5": _compression_by_order(5),
-        "ngram_counts_parts": lambda spark, d: ngrams.count_ngrams(corpus.parts(spark, d), n),
-        "ngram_counts_pages": lambda spark, d: ngrams.count_ngrams(corpus.pages(spark, d), n),
+        "ngram_counts_parts": lambda spark, d: ngrams.count_ngrams(corpus.parts(spark, d), 5),
+        "ngram_counts_pages": lambda spark, d: ngrams.count_ngrams(corpus.pages(spark, d), 5),
         "lm_from_saved_ngrams": _saved_table,
         "isolated_ngrams_events": _isolated,
         "collapsed_tag_counts": _collapsed,
@@ -333,7 +641,40 @@ def queries() -> dict[str, Query]:
         "gradient_methods": _gradients,
         "objective_values": _objectives,
         "marginal_error_events": _marginals,
-        "window_ambiguity_events": _ambiguity,
+        "window_ambiguity_events": _step_ambiguity,
+        "vem_one_step_events": _step_blocks,
+        "vem_one_step_bound_events": _step_bound,
+        "vem_one_step_counts_events": _step_counts,
+        "fast_tag_fixed_events": _step_tagger,
+        "gradient_fixed_events": _step_gradient,
+        "expected_value_lineitem": _expected_value,
+        "tagger_machine_events": _tagger_machine,
+        "tagged_marginals_events": _tagged_marginals,
+        "viterbi_fixed_events": _decoded_fixed("viterbi"),
+        "posterior_fixed_events": _decoded_fixed("posterior"),
+        "exact_objectives_events": _exact_objectives,
+        "sequence_bounds_events": _own_bounds,
+        "concatenated_counts_events": _concatenated,
+        "sentence_loglik_sql_events": lambda spark, d: sentence_em.loglik_sql(_ids(corpus.events(spark, d), "user_id"), _fixed(_event_words(spark, d))).select("seq_id", "words", F.round("loglik", 4).alias("loglik")),
+        "supervised_start_roles": _supervised,
+        "vem_corpora": _corpora,
+        "ablation_training_lineitem": _ablations,
+        "encoded_events": _encoded,
+        "unknown_words_events": _unknown_words,
+        "role_taggers": _role_taggers,
+        "vem_delay_trace": _traces(_delays),
+        "vem_memory_trace": _traces(_widths),
+        "vem_low_rank_trace": _traces(_ranks),
+        "vem_tag_orders_trace": _traces(_orders),
+        "vem_series_trace": _traces(_series),
+        "em_drop_in_trace": _drop_in,
+        "vem_table_optimisers": _table_optimisers,
+        "vem_replicated_trace": _replicated,
+        "vem_from_saved_ngrams": _from_saved,
+        "vem_merged_domains": _from_merged,
+        "asof_view_events": _last_view,
+        "interval_sessions_events": _in_sessions,
+        "ngram_counts_documents_en": lambda spark, d: ngrams.count_ngrams(corpus.documents(spark, d, "en"), 2),
         "machine_size_lineitem": _sizes,
         "tagger_agreement_events": _agreement,
         "stream_tumbling_events": _windows("1 hour", None),
@@ -363,11 +704,51 @@ def oracle_sql() -> dict[str, str]:
         ph as (select hist, array_to_string(string_split(hist, ' ')[2:], ' ') as dest, 1 - sum(k) as k from l group by 1 having 1 - sum(k) > 1e-12),
         sh as (select ph.hist, l.word, ph.k as pk, l.k as lk from ph join l on l.hist = ph.dest where ph.dest <> '' and exists (select 1 from l x where x.hist = ph.hist and x.word = l.word)),
         sc as (select ph.hist, any_value(ph.k) / (1 - sum(lk)) as k from ph join sh using (hist) group by 1)"""
+    fixed = sql.fixed_model()
+    parts = lambda arcs, flows, i: f"select {i} as step, round(transition + emission + entropy, 6) as bound, round(transition, 6) as transition, round(emission, 6) as emission, round(entropy, 6) as entropy from ({sql.bound(arcs, flows)})"
+    paired = lambda a, b, name, rows: f"select hist, word, 'A' as tag, round({a}, 6) as {name} from {rows} union all select hist, word, 'B', round({b}, 6) from {rows}"
+    walk = f"""{_LATTICE}, vt as (select user_id, i, m, ln(0.6::double) + ln(ea) as a, ln(0.4::double) + ln(eb) as b, 'A' as pa, 'B' as pb from e where i = 1
+      union all select e.user_id, e.i, e.m, greatest(x.a + ln(0.7::double), x.b + ln(0.3::double)) + ln(e.ea), greatest(x.a + ln(0.2::double), x.b + ln(0.6::double)) + ln(e.eb),
+        case when x.a + ln(0.7::double) >= x.b + ln(0.3::double) then x.pa else x.pb end || 'A', case when x.a + ln(0.2::double) >= x.b + ln(0.6::double) then x.pa else x.pb end || 'B' from vt x join e on e.user_id = x.user_id and e.i = x.i + 1),
+      path as (select user_id, case when a >= b then pa else pb end as p from vt where i = m)"""
+    known = "(select word, row_number() over (order by word) - 1 as r, count(*) over () as n from (select distinct unnest(w) as word from s))"
+    unknown = f"with recursive {_LATTICE}".replace("v as (select word, row_number() over (order by word) as j, count(*) over () as n from (select distinct unnest(w) as word from s))", f"v as (select word, case when r = 0 then n else r end as j, n from {known})")
+    roles = f"""with {sql.ROLES}, x as (select conv_id, turn, tag, word, row_number() over w as i, coalesce(lag(word) over w, '<s>') as hist, lag(word) over w || ' ' || word as gram, lag(tag) over w || ' ' || tag as tags, lead(word) over w as next from r window w as (partition by conv_id order by turn, word, tag)),
+        mt as (select word, arg_min(tag, {{'c': -c, 't': tag}}) as best from (select word, tag, count(*) as c from x group by 1, 2) group by 1),
+        lt as (select hist, word, arg_min(tag, {{'c': -c, 't': tag}}) as best from (select hist, word, tag, count(*) as c from x group by 1, 2, 3) group by 1, 2),
+        ot as (select gram, arg_min(tags, {{'c': -c, 't': tags}}) as tags from (select gram, tags, count(*) as c from x where gram is not null group by 1, 2) group by 1),
+        oo as (select x.tag, case when x.i = 1 then string_split(ot.tags, ' ')[1] else string_split(ot.tags, ' ')[2] end as best from x left join ot on ot.gram = case when x.i = 1 then x.word || ' ' || x.next else x.gram end)"""
+    score = lambda how, rows: f"select '{how}' as method, cast(sum(case when tag = best then 1 else 0 end) as bigint) as correct, count(*) as total from {rows}"
     return {
+        "vem_one_step_events": f"with {fixed} {paired('pa', 'pb', 'q', 'f1')}",
+        "vem_one_step_bound_events": f"with {fixed} {parts('f0', 's0', 0)} union all {parts('f1', 's1', 1)}",
+        "vem_one_step_counts_events": f"with {fixed} select word, 0 as t, round((select n from n) * sum(mass * pa), 3) as expected from f1 group by 1 union all select word, 1, round((select n from n) * sum(mass * pb), 3) from f1 group by 1",
+        "window_ambiguity_events": f"with {fixed} select round(-sum(mass * (pa * ln(pa) + pb * ln(pb))) / sum(mass), 6) as entropy, round(sum(case when least(pa, pb) > 0.05 then mass else 0 end) / sum(mass), 6) as ambiguous from f1",
+        "fast_tag_fixed_events": f"""with {fixed}, w as (select user_id, list_concat(['<s>'], w) as w from ({sql.WORDS['events']})), pos as (select user_id, i, w[i] as word, w from (select user_id, w, unnest(range(2, len(w) + 1)) as i from w)),
+            tried as (select user_id, i, word, array_to_string(w[i - l:i - 1], ' ') as hist, l from pos, (select unnest([1, 2]) as l) where l <= i - 1)
+            select user_id as seq_id, cast(i - 2 as integer) as pos, c.word, arg_max(case when pa >= pb then 'A' else 'B' end, l) as tag from tried c join f1 using (hist, word) group by 1, 2, 3""",
+        "gradient_fixed_events": f"with {fixed}, gr as (select hist, word, mass * ((la - ln(pa)) - (lb - ln(pb))) / 2 as g from lo) {paired('g', '-g', 'slope', 'gr')}",
+        "expected_value_lineitem": f"with {sql.fixed_model('lineitem')} select round(transition + emission + entropy, 4) as bound from ({sql.bound('f0', 's0')})",
+        "tagger_machine_events": f"with {fixed} select hist as src, dest as dst, word, 'A' as tag, round(k * pa, 9) as k from f0 union all select hist, dest, word, 'B', round(k * pb, 9) from f0",
+        "tagged_marginals_events": f"with {flow} select a.hist, word, round(use / visits, 6) as k from a join v using (hist) where word <> '</s>'",
+        "viterbi_fixed_events": f"with recursive {walk} select e.user_id as seq_id, cast(e.i - 1 as integer) as pos, e.word, substr(p, cast(e.i as integer), 1) as tag from e join path using (user_id)",
+        "posterior_fixed_events": f"with recursive {_LATTICE}{_BACK} select e.user_id as seq_id, cast(e.i - 1 as integer) as pos, e.word, case when f.a * r.a >= f.b * r.b then 'A' else 'B' end as tag from f join r on r.user_id = f.user_id and r.i = f.i join e on e.user_id = f.user_id and e.i = f.i",
+        "exact_objectives_events": f"with recursive {_LATTICE} select 'expectation_of_log' as objective, round(avg(ln(z)), 4) as value from z union all select 'log_of_expectation', round(ln(avg(z)), 4) from z",
+        "sequence_bounds_events": f"""with recursive {_LATTICE}, q as (select user_id, i, m, ea, eb, ea / (ea + eb) as a, eb / (ea + eb) as b from e), pr as (select q.*, lag(a) over w as la, lag(b) over w as lb from q window w as (partition by user_id order by i)),
+            bd as (select user_id, sum(a * ln(ea) + b * ln(eb) - a * ln(a) - b * ln(b) + case when i = 1 then a * ln(0.6::double) + b * ln(0.4::double) else la * (a * ln(0.7::double) + b * ln(0.2::double)) + lb * (a * ln(0.3::double) + b * ln(0.6::double)) end + case when i = m then ln(0.1::double) else 0 end) as bound from pr group by 1)
+            select user_id as seq_id, round(bound, 4) as bound, round(ln(z), 4) as exact from bd join z using (user_id)""",
+        "concatenated_counts_events": f"with recursive {_LATTICE}{_BACK}, y as (select e.word, f.a * r.a / z.z as a, f.b * r.b / z.z as b from f join r on r.user_id = f.user_id and r.i = f.i join z on z.user_id = f.user_id join e on e.user_id = f.user_id and e.i = f.i) select word, 'A' as tag, round(sum(a), 3) as expected from y group by 1 union all select word, 'B', round(sum(b), 3) from y group by 1",
+        "unknown_words_events": f"{unknown} select count(*) as sentences, cast(sum(m) as bigint) as words, round(sum(ln(z)), 3) as loglik from z",
+        "role_taggers": f"{roles} {score('majority', '(select x.tag, best from x left join mt using (word))')} union all {score('local_classifier', '(select x.tag, best from x left join lt using (hist, word))')} union all {score('one_tagging', 'oo')}",
+        "asof_view_events": "select p.event_id, strftime(v.ts, '%Y-%m-%d %H:%M:%S') as last_view from (select * from events where event_type = 'purchase') p asof left join (select user_id, ts from events where event_type = 'view') v on p.user_id = v.user_id and p.ts >= v.ts",
+        "interval_sessions_events": "with x as (select *, case when ts > lag(ts) over (partition by user_id order by ts) + interval 30 minutes then 1 else 0 end as cut from events), y as (select *, sum(cut) over (partition by user_id order by ts) as part from x), z as (select event_id, event_type, min(ts) over (partition by user_id, part) as session from y) select event_id, strftime(session, '%Y-%m-%d %H:%M:%S') as session from z where event_type = 'purchase'",
+        "ngram_counts_documents_en": f"with {sql.grams('documents_en', 2)} select n, gram, cnt from g",
+        "ngram_counts_parts": f"with {sql.grams('parts', 5)} select n, gram, cnt from g",
+        "split_sizes_documents": f"with s as (select array_to_string(w, ' ') as k, {sql.SIDE} as side from ({sql.WORDS['documents']})) select case when side < 100000 then 'held_out' else 'train' end as side, count(*) as sentences, count(distinct k) as kinds from s group by 1",
         "dedup_sentences_documents": f"select array_to_string(w, ' ') as sentence, count(*) as mult from ({sql.WORDS['documents']}) group by 1",
         "compression_orders_documents": f"with {sql.kept('documents', 3, 10)} select n, count(*) as ngrams, cast(sum(cnt) as bigint) as occurrences from g group by 1",
         "compression_orders_documents_order5": f"with {sql.kept('documents', 5, 10)} select n, count(*) as ngrams, cast(sum(cnt) as bigint) as occurrences from g group by 1",
-        "ngram_counts_pages": f"with {sql.grams('pages', 2)} select n, gram, cnt from g",
+        "ngram_counts_pages": f"with {sql.grams('pages', 5)} select n, gram, cnt from g",
         "lm_from_saved_ngrams": f"with {flow} select hist, visits from v",
         "isolated_ngrams_events": f"with {sql.grams('events', 3)} select sentence, cast(sum(cnt) as bigint) as mult from (select regexp_replace(gram, '^<s> | </s>$', '', 'g') as sentence, cnt from g where n = 3) where sentence <> '' group by 1",
         "collapsed_tag_counts": f"with {sql.GOLD} select case when tag in ('num') then tag else string_split(tag, '_')[-1] end as tag, count(*) as cnt from gold group by 1",
@@ -379,7 +760,9 @@ def oracle_sql() -> dict[str, str]:
             v as (select word, row_number() over (order by word) as j, count(*) over () as n from (select distinct word from p where word <> '</s>')),
             t as (select * from (values (0, 0, 0.7), (0, 1, 0.2), (1, 0, 0.3), (1, 1, 0.6), (2, 0, 0.6), (2, 1, 0.4)) x(a, b, p))
             select h as src_word, a as src_tag, word, b as tag, round(k * cast(p as double) * case when b = 0 then j else n + 1 - j end / (n * (n + 1) / 2.0), 9) as k from q join v using (word), t""",
-        "sentence_logprob_events": f"with {sql.grams('events', 2)}, c as (select a.gram, a.cnt / b.cnt as k from g a join g b on a.n = 2 and b.n = 1 and b.gram = string_split(a.gram, ' ')[1]), s as (select user_id, list_concat(list_concat(['<s>'], w), ['</s>']) as w from ({sql.WORDS['events']})), x as (select user_id, array_to_string(w[i:i + 1], ' ') as gram from (select user_id, w, unnest(range(1, len(w))) as i from s)) select user_id as seq_id, count(*) as words, round(sum(ln(k)), 4) as logprob from x join c using (gram) group by 1",
+        "sentence_logprob_events": f"with {sql.logprob('events', 'residual', 'events')} select key as seq_id, words, round(logprob, 4) as logprob, unseen from sc",
+        "sentence_loglik_sql_events": f"with recursive {_LATTICE} select user_id as seq_id, cast(m as integer) as words, round(ln(z), 4) as loglik from z",
+        "encoded_events": f"with s as ({sql.WORDS['events']}), c as (select word, row_number() over (order by count(*) desc, word) - 1 as wid from (select unnest(w) as word from s) group by 1), x as (select user_id, i, w[i] as word from (select user_id, w, unnest(range(1, len(w) + 1)) as i from s)) select user_id as seq_id, string_agg(cast(wid as varchar), ' ' order by i) as wids from x join c using (word) group by 1",
         "sentence_loglik_events": f"with recursive {_LATTICE} select user_id as seq_id, cast(m as integer) as words, round(ln(z), 4) as loglik from z",
         "em_one_step_events": f"with recursive {_LATTICE}{_BACK}, y as (select e.word, f.a * r.a / z.z as a, f.b * r.b / z.z as b from f join r on r.user_id = f.user_id and r.i = f.i join z on z.user_id = f.user_id join e on e.user_id = f.user_id and e.i = f.i) select word, 'A' as tag, round(sum(a), 3) as expected from y group by 1 union all select word, 'B', round(sum(b), 3) from y group by 1",
         "local_classifier_roles": f"with {sql.ROLES}, x as (select tag, word, coalesce(lag(word) over (partition by conv_id order by turn, word, tag), '<s>') as hist from r), c as (select hist, word, tag, count(*) as c from x group by 1, 2, 3) select hist, word, tag, round(c / sum(c) over (partition by hist, word), 6) as p from c",
@@ -389,7 +772,7 @@ def oracle_sql() -> dict[str, str]:
             mass as (select v.hist, (visits - case when v.hist = '<s>' then n else 0 end) / n / 3 as a, case when v.hist = '<s>' then 1.0 else 0 end as begin, coalesce(own, 0) / visits / 3 as b, coalesce(use, 0) / visits as s from v left join own using (hist) left join stop using (hist), n where visits > 0),
             ti as (select unnest([0, 1, 2, 3]) as i), tj as (select unnest([0, 1, 2, 3]) as j)
             select cast(i as integer) as tag_from, cast(j as integer) as tag_to, round(sum(case when i = 3 then begin else a end * case when j = 3 then s else b end), 5) as expected from mass, ti, tj group by 1, 2""",
-        "gradient_methods": "select unnest(['semiring', 'two_part', 'backprop']) as method, 0.0::double as distance",
+        "gradient_methods": "select unnest(['semiring', 'two_part', 'backprop', 'implicit']) as method, 0.0::double as distance",
         "marginal_error_events": "select 0.0::double as marginal_error",
         "machine_size_lineitem": f"with {sql.arcs('lineitem', 3, 3)}, moving as (select count(*) as n from a where word <> '</s>') select (select count(*) from st) as states, n as arcs, n * 3 as phi, n * 9 as intersected from moving",
         "stream_tumbling_events": "select strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') as start, event_type as symbol, count(*) as cnt from events group by 1, 2",

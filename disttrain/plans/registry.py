@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import automaton, compact, decode, distributed, measures, ngrams, sentence_em
+from ..operators import automaton, compact, decode, distributed, measures, ngrams, replicated, sentence_em
 from ..operators.hmm import tag_dictionary
 from ..operators.lm import estimate_backoff, states, usage
 from ..sources import corpus
@@ -58,12 +58,7 @@ def _weights(estimator: str) -> Query:
 
 
 def _arcs(name: str, order: int, cutoff: int) -> Query:
-    def run(spark, d):
-        lm = _lm(name, order, cutoff)(spark, d)
-        out = lm.arcs.join(lm.visits, "hist")
-        return out.select("hist", "word", "dest", F.round(F.col("k") * F.col("visits")).cast("long").alias("use"))
-
-    return run
+    return lambda spark, d: _lm(name, order, cutoff)(spark, d).arcs.select("hist", "word", "dest", F.col("use").cast("long").alias("use"))
 
 
 def _visits(name: str, order: int, cutoff: int) -> Query:
@@ -121,18 +116,18 @@ def _overlap(spark, d):
 
 def _merged(spark, d):
     talk = corpus.sentences(load(spark, d, "conversations"), key="conv_id")
-    return ngrams.merge_ngrams([(ngrams.count_ngrams(corpus.documents(spark, d), 2), 2), (ngrams.count_ngrams(corpus.pages(spark, d), 2), 1), (ngrams.count_ngrams(talk, 2), 1)])
+    return ngrams.merge_ngrams([(ngrams.count_ngrams(corpus.documents(spark, d), 3), 2), (ngrams.count_ngrams(corpus.pages(spark, d), 3), 1), (ngrams.count_ngrams(talk, 3), 1)])
 
 
 def _quality(spark, d):
-    """Mean words and bigram surprise of documents by quality label."""
+    """Documents and mean bigram surprise by quality and toxicity label."""
     s = corpus.sentences(load(spark, d, "documents"))
     g = settle(ngrams.count_ngrams(s, 2))
     pair = g.where("n = 2").select(F.col("gram"), "cnt", ngrams.history().alias("h"))
     one = g.where("n = 1").select(F.col("gram").alias("h"), F.col("cnt").alias("c"))
     cost = pair.join(one, "h").select("gram", (-F.log(F.col("cnt") / F.col("c"))).alias("cost"))
     runs = ngrams_of(s).join(cost, "gram").groupBy("doc").agg(F.sum("cost").alias("cost"), F.count("*").alias("n"))
-    return runs.join(load(spark, d, "labels").select(F.col("doc_id").alias("doc"), "quality"), "doc").groupBy("quality").agg(F.count("*").alias("docs"), F.round(F.sum("cost") / F.sum("n"), 4).alias("surprise"))
+    return runs.join(load(spark, d, "labels").select(F.col("doc_id").alias("doc"), "quality", "toxic"), "doc").groupBy("quality", "toxic").agg(F.count("*").alias("docs"), F.round(F.sum("cost") / F.sum("n"), 4).alias("surprise"))
 
 
 def ngrams_of(s: DataFrame) -> DataFrame:
@@ -175,10 +170,9 @@ def _decoded(how: str) -> Query:
 def _accuracy(spark, d):
     s, hmm, _, gold = _roles_em(False)(spark, d)
     rows = [measures.tag_accuracy(sentence_em.tag(s, hmm, how), gold).select(F.lit(how).alias("method"), "correct", "total") for how in ("viterbi", "posterior")]
-    lm = workloads.language_model(s, 3, 2)
-    m = compact.collect(lm)
-    start = workloads.start_model(m.words, hmm.tags, workloads.roles_dictionary(spark, d))
-    vem, _, _ = compact.variational_em(m, start, s.count(), 5)
+    r = replicated.replicate(workloads.language_model(s, 3, 2), len(hmm.tags))
+    start = workloads.start_model(r.words, hmm.tags, workloads.roles_dictionary(spark, d))
+    vem, _ = replicated.variational_em(r, start, s.count(), 5)
     rows.append(measures.tag_accuracy(sentence_em.tag(s, vem), gold).select(F.lit("distribution").alias("method"), "correct", "total"))
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
 
@@ -256,8 +250,8 @@ def _levelwise(spark, d):
 
 
 def _top_grams(spark, d):
-    g = _counts("events", 3)(spark, d)
-    return g.withColumn("r", F.row_number().over(Window.partitionBy("n").orderBy(F.desc("cnt"), "gram"))).where("r <= 10").select("n", "gram", "cnt", F.col("r").cast("int").alias("r"))
+    top = workloads.top_rows(_counts("events", 3)(spark, d), ["n"], [F.desc("cnt"), F.col("gram")], 10)
+    return top.select("n", "gram", "cnt", F.col("r").cast("int").alias("r"))
 
 
 def _bigrams(spark, d):
@@ -279,7 +273,8 @@ def _crossover(spark, d):
 def _train_text(cutoff: int) -> Query:
     def run(spark, d):
         log = workloads.train_text(spark, d, cutoff)
-        return spark.createDataFrame([(r["method"], r["iteration"], int(r["words"]), round(float(r["per_word"]), 4), int(r["correct"]), int(r["total"])) for r in log], "method string, iteration int, words long, per_word double, correct long, total long")
+        rows = [(r["method"], r["iteration"], int(r["train_words"]), int(r["ngrams"]), int(r["words"]), round(float(r["per_word"]), 4), int(r["correct"]), int(r["total"]), int(r["open_correct"]), int(r["open_total"])) for r in log]
+        return spark.createDataFrame(rows, "method string, iteration int, train_words long, ngrams long, words long, per_word double, correct long, total long, open_correct long, open_total long")
 
     return run
 
@@ -354,7 +349,23 @@ def queries() -> dict[str, Query]:
 
 def oracle_sql() -> dict[str, str]:
     flow = sql.visits("events", 3, 3)
+    u = lambda salt, i: f"(((k * 48271 + ({i} * 7 + {salt}) * 16807) * 69621) % 2147483647) / 2147483647.0::double"
+    turn = "case when t{0} = 'A' then case when {1} < 0.75 then 'A' else 'B' end else case when {1} < 0.6667 then 'B' else 'A' end end"
+    places = "select *, case when " + u(1, 0) + " < 0.5 then 'A' else 'B' end as t0 from (select o_orderkey as k from orders)"
+    for i in range(1, 8):
+        places = f"select *, {turn.format(i - 1, u(1, i))} as t{i} from ({places})"
+    said = "case when t = 'A' then case when x < 0.7 then 'w0' when x < 0.9 then 'w1' else 'w2' end else case when x < 0.1 then 'w0' when x < 0.3 then 'w1' else 'w2' end end"
+    planted = " union all ".join(f"select t{i} as t, {u(2, i)} as x from p" for i in range(8))
     out = {
+        "planted_counts": f"with p as ({places}) select {said} as word, t as tag, count(*) as cnt from ({planted}) group by 1, 2",
+        "ngram_entropy_pruned_events": f"""with {sql.grams('events', 3)}, tot as (select sum(cnt) as total from g where n = 1 and gram <> '<s>'),
+            one as (select gram, cnt / total as p from g, tot where n = 1 and gram <> '<s>'),
+            m0 as (select n, gram, cnt, array_to_string(string_split(gram, ' ')[:-2], ' ') as h, array_to_string(string_split(gram, ' ')[2:], ' ') as sfx from g where n >= 2),
+            m1 as (select m0.*, x.cnt as ch, (m0.cnt - 0.5::double) / x.cnt as p from m0 join g x on x.gram = m0.h),
+            m2 as (select m1.*, low.p as q from m1 join (select * from one union all select gram, p from m1) low on low.gram = m1.sfx),
+            su as (select h, sum(p) as sp, sum(q) as sq from m2 group by 1),
+            lo as (select n, gram, -(ch / total) * (p * (ln(q) + ln((1 - sp + p) / (1 - sq + q)) - ln(p)) + (ln((1 - sp + p) / (1 - sq + q)) - ln((1 - sp) / (1 - sq))) * (1 - sp)) as loss from m2 join su using (h), tot where n > 2)
+            select n, gram, cnt from g where n <= 2 or gram in (select gram from lo where loss >= 1e-4)""",
         "sentence_stats": f"select lang, count(*) as n_sent, cast(sum(len(w)) as bigint) as n_tok, cast(max(len(w)) as integer) as max_len from ({sql.WORDS['documents']}) group by 1",
         "vocab_top": f"select word, cnt, cast(r as bigint) as wid from (select word, count(*) as cnt, row_number() over (order by count(*) desc, word) - 1 as r from (select unnest(w) as word from ({sql.WORDS['documents']})) group by 1) where r < 200",
         "ngram_levelwise_events": f"with {sql.kept('events', 5, 3)} select n, gram, cnt from g",
@@ -372,8 +383,8 @@ def oracle_sql() -> dict[str, str]:
         "ambiguity_report": f"with {sql.GOLD} select kinds, count(*) as types, cast(sum(c) as bigint) as tokens from (select word, count(distinct tag) as kinds, count(*) as c from gold group by 1) group by 1",
         "majority_tag_accuracy": f"with {sql.GOLD}, m as (select word, arg_min(tag, {{'c': -c, 't': tag}}) as best from (select word, tag, count(*) as c from gold group by 1, 2) group by 1) select cast(sum(case when tag = best then 1 else 0 end) as bigint) as correct, count(*) as total from gold join m using (word)",
         "benchmark_overlap": r"with r as (select 'd' as k, doc_id as id, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') as w from documents union all select 'b', item_id, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') from benchmark), x as (select distinct k, id, array_to_string(w[i:i + 4], ' ') as run from (select k, id, w, unnest(range(1, len(w) - 3)) as i from r where len(w) >= 5)) select a.id as doc_id, b.id as item_id, count(*) as shared from x a join x b on a.run = b.run and a.k = 'd' and b.k = 'b' group by 1, 2",
-        "merged_domain_ngrams": f"with {sql.grams('documents', 2, 'a')}, {sql.grams('pages', 2, 'b')}, " + sql.grams("documents", 2, "c").replace(sql.WORDS["documents"], sql.WORDS["documents"].replace("from documents)", "from (select conv_id as doc_id, null as lang, null as source, text from conversations))")) + " select n, gram, cast(sum(cnt) as bigint) as cnt from (select n, gram, 2 * cnt as cnt from a union all select * from b union all select * from c) group by 1, 2",
-        "lm_quality_join": f"with {sql.grams('documents', 2)}, s as (select doc_id, list_concat(list_concat(['<s>'], w), ['</s>']) as w from ({sql.WORDS['documents']})), x as (select doc_id, array_to_string(w[i:i + 1], ' ') as gram from (select doc_id, w, unnest(range(1, len(w))) as i from s)), cost as (select p.gram, -ln(p.cnt / o.cnt) as cost from g p join g o on p.n = 2 and o.n = 1 and string_split(p.gram, ' ')[1] = o.gram), d as (select doc_id, sum(cost) as cost, count(*) as n from x join cost using (gram) group by 1) select quality, count(*) as docs, round(sum(cost) / sum(n), 4) as surprise from d join labels using (doc_id) group by 1",
+        "merged_domain_ngrams": f"with {sql.grams('documents', 3, 'a')}, {sql.grams('pages', 3, 'b')}, " + sql.grams("documents", 3, "c").replace(sql.WORDS["documents"], sql.WORDS["documents"].replace("from documents)", "from (select conv_id as doc_id, null as lang, null as source, text from conversations))")) + " select n, gram, cast(sum(cnt) as bigint) as cnt from (select n, gram, 2 * cnt as cnt from a union all select * from b union all select * from c) group by 1, 2",
+        "lm_quality_join": f"with {sql.grams('documents', 2)}, s as (select doc_id, list_concat(list_concat(['<s>'], w), ['</s>']) as w from ({sql.WORDS['documents']})), x as (select doc_id, array_to_string(w[i:i + 1], ' ') as gram from (select doc_id, w, unnest(range(1, len(w))) as i from s)), cost as (select p.gram, -ln(p.cnt / o.cnt) as cost from g p join g o on p.n = 2 and o.n = 1 and string_split(p.gram, ' ')[1] = o.gram), d as (select doc_id, sum(cost) as cost, count(*) as n from x join cost using (gram) group by 1) select quality, toxic, count(*) as docs, round(sum(cost) / sum(n), 4) as surprise from d join labels using (doc_id) group by 1, 2",
         "bigrams_by_day_events": "select strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M') as start, prev, next, count(*) as cnt from (select ts, event_type as next, lag(event_type) over (partition by user_id order by ts, event_id) as prev from events where event_type is not null) where prev is not null group by 1, 2, 3",
         "vem_word_counts": f"with {sql.grams('events', 1)} select gram as word, cnt from g where gram not in ('<s>', '</s>')",
     }
@@ -391,6 +402,8 @@ def oracle_sql() -> dict[str, str]:
     out["ngram_usage_documents_order5"] = f"with {sql.usage('documents', 5, 10)} select gram, cast(use as bigint) as use from u"
     out["lm_states_documents_order5"] = f"with {sql.visits('documents', 5, 10)} select hist, len, visits, flow from v"
     out["lm_arcs_documents_order5"] = f"with {sql.arcs('documents', 5, 10)} select hist, word, dest, cast(use as bigint) as use from a"
+    for e in ("residual", "leftover", "absolute", "witten_bell"):
+        out[f"lm_perplexity_{e}"] = f"with {sql.logprob('events_train', e, 'events_held')} select cast(sum(words) as bigint) as words, cast(sum(unseen) as bigint) as unseen, round(exp(-sum(logprob) / (sum(words) - sum(unseen))), 4) as perplexity from sc"
     kept = f"{sql.kept('events', 3, 3)}, h as (select n, cnt, array_to_string(string_split(gram, ' ')[:-2], ' ') as hist, string_split(gram, ' ')[-1] as word from g where n >= 2), t as (select gram as hist, cnt as total from g), f as (select hist, count(*) as kinds from h group by 1), one as (select '' as hist, gram as word, cnt / (select sum(cnt) from g where n = 1 and gram <> '<s>') as k from g where n = 1 and gram <> '<s>')"
     out["lm_weights_residual"] = f"with {flow} select a.hist, word, round(use / visits, 6) as k from a join v using (hist)"
     out["lm_weights_leftover"] = f"with {kept} select hist, word, round(cnt / total, 6) as k from h join t using (hist)"

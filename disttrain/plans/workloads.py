@@ -2,14 +2,11 @@
 
 from __future__ import annotations
 
-import time
-
-import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..operators import compact, distributed, measures, sentence_em
-from ..operators.hmm import Hmm, init_hmm, normalised, tag_dictionary
+from ..operators import distributed, measures, replicated, sentence_em
+from ..operators.hmm import Hmm, init_hmm, tag_dictionary
 from ..operators.lm import LanguageModel, estimate_backoff
 from ..operators.ngrams import count_ngrams, prune_by_count
 from ..sources import corpus
@@ -25,6 +22,13 @@ def language_model(s: DataFrame, order: int = 5, cutoff: int = 3, estimator: str
     return LanguageModel(settle(lm.states), settle(lm.arcs), settle(lm.phi), order, settle(lm.visits) if lm.visits is not None else None)
 
 
+def top_rows(df: DataFrame, keys: list[str], order: list, most: int, parts: int = 64) -> DataFrame:
+    """The first ``most`` rows of each group with their rank ``r``, in two steps: a group's hash parts first, then their winners, so no task sorts a whole group."""
+    part = F.expr(f"pmod(xxhash64({', '.join(c for c in df.columns if c not in keys)}), {parts})")
+    few = df.withColumn("__part", part).withColumn("r", F.row_number().over(Window.partitionBy(*keys, "__part").orderBy(*order))).where(F.col("r") <= most)
+    return few.drop("__part").withColumn("r", F.row_number().over(Window.partitionBy(*keys).orderBy(*order))).where(F.col("r") <= most)
+
+
 def gold_text(spark: SparkSession, sf_dir: str, function_words: int = 50) -> DataFrame:
     """``doc, place, pos, word, tag``: seventeen classes by language, frequency, capitals, length and digits."""
     docs = load(spark, sf_dir, "documents").where("lang is not null")
@@ -32,54 +36,56 @@ def gold_text(spark: SparkSession, sf_dir: str, function_words: int = 50) -> Dat
     tok = raw.select("doc", "place", "lang", F.posexplode(F.regexp_extract_all("s", F.lit(r"[\p{L}\p{N}]+"), F.lit(0))).alias("pos", "raw"))
     tok = tok.withColumn("word", F.lower("raw"))
     counts = tok.groupBy("lang", "word").agg(F.count("*").alias("c"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("c"), "word"))
-    top = counts.withColumn("r", rank).where(F.col("r") <= function_words).select("lang", "word", F.lit(1).alias("fn"))
+    top = top_rows(counts, ["lang"], [F.desc("c"), F.col("word")], function_words).select("lang", "word", F.lit(1).alias("fn"))
     # Languages times function_words rows.
     tok = tok.join(F.broadcast(top), ["lang", "word"], "left")
     kind = F.when(F.col("raw").rlike(r"\p{N}"), "num").when(F.col("fn") == 1, F.concat("lang", F.lit("_fn"))).when(F.col("raw").rlike(r"^\p{Lu}"), F.concat("lang", F.lit("_cap"))).when(F.char_length("raw") <= 4, F.concat("lang", F.lit("_short"))).otherwise(F.concat("lang", F.lit("_long")))
     return tok.select("doc", "place", "pos", "word", kind.alias("tag"))
 
 
-def train_text(spark: SparkSession, sf_dir: str, cutoff: int, order: int = 5, iters: int = 5, prior: float = 0.1) -> list[dict]:
-    """Both trainings on all tagged text, from one start: held-out likelihood and tag accuracy after each iteration.
+def tagged_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``seq_id, words, tags, mult``: the sentences of the gold text, written once."""
+    rows = gold_text(spark, sf_dir).groupBy("doc", "place").agg(F.sort_array(F.collect_list(F.struct("pos", "word", "tag"))).alias("x"))
+    return settle(rows.select(F.monotonically_increasing_id().alias("seq_id"), F.col("x.word").alias("words"), F.col("x.tag").alias("tags"), F.lit(1).cast("long").alias("mult")))
+
+
+def train_text(spark: SparkSession, sf_dir: str, cutoff: int, order: int = 5, iters: int = 5, prior: float = 0.1, score: bool = True, copies: int = 1) -> list[dict]:
+    """Both trainings on all tagged text, from one start: held-out likelihood and tag accuracy after each iteration, and its seconds.
 
     A tenth of the kinds of sentences is held out; n-grams, dictionary and vocabulary come from the
     other side alone.  Words of the held-out side that training lacks are one unknown symbol,
-    which every tag may emit with the prior's mass.
+    which every tag may emit with the prior's mass.  ``copies`` repeats the training side, as a larger corpus of
+    the same kinds would.
     """
-    token = F.struct("pos", "word", "tag")
-    rows = gold_text(spark, sf_dir).groupBy("doc", "place").agg(F.sort_array(F.collect_list(token)).alias("x"))
-    rows = rows.select(F.monotonically_increasing_id().alias("seq_id"), F.col("x.word").alias("words"), F.col("x.tag").alias("tags"), F.lit(1).cast("long").alias("mult"))
-    train, held = (settle(side) for side in corpus.split(settle(rows), 0.1))
+    train, held = corpus.split(tagged_sentences(spark, sf_dir), 0.1)
+    train, held = settle(train.withColumn("copy", F.explode(F.expr(f"sequence(1, {copies})"))).drop("copy") if copies > 1 else train), settle(held)
     pairs = lambda s: s.select("seq_id", F.posexplode(F.arrays_zip("words", "tags")).alias("pos", "x")).select("seq_id", "pos", F.col("x.words").alias("word"), F.col("x.tags").alias("tag"))
-    gold, sentences = settle(pairs(held)), train.count()
+    sizes = train.agg(F.count("*").alias("n"), F.sum(F.size("words")).alias("words")).first()
     tags = sorted(r.tag for r in pairs(train).select("tag").distinct().collect())
-    dictionary = settle(tag_dictionary(pairs(train)))
-    lm = language_model(train, order, cutoff)
-    tables = distributed.prepare(lm)
-    if (size := tables.arcs.select("word").distinct().count()) > 2_000_000:
-        raise ValueError(f"{size} words: held-out text is scored with a model on the driver")
-    first = distributed.dictionary_emissions(tables.arcs, tags, dictionary).orderBy("word").collect()
-    words = [r.word for r in first] + [corpus.UNKNOWN]
-    start = init_hmm(words, tags)
-    e = np.array([r.e for r in first] + [[1.0] * len(tags)]).T
-    start = normalised(Hmm(words, tags, start.trans, e, e > 0))
-    at, log = start.index, []
+    dictionary = settle(tag_dictionary(pairs(train), 5 * copies))
+    gold = settle(pairs(held).join(dictionary.select("word", F.size("tags").alias("kinds")), "word", "left").withColumn("open", F.coalesce(F.col("kinds") > 1, F.lit(True))))
+    lm = language_model(train, order, cutoff * copies)
+    ngrams = lm.arcs.count()
+    r = replicated.replicate(lm, len(tags))
+    allowed = {x.word: list(x.tags) for x in dictionary.join(spark.createDataFrame([(w,) for w in r.words], "word string"), "word", "left_semi").toLocalIterator()}
+    # The unknown symbol comes last and may be any tag.
+    start = init_hmm([*r.words, corpus.UNKNOWN], tags, allowed)
+    log: list[dict] = []
 
     def note(method: str, i: int, hmm: Hmm) -> None:
-        fit = measures.heldout_loglik(held, hmm).first()
-        hit = measures.tag_accuracy(sentence_em.tag(held, hmm), gold).first()
-        log.append({"method": method, "iteration": i, "words": fit.words, "per_word": fit.per_word, "correct": hit.correct, "total": hit.total})
-
-    def from_tables(i: int, trans: np.ndarray, emis: DataFrame, mass: np.ndarray) -> None:
-        known = np.zeros_like(e)
-        for r in emis.toLocalIterator():
-            known[:, at[r.word]] = np.array(r.e) * mass
-        known[:, -1] = prior
-        note("distribution", i, normalised(Hmm(words, tags, trans, known, start.allowed)))
-
-    sentence_em.sentence_em(train, start, iters, prior, each=lambda i, hmm: note("sentences", i, hmm))
-    distributed.variational_em(lm, tags, sentences, dictionary, iters, prior, tables=tables, each=from_tables)
+        row = {"method": method, "iteration": i}
+        if score:
+            fit = measures.heldout_loglik(held, hmm).first()
+            both = gold.join(sentence_em.tag(held, hmm).select("seq_id", "pos", F.col("tag").alias("got")), ["seq_id", "pos"])
+            right = F.when(F.col("got") == F.col("tag"), 1).otherwise(0)
+            hit = both.agg(F.sum(right).alias("correct"), F.count("*").alias("total"), F.sum(F.when(F.col("open"), right).otherwise(0)).alias("open_correct"), F.sum(F.col("open").cast("int")).alias("open_total")).first()
+            row |= {"words": fit.words, "per_word": fit.per_word} | hit.asDict()
+        log.append(row)
+
+    _, em = sentence_em.sentence_em(train, start, iters, prior, each=lambda i, hmm: note("sentences", i, hmm))
+    _, dist = replicated.variational_em(r, start, sizes.n, iters, prior, each=lambda i, hmm: note("distribution", i, hmm))
+    for row, made in zip(log, [*em, *dist], strict=True):
+        row |= {"seconds": made["seconds"], "train_words": sizes.words, "ngrams": ngrams}
     return log
 
 
@@ -108,23 +114,19 @@ def start_model(words: list[str], tags: list[str], dictionary: DataFrame | None
 
 
 def compare(spark: SparkSession, s: DataFrame, tags: list[str], order: int = 5, cutoff: int = 3, iters: int = 5, dictionary: DataFrame | None = None, seed: int = 0, unknown: bool = False) -> dict:
-    """Ordinary EM on the sentences against training on their n-gram distribution, from one start.
+    """Ordinary EM on the sentences against training on their n-gram distribution, from one start, both on stored tables.
 
-    Returns sizes, seconds an iteration of both, and the two models; with ``unknown`` these have a symbol for words not seen.
+    Returns sizes, the median seconds of an iteration of both, and the two models; with ``unknown`` these have a symbol for words not seen.
     """
-    s = s.select("words", "mult").persist()
+    s = settle(s.select("words", "mult"))
     sentences = s.agg(F.sum("mult")).first()[0]
     tokens = s.agg(F.sum(F.size("words") * F.col("mult"))).first()[0]
     g = settle(prune_by_count(count_ngrams(s, order), cutoff))
-    lm = estimate_backoff(g, "residual", order)
-    m = compact.collect(lm)
-    hmm = start_model([*m.words, corpus.UNKNOWN] if unknown else m.words, tags, dictionary, seed)
-    began = time.time()
-    vem, phi, vlog = compact.variational_em(m, hmm, sentences, iters)
-    took = time.time() - began
+    r = replicated.replicate(estimate_backoff(g, "residual", order), len(tags))
+    hmm = start_model([*r.words, corpus.UNKNOWN] if unknown else r.words, tags, dictionary, seed)
+    vem, vlog = replicated.variational_em(r, hmm, sentences, iters)
     em, elog = sentence_em.sentence_em(s, hmm, iters)
-    s.unpersist()
-    return {"tokens": tokens, "ngrams": g.count(), "vem_seconds": took / iters, "em_seconds": float(np.median([r["seconds"] for r in elog])), "vem": vem, "em": em, "vem_log": vlog, "em_log": elog, "machine": m, "phi": phi}
+    return {"tokens": tokens, "ngrams": g.count(), "vem_seconds": measures.spread(vlog), "em_seconds": measures.spread(elog), "vem": vem, "em": em, "vem_log": vlog, "em_log": elog}
 
 
 def subset(s: DataFrame, share: float, seed: int = 1) -> DataFrame:
