@@ -1,4 +1,4 @@
-"""Times the headline queries and both training methods; prints one JSON line."""
+"""Times the headline queries and both training methods on stored tables; prints one JSON line."""
 
 from __future__ import annotations
 
@@ -12,15 +12,30 @@ sys.path.insert(0, ROOT)
 os.environ["PYTHONPATH"] = os.pathsep.join([ROOT, os.environ.get("PYTHONPATH", "")])
 
 from pyspark.sql import SparkSession  # noqa: E402
+from pyspark.sql import functions as F  # noqa: E402
 
 from disttrain.plans import registry, workloads  # noqa: E402
 from disttrain.sources import corpus  # noqa: E402
 
-QUERIES = ["sentence_stats", "ngram_counts_documents", "ngram_pruned_documents_20", "ngram_counts_lineitem", "ngram_usage_documents", "lm_arcs_documents", "lm_states_lineitem", "tag_dictionary_text", "majority_tag_accuracy", "benchmark_overlap", "merged_domain_ngrams", "em_trace_roles", "vem_bound_trace", "fast_tag_events"]
+QUERIES = ["sentence_stats", "ngram_counts_documents", "ngram_counts_documents_order5", "ngram_pruned_documents_3_order5", "ngram_pruned_documents_20", "ngram_counts_lineitem", "ngram_usage_documents", "lm_arcs_documents", "lm_arcs_documents_order5", "lm_states_lineitem", "tag_dictionary_text", "majority_tag_accuracy", "benchmark_overlap", "merged_domain_ngrams", "em_trace_roles", "vem_bound_trace", "vem_replicated_trace", "fast_tag_events"]
+TAGS = [f"t{i:02d}" for i in range(17)]
+
+
+def measured(items: int, ngrams: int, em: float, dist: float) -> dict:
+    return {
+        "tokens": items,
+        "ngrams": ngrams,
+        "compression": round(items / ngrams, 2),
+        "em_seconds_per_iteration": round(em, 3),
+        "distribution_seconds_per_iteration": round(dist, 3),
+        "speed_up": round(em / dist, 2),
+        "em_words_per_second": round(items / em),
+        "distribution_ngrams_per_second": round(ngrams / dist),
+    }
 
 
 def main() -> None:
-    sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
+    sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1").rstrip("/")
     cpus = os.environ.get("BENCH_CPUS", "8")
     spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", "16").config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("OFF")
@@ -30,13 +45,25 @@ def main() -> None:
         began = time.time()
         registry.queries()[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.time() - began, 3)
-    measures = {}
-    tags = [f"t{i:02d}" for i in range(17)]
-    for name, s, cutoff in (("lineitem", corpus.lineitem(spark, sf_dir), 3), ("events", corpus.events(spark, sf_dir), 3)):
-        c = workloads.compare(spark, s, tags, 5, cutoff, 3)
-        measures[name] = {"tokens": c["tokens"], "ngrams": c["ngrams"], "compression": round(c["tokens"] / c["ngrams"], 2), "em_seconds_per_iteration": round(c["em_seconds"], 3), "distribution_seconds_per_iteration": round(c["vem_seconds"], 3), "speed_up": round(c["em_seconds"] / c["vem_seconds"], 2), "em_words_per_second": round(c["tokens"] / c["em_seconds"]), "distribution_ngrams_per_second": round(c["ngrams"] / c["vem_seconds"])}
-        seconds[f"em_iteration_{name}"], seconds[f"distribution_iteration_{name}"] = measures[name]["em_seconds_per_iteration"], measures[name]["distribution_seconds_per_iteration"]
-    print(json.dumps({"metric": "headline queries, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "training": measures, "sf": os.path.basename(sf_dir.rstrip("/"))}))
+    training = {}
+    # Symbols, and the same symbols ten times over: the distribution's iterations should not feel it.
+    for name, copies in (("lineitem", 1), ("lineitem", 10), ("events", 1)):
+        s = corpus.CORPORA[name](spark, sf_dir).withColumn("copy", F.explode(F.expr(f"sequence(1, {copies})")))
+        c = workloads.compare(spark, s, TAGS, 5, 3 * copies, 4)
+        training[name if copies == 1 else f"{name}_x{copies}"] = measured(c["tokens"], c["ngrams"], c["em_seconds"], c["vem_seconds"])
+    # Text at three sizes with the cutoffs that go with them, as far as the given size.
+    root, last = os.path.split(sf_dir)
+    for size, cutoff in workloads.CUTOFFS.items():
+        folder = os.path.join(root, size)
+        if os.path.isdir(folder):
+            log = workloads.train_text(spark, folder, cutoff, iters=3, score=False)
+            both = {m: sorted(r["seconds"] for r in log if r["method"] == m)[1] for m in ("sentences", "distribution")}
+            training[f"documents_{size}"] = measured(log[0]["train_words"], log[0]["ngrams"], both["sentences"], both["distribution"])
+        if size == last:
+            break
+    for name, m in training.items():
+        seconds[f"em_iteration_{name}"], seconds[f"distribution_iteration_{name}"] = m["em_seconds_per_iteration"], m["distribution_seconds_per_iteration"]
+    print(json.dumps({"metric": "headline queries, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "training": training, "sf": last}))
     spark.stop()
 
 

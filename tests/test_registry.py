@@ -4,6 +4,7 @@ import os
 from collections import Counter
 
 import duckdb
+import pandas as pd
 import pytest
 
 import __spark_entry__ as entry_module
@@ -42,23 +43,34 @@ def test_entry(spark):
 
 
 def test_stream_counts_equal_table_counts(spark, sf, tmp_path):
-    folder = tmp_path / "in"
-    os.makedirs(folder)
-    os.symlink(f"{sf}/events.parquet", folder / "events.parquet")
-    stream = bigrams.event_stream(spark, str(folder))
-    got = bigrams.run_to_table(bigrams.symbol_counts(stream, "1 day"), "stream_symbols", str(tmp_path / "c"), "complete")
-    want = bigrams.symbol_counts(spark.read.parquet(str(folder)), "1 day")
+    stream = bigrams.event_stream(spark, f"{sf}/events.parquet")
+    got = bigrams.run_to_files(bigrams.symbol_counts(stream, "1 day"), str(tmp_path / "o"))
+    want = bigrams.symbol_counts(spark.read.parquet(f"{sf}/events.parquet"), "1 day")
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
-    assert bigrams.session_counts(spark.read.parquet(str(folder))).agg({"cnt": "sum"}).first()[0] == 1000
+    assert bigrams.session_counts(spark.read.parquet(f"{sf}/events.parquet")).agg({"cnt": "sum"}).first()[0] == 1000
 
 
-def test_stream_bigrams(spark, sf, tmp_path):
+def test_stream_bigrams_come_in_order(spark, sf, tmp_path):
+    """Events dealt to files out of order, by less than the watermark's delay: pairs are those of the table, up to the last watermark."""
+    events = spark.read.parquet(f"{sf}/events.parquet").orderBy("ts", "event_id").toPandas()
     folder = tmp_path / "in"
-    os.makedirs(folder)
-    os.symlink(f"{sf}/events.parquet", folder / "events.parquet")
-    got = bigrams.run_to_table(bigrams.bigrams_stream(bigrams.event_stream(spark, str(folder))), "stream_bigrams", str(tmp_path / "c"))
-    want = bigrams.bigrams_batch(spark.read.parquet(str(folder))).groupBy("prev", "next").sum("cnt")
-    assert sorted(map(tuple, got.groupBy("prev", "next").count().collect())) == sorted(map(tuple, want.collect()))
+    folder.mkdir()
+    # Neighbours swap files: every second event comes a batch late.
+    for i in range(0, len(events), 100):
+        rows = pd.concat([events.iloc[i : i + 100 : 2], events.iloc[max(0, i - 99) : i : 2]])
+        spark.createDataFrame(rows).coalesce(1).write.parquet(str(tmp_path / f"p{i:05d}"))
+        part = next((tmp_path / f"p{i:05d}").glob("part-*.parquet"))
+        part.rename(folder / f"f{i:05d}.parquet")
+        os.utime(folder / f"f{i:05d}.parquet", (1_700_000_000 + i, 1_700_000_000 + i))
+    span = (events["ts"].max() - events["ts"].min()).total_seconds()
+    stream = bigrams.bigrams_stream(bigrams.event_stream(spark, str(folder), files=1), late=f"{int(span / 3)} seconds")
+    got = bigrams.run_to_files(stream, str(tmp_path / "o"), "append").collect()
+    order = {}
+    for r in events.itertuples():
+        order.setdefault(r.user_id, []).append((r.ts, r.event_type))
+    want = {(u, str(b[0]), a[1], b[1]) for u, xs in order.items() for a, b in zip(xs, xs[1:], strict=False)}
+    seen = {(r.user_id, str(pd.Timestamp(r.ts)), r.prev, r.next) for r in got}
+    assert seen <= want and len(seen) == len(got) > len(want) / 3
 
 
 def test_objectives_are_ordered(spark, sf):
