@@ -11,10 +11,31 @@ import __spark_entry__ as entry_module
 from disttrain.operators import compact, semiring
 from disttrain.plans import methods, registry
 from disttrain.sources import corpus
+from disttrain.sources.storage import settle
 from disttrain.streaming import bigrams
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"forward_mass_sweeps", "backward_mass_lineitem"}
+
+
+@pytest.fixture(scope="module", autouse=True)
+def shared_models():
+    """Language models and first steps that many queries begin with are made once."""
+
+    def once(make):
+        made = {}
+
+        def get(spark, *args):
+            if args not in made:
+                made[args] = make(spark, *args)
+            return made[args]
+
+        return get
+
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(methods, "_lm", once(methods._lm))
+        patch.setattr(methods, "_fixed_tables", once(methods._fixed_tables))
+        patch.setattr(methods, "_one_step", once(lambda spark, d, own=methods._one_step: settle(own(spark, d))))
+        yield
 
 
 @pytest.fixture(scope="module")
@@ -25,7 +46,7 @@ def db(sf):
     return con
 
 
-@pytest.mark.parametrize("name", sorted(set(registry.oracle_sql()) - SLOW))
+@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
 def test_same_rows(spark, sf, db, name):
     df = registry.queries()[name](spark, sf)
     cols = sorted(df.columns)
