@@ -97,4 +97,16 @@ def oracle_sql() -> dict[str, str]:
             select doc_id, min(doc_id) over w as keep_id, count(*) over w as group_size, doc_id = min(doc_id) over w as kept, sha256(norm) as text_sha256
             from d window w as (partition by norm)
         """,
+        "op6_near_dedup": r"""
+            with recursive w as (select doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents),
+            s as (select distinct doc_id, case when len(w) >= 3 then array_to_string(w[i:i + 2], ' ') else array_to_string(w, ' ') end as sh from (select doc_id, w, unnest(range(1, greatest(len(w) - 2, 1) + 1)) as i from w where len(w) > 0)),
+            n as (select doc_id, count(*) as n from s group by 1),
+            p as (select a.doc_id as a, b.doc_id as b, count(*) as i from s a join s b on a.sh = b.sh and a.doc_id < b.doc_id group by 1, 2),
+            l as (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 100 * i >= 85 * (x.n + y.n - i)),
+            e as (select a, b from l union all select b, a from l),
+            r(id, root) as (select a, b from e union select r.id, e.b from r join e on r.root = e.a),
+            c as (select id, min(root) as m from r group by 1),
+            o as (select d.doc_id, coalesce(n.n, 0) as n_shingles, least(d.doc_id, coalesce(c.m, d.doc_id)) as component_id from documents d left join n on n.doc_id = d.doc_id left join c on c.id = d.doc_id)
+            select doc_id, n_shingles, component_id, component_id = doc_id as kept from o
+        """,
     }
