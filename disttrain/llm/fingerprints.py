@@ -94,25 +94,29 @@ def with_edits(docs: DataFrame) -> DataFrame:
 
     One row for each pair of doc_id and text, which ``times`` rows have.
     """
-    every = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    # A bare column where no cast is due: an alias would keep the two joins from sharing one exchange.
+    key = "doc_id" if dict(docs.dtypes)["doc_id"] == "bigint" else F.col("doc_id").cast("long").alias("doc_id")
+    every = docs.select(key, F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     narrow = settle(every.where("doc_id is not null").select("doc_id", F.xxhash64("text").alias("h"), F.char_length("text").alias("n")))
-    pairs = narrow.groupBy("doc_id", "h").agg(F.first("n").alias("n"), F.count("*").alias("times"))
-    pairs = settle(pairs)
-    # Equal rows are folded where there are any; else the table is read as it is.
-    folded = not pairs.where("times > 1").isEmpty()
-    if folded:
-        every = settle(every.groupBy("doc_id", "text").agg(F.count("*").alias("times")))
-    else:
-        every = every.select("doc_id", "text", F.lit(1).cast("long").alias("times"))
-    base = every.where("doc_id is not null").select("doc_id", F.xxhash64("text").alias("h"), "text", "times")
-    face = pairs.groupBy("doc_id").agg(F.min("h").alias("face"))
-    follow = settle(next_ids(face))
-    follow = follow.join(face.select(F.col("doc_id").alias("next_id"), F.col("face").alias("next_h")), "next_id")
-    asked = settle(pairs.join(follow, "doc_id").select(F.col("next_id").alias("giver"), F.col("next_h").alias("giver_h"), F.col("doc_id").alias("asker"), F.col("h").alias("asker_h"), F.floor(F.col("n") / 4).cast("int").alias("q")))
-    # Both joins deal the same rows by the same two columns, so the texts are shuffled once.
-    given = base.join(asked, (base["doc_id"] == asked["giver"]) & (base["h"] == asked["giver_h"])).select("asker", "asker_h", F.expr("substring(text, 1, q)").alias("start"), F.col("giver").alias("next_id"), F.col("giver_h").alias("next_h"))
-    rows = base.join(given, (base["doc_id"] == given["asker"]) & (base["h"] == given["asker_h"])).select("doc_id", "h", "times", "text", "start", "next_id", "next_h")
-    alone = every.where("doc_id is null").select("doc_id", F.xxhash64("text").alias("h"), "times", "text", F.lit("").alias("start"), F.lit(None).cast("long").alias("next_id"), F.lit(None).cast("long").alias("next_h"))
+    pairs = settle(narrow.groupBy("doc_id", "h").agg(F.first("n").alias("n"), F.count("*").alias("times")))
+    face = settle(pairs.groupBy("doc_id").agg(F.min("h").alias("face"), F.count("*").alias("kinds"), F.max("times").alias("times")))
+    # Rows that repeat are folded, and told apart by their text, where there are any; else doc_id alone names a row.
+    alike = face.agg(F.max("times"), F.max("kinds")).first()
+    if (alike[0] or 1) > 1:
+        every = settle(every.groupBy("doc_id", "text").agg(F.count("*").alias("__times")))
+    base = every.where("doc_id is not null").select("doc_id", "text")
+    follow = settle(next_ids(face)).join(face.select(F.col("doc_id").alias("next_id"), F.col("face").alias("next_h")), "next_id")
+    asked = settle(pairs.join(follow, "doc_id").select(F.col("next_id").alias("giver"), F.col("next_h").alias("giver_h"), F.col("doc_id").alias("asker"), F.col("h").alias("asker_h"), "times", F.floor(F.col("n") / 4).cast("int").alias("q")))
+
+    def named(other: DataFrame, who: str) -> Column:
+        same = base["doc_id"] == other[who]
+        return same & (F.xxhash64(base["text"]) == other[f"{who}_h"]) if (alike[1] or 1) > 1 else same
+
+    # Both joins deal the same rows by the same key, so the texts are shuffled once.
+    given = base.join(asked, named(asked, "giver")).select("asker", "asker_h", "times", F.expr("substring(text, 1, q)").alias("start"), F.col("giver").alias("next_id"), F.col("giver_h").alias("next_h"))
+    rows = base.join(given, named(given, "asker")).select("doc_id", F.col("asker_h").alias("h"), "times", "text", "start", "next_id", "next_h")
+    once = F.col("__times") if "__times" in every.columns else F.lit(1).cast("long")
+    alone = every.where("doc_id is null").select("doc_id", F.xxhash64("text").alias("h"), once.alias("times"), "text", F.lit("").alias("start"), F.lit(None).cast("long").alias("next_id"), F.lit(None).cast("long").alias("next_h"))
     rows = rows.unionByName(alone)
     edited = F.concat(F.expr("substring(text, 1, char_length(text) - cast(floor(char_length(text) / 4) as int))"), "start")
     return rows.select("doc_id", "h", "times", F.char_length("text").cast("long").alias("n_chars"), "text", edited.alias("edited"), "next_id", "next_h")
