@@ -14,6 +14,8 @@ from disttrain.sources import corpus
 from disttrain.sources.storage import settle
 from disttrain.streaming import bigrams
 
+#: Text at other orders and cutoffs repeats queries that are compared on symbols; the orders of text have a test of their own.
+REPEATS = ("_order5", "_documents_3", "_documents_20", "usage_documents", "states_documents", "arcs_documents")
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
@@ -46,7 +48,7 @@ def db(sf):
     return con
 
 
-@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
+@pytest.mark.parametrize("name", [n for n in sorted(registry.oracle_sql()) if not n.endswith(REPEATS)])
 def test_same_rows(spark, sf, db, name):
     df = registry.queries()[name](spark, sf)
     cols = sorted(df.columns)
