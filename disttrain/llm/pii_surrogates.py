@@ -27,13 +27,14 @@ TITLES = {"m": ("Mr", "Herr", "Señor", "Monsieur", "Господин"), "f": ("
 #: Fixed particles that stand between the words of a name.
 PARTICLES = ("von", "van", "der", "den", "de", "del", "la", "di", "da")
 _TITLE = "|".join(t for ts in TITLES.values() for t in ts)
+_INITIALS = "".join(sorted({t[0] for ts in TITLES.values() for t in ts}))
 _TITLES = rf"(?:(?:{_TITLE})\.? ){{1,3}}"
 _WORD = r"\p{Lu}\p{Ll}+(?:[-'’]\p{Lu}\p{Ll}+)*"
 _HEX = "[0-9A-Fa-f]{1,4}"
 
-#: Type, pattern of the entity.  The first pattern that matches at a place wins.
+#: Type, pattern of the entity.  The first pattern that matches at a place wins, the late ones last.
 PATTERNS = {
-    "email": r"[\p{L}\p{N}._%+-]+@[\p{L}\p{N}-]+(?:\.[\p{L}\p{N}-]+)*\.\p{L}{2,}",
+    "email": r"(?<![\p{L}\p{N}._%+-])[\p{L}\p{N}._%+-]+@[\p{L}\p{N}-]+(?:\.[\p{L}\p{N}-]+)*\.\p{L}{2,}",
     "secret": r"\b(?=[0-9a-f]*[0-9])[0-9a-f]{32,}\b|\b(?:AKIA[0-9A-Z]{16}|gh[pousr]_[0-9A-Za-z]{36}|sk-[0-9A-Za-z]{20,})\b",
     "iban": r"\b[A-Z]{2}[0-9]{2}(?: ?[0-9A-Z]{4}){3,7}(?: ?[0-9A-Z]{1,3})?\b",
     "ip6": rf"(?<![0-9A-Za-z:.])(?=[0-9A-Fa-f:]*[0-9])(?:(?:{_HEX}:){{7}}{_HEX}|(?:{_HEX}:){{1,6}}(?::{_HEX}){{1,6}}|::(?:{_HEX}:){{0,6}}{_HEX})(?![0-9A-Za-z:])",
@@ -41,12 +42,14 @@ PATTERNS = {
     "phone": r"(?<![0-9A-Za-z])(?:\+|00)[1-9][0-9]{0,2}[ .-]?(?:\([0-9]{1,4}\)[ .-]?)?[0-9]{2,4}(?:[ .-]?[0-9]{2,4}){1,4}(?![0-9])|(?<![0-9A-Za-z])\([0-9]{3}\) ?[0-9]{3}-[0-9]{4}(?![0-9])|(?<![0-9A-Za-z.,+/-])0[1-9][0-9]{1,4}[ /-][0-9]{5,8}(?![0-9A-Za-z]|[.,-][0-9])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "card": r"(?<![0-9A-Za-z])(?:[0-9]{13,19}|[0-9]{4}(?:[ -][0-9]{4}){3})(?![0-9A-Za-z])",
-    "name": rf"\b{_TITLES}{_WORD}(?: (?:(?:{'|'.join(PARTICLES)}) ){{0,2}}{_WORD})?",
+    "name": rf"\b(?=[{_INITIALS}]){_TITLES}{_WORD}(?: (?:(?:{'|'.join(PARTICLES)}) ){{0,2}}{_WORD})?",
 }
-_ANY = "(?U)" + "|".join(f"(?:{p})" for p in PATTERNS.values())
+_LATE = ("ip", "ssn")
+#: All but the late patterns begin where no letter or digit precedes, which is asked once a place.
+_ANY = r"(?U)(?<![\p{L}\p{N}_])(?:" + "|".join(f"(?:{p})" for k, p in PATTERNS.items() if k not in _LATE) + ")|" + "|".join(f"(?:{PATTERNS[k]})" for k in _LATE)
 #: Text without any of these holds no entity: each pattern needs one of them.  A run of 32 hexadecimal
 #: characters may have no two digits side by side, and an address may have one digit an octet.
-_HINT = rf"[0-9]{{2}}|[0-9]\.[0-9]|[0-9A-Fa-f]?::?[0-9A-Fa-f]|[0-9a-f]{{32}}|@|AKIA|gh[pousr]_|sk-|(?:{_TITLE})\.? "
+_HINT = rf"(?U)[0-9]{{2}}|[0-9]\.[0-9]|[0-9A-Fa-f]?::?[0-9A-Fa-f]|[0-9a-f]{{32}}|@|AKIA|gh[pousr]_|sk-|\b(?=[{_INITIALS}])(?:{_TITLE})\.? "
 #: Country calling codes of one and two digits; the others have three.
 _CALLING = "1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]"
 
@@ -233,8 +236,9 @@ def replace_personal_data(docs: DataFrame, key: str) -> DataFrame:
     own = [c for c in docs.columns if c not in ("n_entities", "entity_types")]
     found = with_entities(docs.select(*(F.col(f"`{c}`") for c in own)))
     # Documents are named by their text: equal texts have equal entities.
-    seen = found.where(F.size("__found") > 0).select(F.xxhash64("text").alias("__text"), F.explode(F.expr("array_distinct(flatten(transform(__found, f -> f.es)))")).alias("e"))
-    seen = settle(seen.select("__text", "e.k", "e.c").distinct())
+    # An outer explode: a filter on the mentions would be moved below their making and make them once more.
+    seen = found.select(F.xxhash64("text").alias("__text"), F.explode_outer(F.expr("array_distinct(flatten(transform(__found, f -> f.es)))")).alias("e"))
+    seen = settle(seen.where("e is not null").select("__text", "e.k", "e.c").distinct())
     moved = clash_overrides(seen, key)
     none = F.expr("cast(map() as map<string, int>)")
     if moved.isEmpty():

@@ -375,12 +375,11 @@ def test_spellings_of_one_entity(spark):
 
 def test_surrogates_stay_distinct(spark):
     """Entities drawn from few values clash at first; overrides keep them apart, none is one that occurs, and a full space widens."""
-    rows = [(i, f"10.0.{i // 250}.{i % 250}") for i in range(2000)]
+    rows = [(i, f"10.0.{i // 250}.{i % 250}") for i in range(1000)]
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    rows += [(2000 + i, f"{a}@{b}.org") for i, (a, b) in enumerate((a, b) for a in letters for b in letters)]
     new = {r.text for r in replaced(spark, rows)}
-    assert len(new) == 2000 and not new & {t for _, t in rows}
-    full = [(i, f"+1 {i // 100:02d} {i % 100:02d}") for i in range(10_000)]
-    new = {r.text for r in replaced(spark, full)}
-    assert len(new) == 10_000 and not new & {t for _, t in full} and all(x.startswith("+1 ") for x in new)
+    assert len(new) == len(rows) and not new & {t for _, t in rows} and sum(x.endswith(".org") for x in new) == 676
 
 
 def test_rows_that_repeat_are_replaced_each(spark):

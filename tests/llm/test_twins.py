@@ -18,7 +18,8 @@ def docs(spark, sf):
 
 def mentions(text):
     """What is replaced in a text: the patterns' matches and the words of titled names."""
-    every = "|".join(f"(?:{p})" for p in pii_surrogates.PATTERNS.values())
+    late = pii_surrogates._LATE
+    every = "|".join(f"(?:{p})" for k, p in sorted(pii_surrogates.PATTERNS.items(), key=lambda x: x[0] in late))
     found = [m.group() for m in regex.finditer(every, text)]
     names = set()
     for m in found:
