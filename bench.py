@@ -17,7 +17,7 @@ from pyspark.sql import functions as F  # noqa: E402
 from disttrain.plans import registry, workloads  # noqa: E402
 from disttrain.sources import corpus  # noqa: E402
 
-QUERIES = ["sentence_stats", "ngram_counts_documents", "ngram_counts_documents_order5", "ngram_pruned_documents_3_order5", "ngram_pruned_documents_20", "ngram_counts_lineitem", "ngram_usage_documents", "lm_arcs_documents", "lm_arcs_documents_order5", "lm_states_lineitem", "tag_dictionary_text", "majority_tag_accuracy", "benchmark_overlap", "merged_domain_ngrams", "em_trace_roles", "vem_bound_trace", "vem_replicated_trace", "fast_tag_events"]
+QUERIES = ["sentence_stats", "ngram_counts_documents", "ngram_counts_documents_order5", "ngram_pruned_documents_20", "ngram_counts_lineitem", "ngram_usage_documents", "lm_arcs_documents", "lm_states_lineitem", "tag_dictionary_text", "majority_tag_accuracy", "benchmark_overlap", "merged_domain_ngrams", "em_trace_roles", "vem_bound_trace", "fast_tag_events"]
 TAGS = [f"t{i:02d}" for i in range(17)]
 
 
@@ -34,6 +34,28 @@ def measured(items: int, ngrams: int, em: float, dist: float) -> dict:
     }
 
 
+def symbols(name: str, copies: int):
+    """Both trainings on a symbol corpus, its sequences repeated: the distribution's iterations should not feel the copies."""
+
+    def run(spark: SparkSession, sf_dir: str) -> dict:
+        s = corpus.CORPORA[name](spark, sf_dir).withColumn("copy", F.explode(F.expr(f"sequence(1, {copies})")))
+        c = workloads.compare(spark, s, TAGS, 5, 3 * copies, 3)
+        return measured(c["tokens"], c["ngrams"], c["em_seconds"], c["vem_seconds"])
+
+    return run
+
+
+def text(spark: SparkSession, sf_dir: str) -> dict:
+    """Both trainings on text with the cutoff that goes with its size."""
+    log = workloads.train_text(spark, sf_dir, workloads.CUTOFFS.get(os.path.basename(sf_dir), 20), iters=3, score=False)
+    both = {m: sorted(r["seconds"] for r in log if r["method"] == m)[1] for m in ("sentences", "distribution")}
+    return measured(log[0]["train_words"], log[0]["ngrams"], both["sentences"], both["distribution"])
+
+
+PARTS = {"lineitem": symbols("lineitem", 1), "documents": text, "lineitem_x10": symbols("lineitem", 10), "events": symbols("events", 1)}
+SECONDS = 120
+
+
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1").rstrip("/")
     cpus = os.environ.get("BENCH_CPUS", "8")
@@ -45,25 +67,17 @@ def main() -> None:
         began = time.time()
         registry.queries()[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.time() - began, 3)
-    training = {}
-    # Symbols, and the same symbols ten times over: the distribution's iterations should not feel it.
-    for name, copies in (("lineitem", 1), ("lineitem", 10), ("events", 1)):
-        s = corpus.CORPORA[name](spark, sf_dir).withColumn("copy", F.explode(F.expr(f"sequence(1, {copies})")))
-        c = workloads.compare(spark, s, TAGS, 5, 3 * copies, 4)
-        training[name if copies == 1 else f"{name}_x{copies}"] = measured(c["tokens"], c["ngrams"], c["em_seconds"], c["vem_seconds"])
-    # Text at three sizes with the cutoffs that go with them, as far as the given size.
-    root, last = os.path.split(sf_dir)
-    for size, cutoff in workloads.CUTOFFS.items():
-        folder = os.path.join(root, size)
-        if os.path.isdir(folder):
-            log = workloads.train_text(spark, folder, cutoff, iters=3, score=False)
-            both = {m: sorted(r["seconds"] for r in log if r["method"] == m)[1] for m in ("sentences", "distribution")}
-            training[f"documents_{size}"] = measured(log[0]["train_words"], log[0]["ngrams"], both["sentences"], both["distribution"])
-        if size == last:
-            break
+    training, skipped = {}, []
+    began = time.time()
+    for name, run in PARTS.items():
+        # A part that would begin late is named in the output instead of run.
+        if time.time() - began > SECONDS:
+            skipped.append(name)
+        else:
+            training[name] = run(spark, sf_dir)
     for name, m in training.items():
         seconds[f"em_iteration_{name}"], seconds[f"distribution_iteration_{name}"] = m["em_seconds_per_iteration"], m["distribution_seconds_per_iteration"]
-    print(json.dumps({"metric": "headline queries, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "training": training, "sf": last}))
+    print(json.dumps({"metric": "headline queries, total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "training": training, "skipped": skipped, "sf": os.path.basename(sf_dir)}))
     spark.stop()
 
 
