@@ -2,6 +2,8 @@
 
 Each stage takes ``(spark, docs, sf_dir)``; its result is written as Parquet and read
 again as the next stage's documents.  All but the last return the columns of ``documents``.
+Stages that end in Python settle their result themselves, so that their workers and the JVM
+beside them hold batches of bounded rows and bytes, whoever writes the result.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from disttrain.llm.toxicity import Toxicity
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that are more likely toxic than not go."""
-    return Toxicity().keep_clean(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return settle(Toxicity().keep_clean(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,7 +42,7 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of token ids in sequences of 4096."""
-    return Packer(WordTokenizer(tokenizer_path()), with_ids=True).run(docs)
+    return settle(Packer(WordTokenizer(tokenizer_path()), with_ids=True).run(docs))
 
 
 STAGES = [("toxicity", toxicity), ("exact_dedup", exact_dedup), ("near_dedup", near_dedup), ("mixing", mixing), ("packing", packing)]
@@ -52,5 +54,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for _, stage in STAGES[:-1]:
-        docs = settle(stage(spark, docs, sf_dir))
+        docs = stage(spark, docs, sf_dir)
+        docs = docs if hasattr(docs, "settled_at") else settle(docs)
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -6,6 +6,8 @@ from collections import Counter
 import numpy as np
 import pytest
 
+from disttrain.llm import storage
+
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -93,3 +95,19 @@ def test_stages(spark, sf, tmp_path):
 
 def test_run(spark, sf):
     assert corpus_pipeline.run(spark, sf).count() > 100
+
+
+def test_python_stages_get_bounded_batches(spark, sf, monkeypatch):
+    """The stages that end in Python bound their batches, however large the session's are."""
+    docs, sizes = spark.read.parquet(f"{sf}/documents.parquet"), []
+    own = storage.settle
+
+    def noted(df):
+        sizes.append("PythonMapInArrow" in df._jdf.queryExecution().optimizedPlan().toString() or "MapInArrow" in df._jdf.queryExecution().optimizedPlan().toString())
+        return own(df)
+
+    monkeypatch.setattr(corpus_pipeline, "settle", noted)
+    for stage in (corpus_pipeline.toxicity, corpus_pipeline.packing):
+        plan = stage(spark, docs, sf)._jdf.queryExecution().optimizedPlan().toString()
+        assert "MapInArrow" not in plan
+    assert sizes == [True, True]
